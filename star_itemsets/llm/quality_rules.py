@@ -31,6 +31,7 @@ GRID = {
     "shortness": (1 / 20, 1 / 25, 1 / 30, 1 / 35, 1 / 40, 1 / 50, 1 / 60, 1 / 80),
 }
 RISK, DELTA = 0.0075, 0.05
+BROADCAST_STRATA = 10_000  # of some hundred bytes
 TYPICAL_WORD = 6.0
 
 
@@ -119,10 +120,10 @@ def thresholds(holdout: DataFrame, risk: float = RISK, delta: float = DELTA) ->
         F.count_if(F.col("quality") == 1).alias("n"),
         F.array(*[F.struct(F.lit(m).alias("measure"), F.lit(r).alias("rank"), F.lit(float(cut)).alias("cutoff"), good.alias("k"), bad.alias("bad")) for m, r, cut, good, bad in hits]).alias("hits"),
     )
-    strata = counts.agg(F.count("*").alias("strata"))
-    tests = counts.select("stratum", "n", F.inline("hits")).withColumn("p", binomial_tail(F.col("n"), F.col("k"), risk))
+    counts = counts.withColumn("strata", F.count("*").over(Window.partitionBy()))  # a row for each stratum
+    tests = counts.select("stratum", "n", "strata", F.inline("hits")).withColumn("p", binomial_tail(F.col("n"), F.col("k"), risk))
     run = Window.partitionBy("stratum", "measure").orderBy("rank")
-    tests = tests.withColumn("worst", F.max("p").over(run)).join(F.broadcast(strata))  # one row
+    tests = tests.withColumn("worst", F.max("p").over(run))
     sure = tests.where((F.col("worst") <= delta / (F.col("strata") * len(GRID))) & (F.col("bad") > F.col("k")))
     best = F.max_by("cutoff", F.struct(F.col("bad") - F.col("k"), -F.col("rank")))
     return sure.groupBy("stratum", "measure").agg(best.alias("cutoff"))
@@ -136,7 +137,9 @@ def verdicts(rows: DataFrame, labels: DataFrame, key: str = "doc_id", risk: floa
     """
     known = labels.where(F.col(key).isNotNull() & F.col("quality").isNotNull()).groupBy(key).agg(F.min("quality").alias("quality"))
     cuts = thresholds(rows.join(known, key), risk, delta).groupBy("stratum").pivot("measure", list(GRID)).agg(F.first("cutoff"))
-    cuts = cuts.select("stratum", *[F.col(m).alias(f"cut_{m}") for m in GRID])
+    cuts = stage(cuts.select("stratum", *[F.col(m).alias(f"cut_{m}") for m in GRID]), "cutoffs")
+    if cuts.count() <= BROADCAST_STRATA:
+        cuts = F.broadcast(cuts)
     over = [F.coalesce(F.col(m) > F.col(f"cut_{m}"), F.lit(False)) for m in GRID]
     fails = F.col("base_failed")
     for x in over:
