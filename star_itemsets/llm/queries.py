@@ -2,21 +2,26 @@
 
 from __future__ import annotations
 
-from star_itemsets.llm import line_dedup, mixing, quality_rules, url_filters
+from star_itemsets.llm import bpe, chat, embedding_dedup, line_dedup, mixing, quality_rules, url_filters
 
 
 def queries() -> dict:
     return {
         "op1_url_filters": url_filters.query,
+        "op3_bpe_codec": bpe.query,
+        "op4_chat_format": chat.query,
         "op5_quality_rules": quality_rules.query,
         "op8_source_mixing": mixing.query,
         "op9_line_dedup": line_dedup.query,
+        "op10_embedding_dedup": embedding_dedup.query,
     }
 
 
 def oracle_sql() -> dict[str, str]:
     return {
         "op1_url_filters": url_filters.oracle(),
+        "op4_chat_format": chat.ORACLE,
         "op5_quality_rules": quality_rules.oracle(),
         "op9_line_dedup": line_dedup.ORACLE,
+        "op10_embedding_dedup": embedding_dedup.ORACLE,
     }
