@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
-from star_itemsets.llm import bpe, chat, embedding_dedup, jaccard_join, line_dedup, mixing, quality_rules, url_filters
+from star_itemsets.llm import bpe, chat, embedding_dedup, jaccard_join, line_dedup, lm, mixing, quality_rules, url_filters
 
 
 def queries() -> dict:
     return {
         "op1_url_filters": url_filters.query,
+        "op2_lm_scoring": lm.query,
         "op3_bpe_codec": bpe.query,
         "op4_chat_format": chat.query,
         "op5_quality_rules": quality_rules.query,
