@@ -6,7 +6,8 @@ one or two lines with words is one window. The first occurrence of a window is t
 place. Windows are told apart by two independent 64-bit hashes.
 
 Window counts are aggregated before they are joined, so a very common window meets no single task; the join on the
-window hash is one that adaptive execution can split. Texts move once, for the final join on the document.
+window hash is one that adaptive execution can split. The list of repeated places by document is staged and measured: if
+small it is broadcast and no text moves, else texts move once, for a join on the document.
 """
 
 from __future__ import annotations
@@ -14,9 +15,10 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from star_itemsets.llm.common import HAS_WORD, fresh, let, table
+from star_itemsets.llm.common import HAS_WORD, fresh, let, stage, table
 
 LINES = 3
+BROADCAST_BYTES = 32 << 20
 
 
 def _content(lines: Column) -> Column:
@@ -59,8 +61,11 @@ def dedup_lines(docs: DataFrame, key: str = "doc_id", text: str = "text") -> Dat
     place = F.struct(F.col(k), F.col(pos))
     again = occ.groupBy("a", "b").agg(F.min(place).alias("first"), F.max(place).alias("last")).where(F.col("first") != F.col("last")).select("a", "b", "first")
     later = occ.join(again, ["a", "b"]).where(place > F.col("first")).groupBy(k, th).agg(F.sort_array(F.collect_set(pos)).alias(starts))
-    later = later.withColumnsRenamed({k: f"{k}_r", th: f"{th}_r"})
-    joined = docs.withColumn(th, F.xxhash64(text)).join(later.hint("shuffle_hash"), F.col(key).eqNullSafe(F.col(f"{k}_r")) & (F.col(th) == F.col(f"{th}_r")), "left")
+    later = stage(later.withColumnsRenamed({k: f"{k}_r", th: f"{th}_r"}), "repeats")
+    rows, places = later.agg(F.count("*"), F.coalesce(F.sum(F.size(starts)), F.lit(0))).first()
+    if 48 * rows + 4 * places <= BROADCAST_BYTES:
+        later = F.broadcast(later)
+    joined = docs.withColumn(th, F.xxhash64(text)).join(later, F.col(key).eqNullSafe(F.col(f"{k}_r")) & (F.col(th) == F.col(f"{th}_r")), "left")
     new = F.when(F.col(starts).isNotNull(), _rebuilt(F.col(text), F.col(starts)))
     out = joined.withColumn(gone, new)
     return out.select(
