@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from star_itemsets.llm import bpe, chat, embedding_dedup, jaccard_join, line_dedup, lm, mixing, quality_rules, url_filters
+from star_itemsets.llm import bpe, chat, embedding_dedup, jaccard_join, line_dedup, lm, mixing, quality_rules, toxicity, url_filters
 
 
 def queries() -> dict:
@@ -12,6 +12,7 @@ def queries() -> dict:
         "op3_bpe_codec": bpe.query,
         "op4_chat_format": chat.query,
         "op5_quality_rules": quality_rules.query,
+        "op6_toxicity": toxicity.query,
         "op7_ngram_jaccard_join": jaccard_join.query,
         "op8_source_mixing": mixing.query,
         "op9_line_dedup": line_dedup.query,
