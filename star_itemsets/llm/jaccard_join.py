@@ -10,8 +10,8 @@ signature): the agreeing parts number n - k or more, and the strongest of them i
 sides, since order depends on a part's content only. This avoids empty and small parts, which everybody shares.
 
 Where a signature is shared by many sets that aren't linked yet (a passage that many texts quote), subsets of parts are
-enumerated: the signature together with each of the other k + 1 strongest parts, again and again while groups stay
-large. Linked sets agree on n - k parts, so no link is lost.
+enumerated: the signature together with each of the other k + 1 strongest parts. Linked sets agree on n - k parts, so no
+link is lost. Sizes and bitmaps of the hashed elements then rule out most pairs before sets are compared.
 
 Stages: equal sets are one class from the start. Signatures travel packed, a few large rows for each task and part of the hash
 space. Each set is first compared with the least set that it shares a signature with; components of these links
@@ -34,7 +34,8 @@ from star_itemsets.llm.text_hash import mix, windows, words
 
 NGRAM = 5
 LEAST = (4, 5)  # 0.8 as a fraction
-SMALL_GROUP, DEPTH = 32, 4
+SMALL_GROUP, DEPTH = 1000, 2
+BITS = 2048
 BROADCAST_ROWS = 2_000_000  # of 8 bytes
 _U = np.uint64
 
@@ -187,12 +188,46 @@ def _members(groups: DataFrame) -> DataFrame:
     return groups.select("ka", "kb", "ids").mapInArrow(run, "ka long, kb long, own long, least long")
 
 
+def _bitmap(elements: np.ndarray) -> bytes:
+    bits = np.zeros(BITS, bool)
+    bits[(elements % _U(BITS)).astype(np.int64)] = True
+    return np.packbits(bits).tobytes()
+
+
 def _sets(docs: DataFrame) -> DataFrame:
+    """(id, n, bits, elements): size, a bitmap of hashed elements, and the packed elements."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            found = list(shingles(batch.column(1)))
+            columns = [pa.array([len(s) for s in found], pa.int64()), pa.array([_bitmap(s) for s in found], pa.binary()), pa.array([s.tobytes() for s in found], pa.binary())]
+            yield pa.RecordBatch.from_arrays([batch.column(0), *columns], names=["id", "n", "bits", "elements"])
+
+    return docs.select("id", "text").mapInArrow(run, "id long, n long, bits binary, elements binary")
+
+
+def _possible(pairs: DataFrame, sets: DataFrame) -> DataFrame:
+    """The pairs that sizes and bitmaps don't rule out.
+
+    Common elements hash to bits set on both sides; each further one shares its bit with another element of its own set.
+    So their number is at most the common bits plus the lesser of the sets' elements in excess of their bits.
+    """
+    num, den = LEAST
+    side = lambda v, n, b: sets.select(F.col("id").alias(v), F.col("n").alias(n), F.col("bits").alias(b))
+    x = pairs.join(side("u", "nu", "bu"), "u").join(side("v", "nv", "bv"), "v").where(num * F.greatest("nu", "nv") <= den * F.least("nu", "nv"))
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([s.tobytes() for s in shingles(batch.column(1))], pa.binary())], names=["id", "elements"])
+            if not batch.num_rows:
+                continue
+            nu, nv = (batch.column(i).to_numpy().astype(np.int64) for i in (2, 3))
+            bu, bv = (np.frombuffer(b"".join(batch.column(i).to_pylist()), np.uint8).reshape(-1, BITS // 8) for i in (4, 5))
+            ones = lambda x: np.bitwise_count(x).sum(1, dtype=np.int64)
+            most = ones(bu & bv) + np.minimum(nu - ones(bu), nv - ones(bv))
+            hit = pa.array((num + den) * most >= num * (nu + nv))
+            yield pa.RecordBatch.from_arrays([batch.column(0).filter(hit), batch.column(1).filter(hit)], names=["u", "v"])
 
-    return docs.select("id", "text").mapInArrow(run, "id long, elements binary")
+    return x.select("u", "v", "nu", "nv", "bu", "bv").mapInArrow(run, "u long, v long")
 
 
 def _linked(pairs: DataFrame, sets: DataFrame) -> DataFrame:
@@ -233,7 +268,7 @@ def _refined(members: DataFrame, sets: DataFrame) -> DataFrame:
     Sets that share r parts already and may link share n - k - r others at least. If that leaves none, the set also
     goes on under the old key.
     """
-    x = members.join(sets.withColumnRenamed("id", "set_id"), F.shiftright("own", 1) == F.col("set_id"))
+    x = members.join(sets.select(F.col("id").alias("set_id"), "elements"), F.shiftright("own", 1) == F.col("set_id"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -308,7 +343,7 @@ def near_texts(docs: DataFrame, key: str = "doc_id", text: str = "text", n: int
     more = pairs[0]
     for p in pairs[1:]:
         more = more.unionByName(p)
-    more = more.distinct().join(first, ["u", "v"], "left_anti")
+    more = stage(_possible(more.distinct().join(first, ["u", "v"], "left_anti"), sets), "more")
     group = components(links.unionByName(_linked(more, sets)))
     told = classes.join(group, F.col("rep") == F.col("vertex"), "left").select("n", "a", "b", F.coalesce("component", "rep").alias("component"))
     out = prints.join(told, ["n", "a", "b"], "left")
