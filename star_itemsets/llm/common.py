@@ -2,12 +2,15 @@
 
 from __future__ import annotations
 
-import uuid
 from collections.abc import Callable
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from star_itemsets.sources.staging import stage, stage_root
+
+__all__ = ["HAS_WORD", "fresh", "let", "lower_ascii", "sized", "stage", "stage_root", "table", "word_count", "words_of"]
+
 #: White space that parts words: blank and the characters 9 to 13.
 SPACE = r"\x20\x09-\x0D"
 WORD_GAP = f"[{SPACE}]+"
@@ -41,22 +44,9 @@ def lower_ascii(col: Column) -> Column:
     return F.translate(col, UPPER, LOWER)
 
 
-def stage_root(spark: SparkSession) -> str:
-    """The folder all executors share: spark.checkpoint.dir. Only a local master may go without."""
-    root = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
-    if not root:
-        if not spark.sparkContext.master.startswith("local["):
-            raise RuntimeError("spark.checkpoint.dir must name a folder that all executors share")
-        root = "file:///tmp/checkpoints"
-    return root.rstrip("/")
-
-
-def stage(df: DataFrame, name: str) -> DataFrame:
-    """Write ``df`` to the shared folder and read it again: cuts lineage and survives lost executors."""
-    spark = df.sparkSession
-    path = f"{stage_root(spark)}/{spark.sparkContext.applicationId}/{name}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+def sized(staged: DataFrame, row_bytes: int, limit: int = 32 << 20) -> DataFrame:
+    """A staged side of a join: to be broadcast if its counted rows are few, else left to a shuffle."""
+    return F.broadcast(staged) if staged.count() * row_bytes <= limit else staged
 
 
 def fresh(df: DataFrame, *names: str) -> list[str]:

@@ -23,11 +23,10 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from star_itemsets.llm.common import stage
+from star_itemsets.llm.common import sized, stage
 from star_itemsets.llm.components import components
 
 WORDS, CAP, BLOCK, SEED = 32, 0.25, 2048, 20240229
-BROADCAST_ROWS = 100_000  # of 40 bytes
 
 
 class ProductCode:
@@ -163,8 +162,7 @@ def near_vectors(vectors: DataFrame, key: str = "vec_id", vector: str = "embeddi
     counts = _entries(classes, words, cap, whole=False).groupBy(bucket).agg(F.count_if("stored").alias("n_stored"), F.count("*").alias("n_asking"))
     parts = lambda n: F.ceil(F.col(n) / block).cast("int")
     large = stage(counts.select(*bucket, parts("n_stored").alias("s_parts"), parts("n_asking").alias("a_parts")).where("s_parts > 1 or a_parts > 1"), "large")
-    small = large.count() <= BROADCAST_ROWS
-    entries = _entries(classes, words, cap, whole=True).join(F.broadcast(large) if small else large, bucket, "left")
+    entries = _entries(classes, words, cap, whole=True).join(sized(large, 40), bucket, "left")
     entries = entries.withColumns({n: F.coalesce(n, F.lit(1)) for n in ("s_parts", "a_parts")})
     part = lambda n: F.pmod(F.xxhash64("cid"), F.col(n)).cast("int")
     every = lambda n: F.explode(F.sequence(F.lit(0), F.col(n) - 1))

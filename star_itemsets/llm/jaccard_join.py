@@ -28,7 +28,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from star_itemsets.llm.common import stage
+from star_itemsets.llm.common import sized, stage
 from star_itemsets.llm.components import components
 from star_itemsets.llm.text_hash import mix, windows, words
 
@@ -36,7 +36,6 @@ NGRAM = 5
 LEAST = (4, 5)  # 0.8 as a fraction
 SMALL_GROUP, DEPTH = 1000, 2
 BITS = 2048
-BROADCAST_ROWS = 2_000_000  # of 8 bytes
 _U = np.uint64
 
 
@@ -298,8 +297,7 @@ def _open_groups(members: DataFrame) -> DataFrame:
 
 def _only(docs: DataFrame, ids: DataFrame, how: str) -> DataFrame:
     """Semi or anti join on (staged) ids; they are broadcast if few."""
-    few = ids.count() <= BROADCAST_ROWS
-    return docs.join(F.broadcast(ids) if few else ids, "id", how)
+    return docs.join(sized(ids, 16), "id", how)
 
 
 def near_texts(docs: DataFrame, key: str = "doc_id", text: str = "text", n: int = NGRAM) -> DataFrame:
@@ -353,8 +351,7 @@ def near_texts(docs: DataFrame, key: str = "doc_id", text: str = "text", n: int
 def one_of_each(docs: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
     """The rows of ``docs`` whose key is its component's least; rows without a key stay."""
     gone = stage(near_texts(docs, key, text).where(F.col("component_id") != F.col(key)).select(F.col(key).alias("gone_")).distinct(), "gone")
-    few = gone.count() <= BROADCAST_ROWS
-    return docs.join(F.broadcast(gone) if few else gone, F.col(key) == F.col("gone_"), "left_anti")
+    return docs.join(sized(gone, 16), F.col(key) == F.col("gone_"), "left_anti")
 
 
 def query(spark, sf_dir: str) -> DataFrame:

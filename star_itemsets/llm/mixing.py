@@ -15,7 +15,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from star_itemsets.llm.common import fresh, stage, table, word_count
+from star_itemsets.llm.common import fresh, sized, stage, table, word_count
 
 WEIGHTS = (5, 2, 1)
 SHARE, MOST = 1.5, 2.0
@@ -93,8 +93,8 @@ def mix(docs: DataFrame, key: str = "doc_id", text: str = "text", source: str =
 def apply_mix(docs: DataFrame, key: str = "doc_id") -> DataFrame:
     """The rows of ``docs`` as often as the mix takes them, with the columns of ``docs``."""
     k, h, n = fresh(docs, "mix_key", "mix_hash", "copies")
-    plan = mix(docs, key).where("copies > 0").select(F.col("key").alias(k), F.col("row_hash").alias(h), F.col("copies").alias(n)).distinct()
-    out = docs.join(plan, F.col(key).eqNullSafe(F.col(k)) & (F.xxhash64(key, "text") == F.col(h)))
+    plan = stage(mix(docs, key).where("copies > 0").select(F.col("key").alias(k), F.col("row_hash").alias(h), F.col("copies").alias(n)).distinct(), "plan")
+    out = docs.join(sized(plan, 40), F.col(key).eqNullSafe(F.col(k)) & (F.xxhash64(key, "text") == F.col(h)))
     return out.withColumn(n, F.explode(F.array_repeat(F.lit(0), F.col(n).cast("int")))).select(*docs.columns)
 
 

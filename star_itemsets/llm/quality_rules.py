@@ -17,7 +17,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from star_itemsets.llm.common import HAS_WORD, let, stage, table, words_of
+from star_itemsets.llm.common import HAS_WORD, let, sized, stage, table, words_of
 
 WINDOW_WORDS = 8
 #: Measure -> cut-offs, loosest first.
@@ -31,7 +31,6 @@ GRID = {
     "shortness": (1 / 20, 1 / 25, 1 / 30, 1 / 35, 1 / 40, 1 / 50, 1 / 60, 1 / 80),
 }
 RISK, DELTA = 0.0075, 0.05
-BROADCAST_STRATA = 10_000  # of some hundred bytes
 TYPICAL_WORD = 6.0
 
 
@@ -138,8 +137,7 @@ def verdicts(rows: DataFrame, labels: DataFrame, key: str = "doc_id", risk: floa
     known = labels.where(F.col(key).isNotNull() & F.col("quality").isNotNull()).groupBy(key).agg(F.min("quality").alias("quality"))
     cuts = thresholds(rows.join(known, key), risk, delta).groupBy("stratum").pivot("measure", list(GRID)).agg(F.first("cutoff"))
     cuts = stage(cuts.select("stratum", *[F.col(m).alias(f"cut_{m}") for m in GRID]), "cutoffs")
-    if cuts.count() <= BROADCAST_STRATA:
-        cuts = F.broadcast(cuts)
+    cuts = sized(cuts, 400)
     over = [F.coalesce(F.col(m) > F.col(f"cut_{m}"), F.lit(False)) for m in GRID]
     fails = F.col("base_failed")
     for x in over:
@@ -157,7 +155,7 @@ def filter_quality(docs: DataFrame, labels: DataFrame, key: str = "doc_id") -> D
     """The rows of ``docs`` whose text is kept, with the columns of ``docs``. Rows are told apart by key and text."""
     rows = stage(measured(docs.withColumn("text_hash_", F.xxhash64("text")), [key, "text_hash_"]), "quality")
     bad = verdicts(rows, labels, key).where(~F.col("kept")).select(F.col(key).alias("bad_key_"), F.col("text_hash_").alias("bad_hash_")).distinct()
-    return docs.join(bad, F.col(key).eqNullSafe(F.col("bad_key_")) & (F.xxhash64(F.col("text")) == F.col("bad_hash_")), "left_anti")
+    return docs.join(sized(stage(bad, "rejected"), 32), F.col(key).eqNullSafe(F.col("bad_key_")) & (F.xxhash64(F.col("text")) == F.col("bad_hash_")), "left_anti")
 
 
 def oracle() -> str:
