@@ -8,7 +8,7 @@ of the dimensions. ``tid`` mode keeps the keys.
 
 from __future__ import annotations
 
-from dataclasses import dataclass, field
+from dataclasses import dataclass, field, replace
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -97,7 +97,7 @@ def flattened(star: StarSchema) -> StarSchema:
         fact = fact.join(keys, F.expr(star.links[d.name]) == F.col(f"__{d.name}"))
         links[d.name] = f"__{d.name}"
         links |= {x.name: f"__{x.name}" for x in inner.dimensions}
-        dims += ([d] if d.attributes else []) + inner.dimensions
+        dims += ([replace(d, inner=None)] if d.attributes else []) + inner.dimensions
         if not d.attributes:
             links.pop(d.name)
     return StarSchema(fact, links, dims, star.fact_attributes, star.dangling)
