@@ -162,9 +162,8 @@ def _counted(rows: DataFrame, of) -> dict[str, tuple[int, int]]:
 
 
 def fit_lexicon(labelled: DataFrame) -> Lexicon:
-    """From rows (key, text, toxic). Without a toxic row or without another the lexicon is empty and scores are low."""
-    pick = {y: labelled.where(F.col("toxic") == y).orderBy(F.xxhash64("key"), "key", F.xxhash64("text")).limit(SAMPLE).select("text") for y in (0, 1)}
-    pick = {y: stage(rows.repartition(16, F.xxhash64("text")), "sample") for y, rows in pick.items()}
+    """From rows (text, toxic), a bounded sample. Without a toxic row or without another the lexicon is empty and scores are low."""
+    pick = {y: stage(labelled.where(F.col("toxic") == y).select("text").repartition(16, F.xxhash64("text")), "sample") for y in (0, 1)}
     size = {y: rows.agg(F.count("*"), F.coalesce(F.sum(F.length("text")), F.lit(0))).first() for y, rows in pick.items()}
     if not size[0][0] or not size[1][0]:
         return Lexicon({}, frozenset(), (-4.0, 0.0, 0.0))
@@ -210,7 +209,10 @@ def held_out(key: str):
 def learned(docs: DataFrame, labels: DataFrame, key: str = "doc_id", test=held_out) -> Lexicon:
     """A lexicon from the labelled rows that ``test`` doesn't hold out; of several labels of a key the highest counts."""
     known = labels.where(F.col(key).isNotNull() & F.col("toxic").isNotNull() & ~test(key)).groupBy(key).agg(F.max("toxic").alias("toxic"))
-    return fit_lexicon(docs.select(key, "text").join(known, key).select(F.col(key).alias("key"), "text", "toxic"))
+    chosen = [known.where(F.col("toxic") == y).orderBy(F.xxhash64(key), key).limit(SAMPLE) for y in (0, 1)]
+    # at most 2 x SAMPLE short rows, so texts need no shuffle
+    chosen = F.broadcast(stage(chosen[0].unionByName(chosen[1]), "chosen"))
+    return fit_lexicon(stage(docs.select(key, "text").join(chosen, key).select("text", "toxic"), "labelled"))
 
 
 def query(spark, sf_dir: str) -> DataFrame:
