@@ -210,7 +210,7 @@ def score_texts(docs: DataFrame, key: str = "doc_id", text: str = "text", test=h
     spark = docs.sparkSession
     docs = docs.select(F.col(key).alias("key"), F.col(text).alias("text"), test(key).alias("held_out"))
     learn = docs.where(~F.col("held_out"))
-    parts = 4 * int(spark.conf.get("spark.sql.shuffle.partitions"))
+    parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
     counts = stage(word_counts(learn, parts), "counts")
     total, kinds = counts.agg(F.coalesce(F.sum("total"), F.lit(0)), F.coalesce(F.sum("kinds"), F.lit(0))).first()
     n_ends = learn.count()
