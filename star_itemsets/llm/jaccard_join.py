@@ -9,9 +9,10 @@ Of its n parts a set with at most k differences to any partner needs only the k
 signature): the agreeing parts number n - k or more, and the strongest of them is among the k + 1 strongest on both
 sides, since order depends on a part's content only. This avoids empty and small parts, which everybody shares.
 
-Where a signature is shared by many sets that aren't linked yet (a passage that many texts quote), subsets of parts are
-enumerated: the signature together with each of the other k + 1 strongest parts. Linked sets agree on n - k parts, so no
-link is lost. Sizes and bitmaps of the hashed elements then rule out most pairs before sets are compared.
+A signature that many sets share which aren't linked yet comes from a passage that many texts quote. The sets that meet in such
+groups sign again, with common signatures after all others; that order is the same for all of them, so the argument
+holds. It is repeated until no large group is new; a set has parts enough to leave out three in seven. Sizes and bitmaps of
+hashed elements rule out most of the remaining pairs before sets are compared.
 
 Stages: equal sets are one class from the start. Signatures travel packed, a few large rows for each task and part of the hash
 space. Each set is first compared with the least set that it shares a signature with; components of these links
@@ -25,16 +26,16 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from star_itemsets.llm.common import sized, stage
+from star_itemsets.llm.common import fresh, sized, stage
 from star_itemsets.llm.components import components
 from star_itemsets.llm.text_hash import mix, windows, words
 
 NGRAM = 5
 LEAST = (4, 5)  # 0.8 as a fraction
-SMALL_GROUP, DEPTH = 1000, 2
+SMALL_GROUP, ROUNDS = 24, 8
 BITS = 2048
 _U = np.uint64
 
@@ -63,7 +64,7 @@ def parts_of(band: int) -> int:
     """Into how many parts a band cuts the domain."""
     largest = (1 << band) - 1
     k = differences(largest, largest)
-    return k + 1 + (k + 4) // 4
+    return k + 1 + (3 * k + 4) // 4
 
 
 def _strengths(elements: np.ndarray, band: int) -> tuple[np.ndarray, np.ndarray]:
@@ -84,13 +85,10 @@ def _empties(elements: np.ndarray, band: int) -> np.ndarray:
     return mix(mix(rest + _U(band << 40)))
 
 
-def signatures(elements: np.ndarray, band: int, k: int, known: np.ndarray | None = None) -> np.ndarray:
-    """The k + 1 strongest signatures in ``band``, apart from those ``known``."""
+def signatures(elements: np.ndarray, band: int, k: int) -> np.ndarray:
+    """The k + 1 strongest signatures in ``band``."""
     sig, full = _strengths(elements, band)
-    if known is None:
-        return sig[: k + 1] if full > k else np.concatenate([sig, _empties(elements, band)])[: k + 1]
-    sig = np.concatenate([sig, _empties(elements, band)])
-    return sig[~np.isin(sig, known)][: k + 1]
+    return sig[: k + 1] if full > k else np.concatenate([sig, _empties(elements, band)])[: k + 1]
 
 
 def schemes(size: int) -> list[tuple[int, int, bool]]:
@@ -205,28 +203,34 @@ def _sets(docs: DataFrame) -> DataFrame:
     return docs.select("id", "text").mapInArrow(run, "id long, n long, bits binary, elements binary")
 
 
-def _possible(pairs: DataFrame, sets: DataFrame) -> DataFrame:
-    """The pairs that sizes and bitmaps don't rule out.
+def _possible(members: DataFrame, sets: DataFrame) -> DataFrame:
+    """(u, v): pairs of different components in each group (ka, kb) that sizes and bitmaps don't rule out.
 
     Common elements hash to bits set on both sides; each further one shares its bit with another element of its own set.
-    So their number is at most the common bits plus the lesser of the sets' elements in excess of their bits.
+    So their number is at most the common bits plus the lesser of the sets' elements in excess of their bits. Every set
+    outside the group's largest component is held against all others, a row of bitmaps at a time. Two guests of a
+    band need no look there.
     """
     num, den = LEAST
-    side = lambda v, n, b: sets.select(F.col("id").alias(v), F.col("n").alias(n), F.col("bits").alias(b))
-    x = pairs.join(side("u", "nu", "bu"), "u").join(side("v", "nv", "bv"), "v").where(num * F.greatest("nu", "nv") <= den * F.least("nu", "nv"))
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            if not batch.num_rows:
-                continue
-            nu, nv = (batch.column(i).to_numpy().astype(np.int64) for i in (2, 3))
-            bu, bv = (np.frombuffer(b"".join(batch.column(i).to_pylist()), np.uint8).reshape(-1, BITS // 8) for i in (4, 5))
-            ones = lambda x: np.bitwise_count(x).sum(1, dtype=np.int64)
-            most = ones(bu & bv) + np.minimum(nu - ones(bu), nv - ones(bv))
-            hit = pa.array((num + den) * most >= num * (nu + nv))
-            yield pa.RecordBatch.from_arrays([batch.column(0).filter(hit), batch.column(1).filter(hit)], names=["u", "v"])
-
-    return x.select("u", "v", "nu", "nv", "bu", "bv").mapInArrow(run, "u long, v long")
+    x = members.join(sets.select(F.col("id").alias("set_id"), "n", "bits"), F.shiftright("own", 1) == F.col("set_id"))
+
+    def compare(group: pa.Table) -> pa.Table:
+        own, comp, n = (group[c].to_numpy() for c in ("own", "component", "n"))
+        bits = np.frombuffer(b"".join(group["bits"].to_pylist()), np.uint64).reshape(-1, BITS // 64)
+        ones = np.bitwise_count(bits).sum(1, dtype=np.int64)
+        kinds, size = np.unique(comp, return_counts=True)
+        main = comp == kinds[size.argmax()]
+        us, vs = [], []
+        for i in np.flatnonzero(~main):
+            j = np.flatnonzero((main | (own > own[i])) & (comp != comp[i]) & ((own & 1) + (own[i] & 1) < 2) & (num * np.maximum(n, n[i]) <= den * np.minimum(n, n[i])))
+            most = np.bitwise_count(bits[j] & bits[i]).sum(1, dtype=np.int64) + np.minimum(n[j] - ones[j], n[i] - ones[i])
+            j = j[(num + den) * most >= num * (n[j] + n[i])]
+            us.append(np.full(len(j), own[i] >> 1))
+            vs.append(own[j] >> 1)
+        u, v = (np.concatenate(x) if x else np.empty(0, np.int64) for x in (us, vs))
+        return pa.table({"u": np.minimum(u, v), "v": np.maximum(u, v)})
+
+    return x.select("ka", "kb", "own", "component", "n", "bits").groupBy("ka", "kb").applyInArrow(compare, "u long, v long").distinct()
 
 
 def _linked(pairs: DataFrame, sets: DataFrame) -> DataFrame:
@@ -252,41 +256,54 @@ def _linked(pairs: DataFrame, sets: DataFrame) -> DataFrame:
     return x.select("u", "v", "x", "y").mapInArrow(run, "u long, v long")
 
 
-def _pairs_across(members: DataFrame) -> DataFrame:
-    """Pairs of different components in each group (ka, kb); two guests of a band need no look there."""
-    x = members.select("ka", "kb", F.col("own").alias("x"), F.col("component").alias("cx"))
-    y = members.select("ka", "kb", F.col("own").alias("y"), F.col("component").alias("cy"))
-    host = F.col("x").bitwiseAND(F.lit(1)) + F.col("y").bitwiseAND(F.lit(1)) < 2
-    u, v = F.shiftright("x", 1), F.shiftright("y", 1)
-    return x.join(y, ["ka", "kb"]).where((F.col("x") < F.col("y")) & (F.col("cx") != F.col("cy")) & host & (u != v)).select(u.alias("u"), v.alias("v"))
+def _ranked(sets: DataFrame) -> DataFrame:
+    """(own, sig, rank, need): all signatures of each set by strength, and how many of them it must sign with."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            out: list[list[np.ndarray]] = [[], [], [], []]
+            for i, blob in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
+                s = np.frombuffer(blob, _U)
+                for band, k, guest in schemes(len(s)):
+                    sig = np.concatenate([_strengths(s, band)[0], _empties(s, band)])
+                    for col, v in zip(out, (np.full(len(sig), i * 2 + guest), sig.view(np.int64), np.arange(len(sig)), np.full(len(sig), k + 1)), strict=True):
+                        col.append(v)
+            if out[0]:
+                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(c), pa.int64()) for c in out], names=["own", "sig", "rank", "need"])
 
+    return sets.select("id", "elements").mapInArrow(run, "own long, sig long, rank long, need long")
 
-def _refined(members: DataFrame, sets: DataFrame) -> DataFrame:
-    """Groups that share one part more: each set under its group's key with each of its strongest other parts.
 
-    Sets that share r parts already and may link share n - k - r others at least. If that leaves none, the set also
-    goes on under the old key.
-    """
-    x = members.join(sets.select(F.col("id").alias("set_id"), "elements"), F.shiftright("own", 1) == F.col("set_id"))
+def _signatures_of(groups: DataFrame) -> DataFrame:
+    """(sig) of groups (shared)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            out: list[list] = [[], [], [], [], []]
-            for a, b, o, c, shared, blob in zip(*(col.to_pylist() for col in batch.columns), strict=True):
-                s, known = np.frombuffer(blob, _U), np.frombuffer(b"".join(shared), _U)
-                band, k, _ = schemes(len(s))[o & 1]
-                sig = signatures(s, band, k, known)
-                if len(known) >= parts_of(band) - k:
-                    sig = np.append(sig, _U(0))
-                keys = (mix(sig + mix(np.array([a]).astype(_U))).view(np.int64), mix(sig ^ mix(np.array([b]).astype(_U))).view(np.int64))
-                for col, v in zip(out, (*keys, np.full(len(sig), o), np.full(len(sig), c)), strict=False):
-                    col.append(v)
-                out[4] += [[*shared, x.tobytes()] if x else shared for x in sig]
-            if out[0]:
-                columns = [pa.array(np.concatenate(c), pa.int64()) for c in out[:4]] + [pa.array(out[4], pa.list_(pa.binary()))]
-                yield pa.RecordBatch.from_arrays(columns, names=["ka", "kb", "own", "component", "shared"])
+            blobs = [b"".join(x) for x in batch.column(0).to_pylist()]
+            yield pa.RecordBatch.from_arrays([pa.array(np.frombuffer(b"".join(blobs), np.int64))], names=["sig"])
+
+    return groups.select("shared").mapInArrow(run, "sig long").distinct()
+
+
+def _common_last(ranked: DataFrame, common: DataFrame, component: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """Members of groups when signatures too ``common`` come after all others; and the common ones known then."""
+    for turn in range(ROUNDS):
+        known = sized(common, 16).withColumn("common", F.lit(1))
+        order = Window.partitionBy("own").orderBy(F.coalesce("common", F.lit(0)), "rank")
+        signed = ranked.join(known, "sig", "left").withColumn("place", F.row_number().over(order)).where("place <= need")
+        held = signed.groupBy("sig").agg(F.count("*").alias("n")).where("n > 1").select("sig")
+        members = signed.join(held, "sig").select(F.col("sig").alias("ka"), F.lit(0).cast("long").alias("kb"), "own")
+        open_ = stage(_open_groups(_with_component(members, component)), "open")
+        more = open_.where(F.col("size") > SMALL_GROUP).select(F.col("ka").alias("sig")).distinct().join(common, "sig", "left_anti")
+        more = stage(more, "common")
+        if turn == ROUNDS - 1 or more.isEmpty():
+            return open_, common
+        common = stage(common.unionByName(more), "common")
+
 
-    return x.select("ka", "kb", "own", "component", "shared", "elements").mapInArrow(run, "ka long, kb long, own long, component long, shared array<binary>")
+def _with_component(members: DataFrame, component: DataFrame) -> DataFrame:
+    x = members.join(component, F.shiftright("own", 1) == F.col("vertex"), "left")
+    return x.select("ka", "kb", "own", F.coalesce("component", F.shiftright("own", 1)).alias("component"))
 
 
 def _open_groups(members: DataFrame) -> DataFrame:
@@ -305,7 +322,8 @@ def near_texts(docs: DataFrame, key: str = "doc_id", text: str = "text", n: int
 
     The component is the least key reachable by links. Null and empty texts, and texts without a word, have no
     n-gram, link with nothing and are their own component; a text of fewer words than n is one n-gram. Repeated rows
-    and ties are one class. The key is a whole number below 2^62; a null key takes no part and has a null component.
+    and ties are one class. The key is a whole number below 2^62 and tells texts apart; a null key takes no part and has
+    a null component.
     """
     if n != NGRAM:
         raise ValueError(f"n-grams of {NGRAM} words only")
@@ -326,22 +344,15 @@ def near_texts(docs: DataFrame, key: str = "doc_id", text: str = "text", n: int
     links = stage(_linked(first, sets), "links")
 
     known = components(links)
-    members = _members(groups).select("ka", "kb", "own").join(known, F.shiftright("own", 1) == F.col("vertex"), "left")
-    members = members.select("ka", "kb", "own", F.coalesce("component", F.shiftright("own", 1)).alias("component"))
-    pairs = []
-    for depth in range(1, DEPTH + 1):
-        open_ = stage(_open_groups(members), "open")
-        pairs.append(stage(_pairs_across(open_.where(F.col("size") <= SMALL_GROUP) if depth < DEPTH else open_).distinct(), "pairs"))
-        large = open_.where(F.col("size") > SMALL_GROUP)
-        if depth == DEPTH or large.isEmpty():
-            break
-        if depth == 1:
-            large = large.join(groups.select("ka", "kb", "shared"), ["ka", "kb"])
-        members = _refined(large, sets)
-    more = pairs[0]
-    for p in pairs[1:]:
-        more = more.unionByName(p)
-    more = stage(_possible(more.distinct().join(first, ["u", "v"], "left_anti"), sets), "more")
+    open_ = stage(_open_groups(_with_component(_members(groups).select("ka", "kb", "own"), known)), "open")
+    pairs = _possible(open_.where(F.col("size") <= SMALL_GROUP), sets)
+    large = open_.where(F.col("size") > SMALL_GROUP)
+    if not large.isEmpty():
+        common = stage(_signatures_of(groups.join(large.select("ka", "kb").distinct(), ["ka", "kb"])), "common")
+        again = large.select(F.shiftright("own", 1).alias("id")).distinct()
+        ranked = stage(_ranked(sets.join(again, "id", "left_semi")), "ranked")
+        pairs = pairs.unionByName(_possible(_common_last(ranked, common, known)[0], sets))
+    more = stage(pairs.distinct().join(first, ["u", "v"], "left_anti"), "more")
     group = components(links.unionByName(_linked(more, sets)))
     told = classes.join(group, F.col("rep") == F.col("vertex"), "left").select("n", "a", "b", F.coalesce("component", "rep").alias("component"))
     out = prints.join(told, ["n", "a", "b"], "left")
@@ -350,8 +361,9 @@ def near_texts(docs: DataFrame, key: str = "doc_id", text: str = "text", n: int
 
 def one_of_each(docs: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
     """The rows of ``docs`` whose key is its component's least; rows without a key stay."""
-    gone = stage(near_texts(docs, key, text).where(F.col("component_id") != F.col(key)).select(F.col(key).alias("gone_")).distinct(), "gone")
-    return docs.join(sized(gone, 16), F.col(key) == F.col("gone_"), "left_anti")
+    (lost,) = fresh(docs, "lost")
+    gone = stage(near_texts(docs, key, text).where(F.col("component_id") != F.col(key)).select(F.col(key).alias(lost)).distinct(), "gone")
+    return docs.join(sized(gone, 16), F.col(key) == F.col(lost), "left_anti")
 
 
 def query(spark, sf_dir: str) -> DataFrame:
