@@ -149,8 +149,8 @@ def near_vectors(vectors: DataFrame, key: str = "vec_id", vector: str = "embeddi
 
     Vectors of one label link at a cosine of ``least`` or more. Vectors that are null, empty, zero or hold a null or
     non-finite component, and those without a label, link with nothing; so do vectors of unequal dimensions.
-    Repeated rows link with each other. The key is a whole number; rows of one key are one vertex, and a null key
-    keeps n_links but is its own component (null).
+    Repeated rows link with each other. The key is a whole number; rows of one key are one vertex, and a row without
+    a key has no component.
     """
     ok = F.col(label).isNotNull() & (F.size(vector) > 0) & F.forall(vector, lambda x: x.isNotNull() & ~F.isnan(x) & (F.abs(x) < float("inf"))) & F.exists(vector, lambda x: x != 0)
     rows = vectors.select(F.col(key).cast("long").alias("id"), F.col(label).alias("label"), F.col(vector).alias("embedding"), F.coalesce(ok, F.lit(False)).alias("ok"))

@@ -56,16 +56,16 @@ def dedup_lines(docs: DataFrame, key: str = "doc_id", text: str = "text") -> Dat
     key and text count as one occurrence and are treated alike. A null key comes before all others. Other columns
     pass through; a column named ``lines_removed`` is replaced.
     """
-    gone, th, pos, starts, k, h = fresh(docs, "lines_removed_new", "text_hash", "pos", "starts", "key", "h")
+    gone, th, pos, starts, k, h, k_there, th_there = fresh(docs, "lines_removed_new", "text_hash", "pos", "starts", "key", "h", "key_there", "hash_there")
     occ = docs.select(F.col(key).alias(k), F.xxhash64(text).alias(th), F.posexplode(_windows(F.col(text))).alias(pos, h)).select(k, th, pos, F.col(f"{h}.a").alias("a"), F.col(f"{h}.b").alias("b"))
     place = F.struct(F.col(k), F.col(pos))
     again = occ.groupBy("a", "b").agg(F.min(place).alias("first"), F.max(place).alias("last")).where(F.col("first") != F.col("last")).select("a", "b", "first")
     later = occ.join(again, ["a", "b"]).where(place > F.col("first")).groupBy(k, th).agg(F.sort_array(F.collect_set(pos)).alias(starts))
-    later = stage(later.withColumnsRenamed({k: f"{k}_r", th: f"{th}_r"}), "repeats")
+    later = stage(later.withColumnsRenamed({k: k_there, th: th_there}), "repeats")
     rows, places = later.agg(F.count("*"), F.coalesce(F.sum(F.size(starts)), F.lit(0))).first()
     if 48 * rows + 4 * places <= BROADCAST_BYTES:
         later = F.broadcast(later)
-    joined = docs.withColumn(th, F.xxhash64(text)).join(later, F.col(key).eqNullSafe(F.col(f"{k}_r")) & (F.col(th) == F.col(f"{th}_r")), "left")
+    joined = docs.withColumn(th, F.xxhash64(text)).join(later, F.col(key).eqNullSafe(F.col(k_there)) & (F.col(th) == F.col(th_there)), "left")
     new = F.when(F.col(starts).isNotNull(), _rebuilt(F.col(text), F.col(starts)))
     out = joined.withColumn(gone, new)
     return out.select(

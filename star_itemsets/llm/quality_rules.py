@@ -17,7 +17,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from star_itemsets.llm.common import HAS_WORD, let, sized, stage, table, words_of
+from star_itemsets.llm.common import HAS_WORD, fresh, let, sized, stage, table, words_of
 
 WINDOW_WORDS = 8
 #: Measure -> cut-offs, loosest first.
@@ -153,9 +153,11 @@ def query(spark, sf_dir: str) -> DataFrame:
 
 def filter_quality(docs: DataFrame, labels: DataFrame, key: str = "doc_id") -> DataFrame:
     """The rows of ``docs`` whose text is kept, with the columns of ``docs``. Rows are told apart by key and text."""
-    rows = stage(measured(docs.withColumn("text_hash_", F.xxhash64("text")), [key, "text_hash_"]), "quality")
-    bad = verdicts(rows, labels, key).where(~F.col("kept")).select(F.col(key).alias("bad_key_"), F.col("text_hash_").alias("bad_hash_")).distinct()
-    return docs.join(sized(stage(bad, "rejected"), 32), F.col(key).eqNullSafe(F.col("bad_key_")) & (F.xxhash64(F.col("text")) == F.col("bad_hash_")), "left_anti")
+    th, bad_key, bad_hash = fresh(docs, "text_hash", "bad_key", "bad_hash")
+    hashed = docs.select(F.col(key), "text", "lang", F.xxhash64("text").alias(th))
+    rows = stage(measured(hashed, [key, th]), "quality")
+    bad = verdicts(rows, labels, key).where(~F.col("kept")).select(F.col(key).alias(bad_key), F.col(th).alias(bad_hash)).distinct()
+    return docs.join(sized(stage(bad, "rejected"), 32), F.col(key).eqNullSafe(F.col(bad_key)) & (F.xxhash64(F.col("text")) == F.col(bad_hash)), "left_anti")
 
 
 def oracle() -> str:
