@@ -21,7 +21,7 @@ from pyspark.sql import DataFrame
 
 #: The pattern that cuts texts for this family of vocabularies.
 PIECES = r"""'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"""
-MEMO_PIECES, MEMO_LENGTH = 400_000, 64
+MEMO_PIECES, MEMO_LENGTH, MEMO_PAIRS = 150_000, 64, 200_000
 _BORN_LAST = 1 << 40
 
 
@@ -95,7 +95,7 @@ class BytePairCodec:
                 b_until, b = b, in_b[0]
             else:
                 break
-        if len(self.compatible) > 1_000_000:
+        if len(self.compatible) > MEMO_PAIRS:
             self.compatible.clear()
         self.compatible[left, right] = ok
         return ok

@@ -31,12 +31,13 @@ from pyspark.sql import functions as F
 
 from star_itemsets.llm.common import fresh, sized, stage
 from star_itemsets.llm.components import components
-from star_itemsets.llm.text_hash import mix, windows, words
+from star_itemsets.llm.text_hash import mix, slices, windows, words
 
 NGRAM = 5
 LEAST = (4, 5)  # 0.8 as a fraction
 SMALL_GROUP, ROUNDS = 24, 8
 BITS = 2048
+PACKED = 1_500_000  # signatures that a task holds
 _U = np.uint64
 
 
@@ -107,7 +108,7 @@ def _prints(docs: DataFrame) -> DataFrame:
     """(id, n, a, b): size of each set and a 128-bit print of it."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in slices(batches):
             n, a, b = [], [], []
             for s in shingles(batch.column(1)):
                 n.append(len(s))
@@ -121,27 +122,31 @@ def _prints(docs: DataFrame) -> DataFrame:
 def _packed_signatures(docs: DataFrame, parts: int) -> DataFrame:
     """(part, sigs, ids): packed 64-bit signatures and (id * 2 + guest), by part of the hash space."""
 
+    def packed(sigs: list[np.ndarray], owners: list[tuple[int, int]]) -> pa.RecordBatch:
+        sig = np.concatenate(sigs)
+        owner = np.repeat(np.array([o for o, _ in owners], np.int64), [c for _, c in owners])
+        part = (sig % _U(parts)).astype(np.int64)
+        order = np.argsort(part, kind="stable")
+        sig, owner, part = sig[order], owner[order], part[order]
+        cut = np.flatnonzero(np.append(True, part[1:] != part[:-1]))
+        ends = np.append(cut[1:], len(part))
+        blobs = [pa.array([x[a:b].tobytes() for a, b in zip(cut, ends, strict=True)], pa.binary()) for x in (sig, owner)]
+        return pa.RecordBatch.from_arrays([pa.array(part[cut], pa.int64()), *blobs], names=["part", "sigs", "ids"])
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            ids, sigs, owners = batch.column(0).to_numpy(zero_copy_only=False), [], []
-            for i, s in zip(ids, shingles(batch.column(1)), strict=True):
+        sigs, owners, held = [], [], 0
+        for batch in slices(batches):
+            for i, s in zip(batch.column(0).to_numpy(zero_copy_only=False), shingles(batch.column(1)), strict=True):
                 if len(s):
                     for band, k, guest in schemes(len(s)):
-                        sigs.append(signatures(s, band, k))
+                        sigs.append(signatures(s, band, k).copy())
                         owners.append((int(i) * 2 + guest, len(sigs[-1])))
-            if not sigs:
-                continue
-            sig = np.concatenate(sigs)
-            owner = np.repeat(np.array([o for o, _ in owners], np.int64), [c for _, c in owners])
-            part = (sig % _U(parts)).astype(np.int64)
-            order = np.argsort(part, kind="stable")
-            sig, owner, part = sig[order], owner[order], part[order]
-            cut = np.flatnonzero(np.append(True, part[1:] != part[:-1]))
-            ends = np.append(cut[1:], len(part))
-            yield pa.RecordBatch.from_arrays(
-                [pa.array(part[cut], pa.int64()), pa.array([sig[a:b].tobytes() for a, b in zip(cut, ends, strict=True)], pa.binary()), pa.array([owner[a:b].tobytes() for a, b in zip(cut, ends, strict=True)], pa.binary())],
-                names=["part", "sigs", "ids"],
-            )
+                        held += len(sigs[-1])
+            if held > PACKED:
+                yield packed(sigs, owners)
+                sigs, owners, held = [], [], 0
+        if sigs:
+            yield packed(sigs, owners)
 
     return docs.select("id", "text").mapInArrow(run, "part long, sigs binary, ids binary")
 
@@ -161,7 +166,7 @@ def _groups(table: pa.Table) -> pa.Table:
     keep = np.flatnonzero((size > 1) & (hosts > 0))
     keep = keep[np.argsort(a[keep], kind="stable")]
     one = np.flatnonzero(np.append(True, a[keep][1:] != a[keep][:-1])) if len(keep) else keep
-    shared = [sig[first[keep[i:j]]].tobytes() for i, j in zip(one, np.append(one[1:], len(keep)), strict=True)]
+    shared = [sig[first[keep[i:j]]].tobytes() for i, j in zip(one, np.append(one, len(keep))[1:], strict=True)]
     keep = keep[one]
     lists = [own[f : f + s].tobytes() for f, s in zip(first[keep], size[keep], strict=True)]
     columns = [pa.array(a[keep].view(np.int64)), pa.array(b[keep].view(np.int64)), pa.array(lists, pa.binary()), pa.array(shared, pa.binary())]
@@ -195,7 +200,7 @@ def _sets(docs: DataFrame) -> DataFrame:
     """(id, n, bits, elements): size, a bitmap of hashed elements, and the packed elements."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in slices(batches):
             found = list(shingles(batch.column(1)))
             columns = [pa.array([len(s) for s in found], pa.int64()), pa.array([_bitmap(s) for s in found], pa.binary()), pa.array([s.tobytes() for s in found], pa.binary())]
             yield pa.RecordBatch.from_arrays([batch.column(0), *columns], names=["id", "n", "bits", "elements"])
@@ -239,7 +244,7 @@ def _linked(pairs: DataFrame, sets: DataFrame) -> DataFrame:
     x = pairs.join(sets.select(F.col("id").alias("u"), F.col("elements").alias("x")), "u").join(sets.select(F.col("id").alias("v"), F.col("elements").alias("y")), "v")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in slices(batches):
             keep = []
             for a, b in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist(), strict=True):
                 a, b = np.frombuffer(a, _U), np.frombuffer(b, _U)

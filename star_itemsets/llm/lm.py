@@ -23,10 +23,10 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from star_itemsets.llm.common import stage
-from star_itemsets.llm.text_hash import mix, words
+from star_itemsets.llm.text_hash import mix, slices, words
 
 VOCABULARY, DIM, TRAIN_RATE, FREQUENT = 2048, 24, 0.25, 200_000
-NOISE, BATCH, STEP, SLICE = 64, 512, 0.15, 2000
+NOISE, BATCH, STEP, SLICE = 64, 512, 0.15, 1000
 OTHER, END = 0, 1  # model tokens: all other words; the end of a text, also the context before its start
 
 
@@ -34,12 +34,6 @@ def held_out(key: str):
     return F.coalesce(F.crc32(F.coalesce(F.col(key).cast("string"), F.lit("")).cast("binary")) % 7 == 2, F.lit(False))
 
 
-def _slices(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for batch in batches:
-        for at in range(0, batch.num_rows, SLICE):
-            yield batch.slice(at, SLICE)
-
-
 def _pack(part: np.ndarray, *columns: np.ndarray) -> tuple[list, ...]:
     """The columns cut by part, as bytes."""
     order = np.argsort(part, kind="stable")
@@ -173,7 +167,7 @@ def train(docs: DataFrame, known: np.ndarray, ids: np.ndarray, counts: np.ndarra
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         known, ids, counts = shared.value
         model, rng, seen = LogBilinear(counts), np.random.default_rng(11), 0
-        for batch in _slices(batches):
+        for batch in slices(batches, SLICE):
             hashes, bounds = words(batch.column(0))
             tokens, ends = _model_tokens(hashes, bounds, known, ids)
             first, second = _contexts(tokens, ends)
@@ -229,7 +223,7 @@ def score_texts(docs: DataFrame, key: str = "doc_id", text: str = "text", test=h
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         freq, freq_n, known, ids, model_counts, parameters, big_n, big_v, n_ends = shared.value
         one, two, z = LogBilinear(model_counts).load(parameters).tables()
-        for batch in _slices(batches):
+        for batch in slices(batches, SLICE):
             h, bounds = words(batch.column(2))
             tokens, ends = _model_tokens(h, bounds, known, ids)
             first, second = _contexts(tokens, ends)

@@ -7,10 +7,13 @@ a mixing function.
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
 import numpy as np
 import pyarrow as pa
 
-CHUNK = 4 << 20
+CHUNK = 1 << 20
+SLICE = 500  # texts held at once
 _RNG = np.random.default_rng(7_919)
 _TABLE = _RNG.integers(1, 1 << 63, 256, np.uint64) * np.uint64(2) + np.uint64(1)
 _TABLE[65:91] = _TABLE[97:123]
@@ -20,6 +23,13 @@ _IS_SPACE[[32, *range(9, 14)]] = True
 _PLACE = _RNG.integers(1, 1 << 63, 8, np.uint64) * np.uint64(2) + np.uint64(1)
 
 
+def slices(batches: Iterator[pa.RecordBatch], rows: int = SLICE) -> Iterator[pa.RecordBatch]:
+    """The batches in pieces of few rows, so that what is made from a piece stays small."""
+    for batch in batches:
+        for at in range(0, batch.num_rows, rows):
+            yield batch.slice(at, rows)
+
+
 def mix(x: np.ndarray) -> np.ndarray:
     """A bijection of 64-bit numbers that spreads every bit."""
     x = (x ^ (x >> np.uint64(30))) * np.uint64(0xBF58476D1CE4E5B9)
