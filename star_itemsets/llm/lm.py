@@ -5,7 +5,7 @@ word of every training text is counted, whatever the vocabulary's size. The most
 tasks with their counts; what a text has besides travels packed to the parts that know its counts, and sums come back.
 
 Model. The ``VOCABULARY`` most frequent tokens have vectors; the score of w after (w1, w2) is
-r(w1) C1 r(w) + r(w2) C2 r(w) + b(w). Every partition trains from the same start on its share of positions (``TRAIN_RATE`` of
+r(w1) C1 t(w) + r(w2) C2 t(w) + b(w). Every partition trains from the same start on its share of positions (``TRAIN_RATE`` of
 all, chosen by hash) against noise from unigram counts; parameters are averaged by number of positions. All other words
 are one token of the model; within it they share its probability as (count + 1) / (all + kinds + 1).
 
@@ -26,7 +26,7 @@ from star_itemsets.llm.common import stage
 from star_itemsets.llm.text_hash import mix, slices, words
 
 VOCABULARY, DIM, TRAIN_RATE, FREQUENT = 2048, 24, 0.25, 200_000
-NOISE, BATCH, STEP, SLICE = 64, 512, 0.15, 1000
+NOISE, BATCH, STEP, START, SLICE = 64, 512, 0.15, 0.001, 1000
 OTHER, END = 0, 1  # model tokens: all other words; the end of a text, also the context before its start
 
 
@@ -91,15 +91,16 @@ class LogBilinear:
         self.log_noise = np.log(self.noise).astype(np.float32)
         self.r = (rng.standard_normal((k, dim)) * 0.1).astype(np.float32)
         self.c = np.stack([np.eye(dim) * s for s in (0.5, 0.5)]).astype(np.float32)
+        self.t = (rng.standard_normal((k, dim)) * 0.1).astype(np.float32)
         self.b = self.log_noise.copy()
-        self.grown = [np.full_like(x, 0.1) for x in (self.r, self.c, self.b)]
+        self.grown = [np.full_like(x, START) for x in (self.r, self.c, self.t, self.b)]
 
     def parameters(self) -> np.ndarray:
-        return np.concatenate([x.ravel() for x in (self.r, self.c, self.b)]).astype(np.float32)
+        return np.concatenate([x.ravel() for x in (self.r, self.c, self.t, self.b)]).astype(np.float32)
 
     def load(self, flat: np.ndarray) -> LogBilinear:
-        a, b = self.r.size, self.r.size + self.c.size
-        self.r, self.c, self.b = flat[:a].reshape(self.r.shape), flat[a:b].reshape(self.c.shape), flat[b:]
+        r, c, t, self.b = np.split(flat, np.cumsum([self.r.size, self.c.size, self.t.size]))
+        self.r, self.c, self.t = r.reshape(self.r.shape), c.reshape(self.c.shape), t.reshape(self.t.shape)
         return self
 
     def _move(self, i: int, x: np.ndarray, g: np.ndarray) -> None:
@@ -109,29 +110,29 @@ class LogBilinear:
     def train(self, first: np.ndarray, second: np.ndarray, word: np.ndarray, rng: np.random.Generator) -> None:
         """One step of noise-contrastive estimation; the noise words are shared by the batch."""
         noise = rng.choice(len(self.b), NOISE, p=self.noise)
-        r1, r2, rw, rn = self.r[first], self.r[second], self.r[word], self.r[noise]
+        r1, r2, tw, tn = self.r[first], self.r[second], self.t[word], self.t[noise]
         q = r1 @ self.c[0] + r2 @ self.c[1]
         shift = np.float32(np.log(NOISE))
-        good = (q * rw).sum(1) + self.b[word] - self.log_noise[word] - shift
-        bad = q @ rn.T + self.b[noise] - self.log_noise[noise] - shift
+        good = (q * tw).sum(1) + self.b[word] - self.log_noise[word] - shift
+        bad = q @ tn.T + self.b[noise] - self.log_noise[noise] - shift
         dg = (-1 / (1 + np.exp(np.clip(good, -30, 30)))) / len(word)
         db = (1 / (1 + np.exp(np.clip(-bad, -30, 30)))) / len(word)
-        dq = dg[:, None] * rw + db @ rn
-        gr, gb = np.zeros_like(self.r), np.zeros_like(self.b)
-        np.add.at(gr, word, dg[:, None] * q)
-        np.add.at(gr, noise, db.T @ q)
+        dq = dg[:, None] * tw + db @ tn
+        gr, gt, gb = np.zeros_like(self.r), np.zeros_like(self.t), np.zeros_like(self.b)
+        np.add.at(gt, word, dg[:, None] * q)
+        np.add.at(gt, noise, db.T @ q)
         np.add.at(gr, first, dq @ self.c[0].T)
         np.add.at(gr, second, dq @ self.c[1].T)
         np.add.at(gb, word, dg)
         np.add.at(gb, noise, db.sum(0))
         gc = np.stack([r1.T @ dq, r2.T @ dq])
-        for i, (x, g) in enumerate(((self.r, gr), (self.c, gc), (self.b, gb))):
+        for i, (x, g) in enumerate(((self.r, gr), (self.c, gc), (self.t, gt), (self.b, gb))):
             self._move(i, x, g)
 
     def tables(self) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """Scores of (w1, w) and, with the bias, of (w2, w); log normalisers of (w1, w2)."""
-        one = (self.r @ self.c[0]) @ self.r.T
-        two = (self.r @ self.c[1]) @ self.r.T + self.b
+        one = (self.r @ self.c[0]) @ self.t.T
+        two = (self.r @ self.c[1]) @ self.t.T + self.b
         top1, top2 = one.max(1, keepdims=True), two.max(1, keepdims=True)
         z = np.exp(one - top1) @ np.exp(two - top2).T
         return one, two, np.log(z) + top1 + top2.T
@@ -235,7 +236,7 @@ def score_texts(docs: DataFrame, key: str = "doc_id", text: str = "text", test=h
             count = np.where(hit, freq_n[at] if len(freq) else 0, 0)
             logs = np.log10(count + 1.0)
             inside = np.delete(tokens, ends) == OTHER
-            per = lambda w, o=owner: np.bincount(o, w, len(size))
+            per = lambda w, o=owner: np.bincount(o, w, len(size)).astype(np.float64)  # noqa: E731  of no words it would be whole numbers
             base = per(hit * (logs - base_log)) + np.log10(n_ends + 1) - base_log
             model = np.bincount(np.repeat(np.arange(len(size)), size + 1), score, len(size))
             # the other words: one entry for each word of a text
@@ -287,7 +288,7 @@ def _tail(scored: DataFrame, counts: DataFrame, parts: int) -> DataFrame:
         hit = known[at] == h
         uid, n, logs = uid[hit], n[hit].astype(np.float64), np.log10(count[at[hit]] + 1.0)
         who, i = np.unique(uid, return_inverse=True)
-        rows = _pack(mix(who.astype(np.uint64)).astype(np.int64) % parts, who, np.bincount(i, n * logs, len(who)), np.bincount(i, n, len(who)))
+        rows = _pack(mix(who.astype(np.uint64)).astype(np.int64) % parts, who, *(np.bincount(i, x, len(who)).astype(np.float64) for x in (n * logs, n)))
         return pa.table({"part": pa.array(rows[0], pa.int64()), **{c: pa.array(x, pa.binary()) for c, x in zip(("uid", "logs", "found"), rows[1:], strict=True)}})
 
     def add(table: pa.Table) -> pa.Table:
