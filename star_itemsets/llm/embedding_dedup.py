@@ -26,7 +26,7 @@ from pyspark.sql import functions as F
 from star_itemsets.llm.common import sized, stage
 from star_itemsets.llm.components import components
 
-WORDS, CAP, BLOCK, SEED = 32, 0.25, 2048, 20240229
+WORDS, CAP, BLOCK, SEED = 32, 0.22, 2048, 20240229
 
 
 class ProductCode:
