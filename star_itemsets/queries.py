@@ -10,7 +10,7 @@ from star_itemsets.operators import fact as facts
 from star_itemsets.operators.binding import bind_pairs, reach
 from star_itemsets.operators.items import item_dictionary
 from star_itemsets.operators.local import mine_local
-from star_itemsets.plans import baselines, measures, rules
+from star_itemsets.plans import baselines, explore, measures, rules
 from star_itemsets.plans import workloads as w
 from star_itemsets.plans.mine import in_declared_order, mine_star, prepare
 from star_itemsets.schema import Attribute, Dimension, StarSchema
@@ -250,6 +250,24 @@ def events_window_counts(spark, sf_dir):
     return out.select(F.date_format("window_start", "yyyy-MM-dd").alias("window_start"), "event_type", "cnt")
 
 
+def itemsets_about_reserved_parts(spark, sf_dir):
+    """Sets that hold one flag and don't hold a status."""
+    found = _mined(w.FACT_ATTRS, 20)(spark, sf_dir)
+    return explore.excluding(explore.containing(found, "l_returnflag=R"), "o_orderstatus=F")
+
+
+def support_share(spark, sf_dir):
+    return explore.support_share(_mined(w.SMALL, 20)(spark, sf_dir))
+
+
+def estimated_sizes(spark, sf_dir):
+    """Estimates held against true counts: whether each is within a tenth."""
+    star = w.REAL.star(spark, sf_dir)
+    counts = facts.tid_counts(_lineitem_keys(spark, sf_dir), ["part", "supplier", "orders"]).groupBy("dimension").agg(F.count("*").alias("n"))
+    near = F.abs(F.col("tids") - F.col("n")) <= 0.1 * F.col("n")
+    return explore.estimated_sizes(star).join(counts, "dimension").select("dimension", F.col("n").alias("tids"), near.alias("near"))
+
+
 def engines_agree(spark, sf_dir):
     star = w.SMALL.star(spark, sf_dir)
     minsup = w.SMALL.minsup(star, 20)
@@ -289,6 +307,7 @@ def queries() -> dict:
         "maximal_ab": maximal_ab, "rules_ab": rules_ab, "rules_cross": rules_cross,
         "base_fpgrowth": _baseline(baselines.join_then_fpgrowth), "base_levelwise": _baseline(baselines.join_then_levelwise), "base_cube": _baseline(baselines.join_then_cube),
         "word_pairs": word_pairs, "dangling_drop": dangling_drop, "toy_example": toy_example, "topk_itemsets": topk_itemsets, "events_window_counts": events_window_counts,
+        "itemsets_about_reserved_parts": itemsets_about_reserved_parts, "support_share": support_share, "estimated_sizes": estimated_sizes,
         "engines_agree": engines_agree, "list_and_bitmap_bytes": list_and_bitmap_bytes,
     }
 
@@ -358,6 +377,9 @@ def oracle_sql() -> dict[str, str]:
         "toy_example": f"WITH t AS (SELECT string_split(a.items || ' ' || b.items, ' ') AS t FROM (VALUES {', '.join(map(str, TOY_FACT))}) f(x, y) JOIN ({toy(TOY_A)}) a ON a.tid = x JOIN ({toy(TOY_B)}) b ON b.tid = y), s AS ({toy_sets}) SELECT {toy_text} AS itemset, len(s)::INT AS k, support FROM s WHERE support >= 5",
         "topk_itemsets": f"SELECT * FROM (SELECT *, row_number() OVER (PARTITION BY k ORDER BY support DESC, itemset)::INT AS rank FROM ({real})) WHERE rank <= 5",
         "events_window_counts": "SELECT strftime(time_bucket(INTERVAL 7 DAY, ts, TIMESTAMP '1970-01-01'), '%Y-%m-%d') AS window_start, event_type, count(*) AS cnt FROM events GROUP BY 1, 2",
+        "itemsets_about_reserved_parts": f"SELECT * FROM ({w.FACT_ATTRS.cube_sql(20)}) WHERE contains(itemset, 'l_returnflag=R') AND NOT contains(itemset, 'o_orderstatus=F')",
+        "support_share": f"SELECT *, support / sum(support) OVER (PARTITION BY k) AS level_share, (sum(support) OVER (PARTITION BY k ORDER BY support DESC, itemset ROWS UNBOUNDED PRECEDING))::BIGINT AS running, coalesce(lag(support) OVER (PARTITION BY k ORDER BY support DESC, itemset), 0) AS above FROM ({w.SMALL.cube_sql(20)})",
+        "estimated_sizes": "SELECT 'part' AS dimension, count(DISTINCT l_partkey) AS tids, true AS near FROM lineitem UNION ALL SELECT 'supplier', count(DISTINCT l_suppkey), true FROM lineitem UNION ALL SELECT 'orders', count(DISTINCT l_orderkey), true FROM lineitem",
         "engines_agree": "SELECT 0::BIGINT AS only_ours, 0::BIGINT AS only_other, unnest(['tidlist', 'bitmap', 'levelwise', 'tids', 'vertical']) AS other",
         "list_and_bitmap_bytes": f"WITH q AS (SELECT len(s) AS n FROM (SELECT * FROM (SELECT itemset, support, string_split(itemset, '&') AS s FROM ({w.REAL.cube_sql(10, dims['part'])})))), z AS (SELECT string_split(itemset, '&') AS s FROM ({w.REAL.cube_sql(10, dims['part'])})), p AS (SELECT DISTINCT l_partkey FROM lineitem), t AS (SELECT p_partkey, [{', '.join(f'''{n!r} || '=' || ({d})''' for n, _, d in w.PART.attrs)}] AS items FROM part WHERE p_partkey IN (SELECT l_partkey FROM p)) SELECT ((SELECT count(*) FROM t JOIN z ON list_has_all(t.items, z.s)) * 16)::BIGINT AS list_bytes, ((SELECT count(*) FROM z) * (((SELECT count(*) FROM part) + 7) // 8) + 8 * (SELECT count(*) FROM part))::BIGINT AS bitmap_bytes",
     }

@@ -223,7 +223,7 @@ def test_stream_windows(spark, tiny, tmp_path):
     assert got == {k: n for k, n in batch.items() if k[0] < last} and got
 
 
-FAST = ["item_dictionary", "items_binned", "tid_counts_part", "vertical_part", "tidlist_union", "tidlist_intersect", "tidlist_total", "own_list_pair", "pair_keys", "reach_of_item", "cross_support_pairs", "rekeyed_list", "tree_profile", "children_of_supplier", "snowflake", "star_labels", "dangling_drop", "toy_example", "rules_ab", "maximal_ab", "events_window_counts"]
+FAST = ["item_dictionary", "items_binned", "tid_counts_part", "vertical_part", "tidlist_union", "tidlist_intersect", "tidlist_total", "own_list_pair", "pair_keys", "reach_of_item", "cross_support_pairs", "rekeyed_list", "tree_profile", "children_of_supplier", "snowflake", "star_labels", "dangling_drop", "toy_example", "rules_ab", "maximal_ab", "events_window_counts", "itemsets_about_reserved_parts", "support_share", "estimated_sizes"]
 
 
 @pytest.mark.parametrize("name", FAST)
