@@ -19,6 +19,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -27,6 +28,7 @@ from star_itemsets.llm.text_hash import mix, slices, words
 
 VOCABULARY, DIM, TRAIN_RATE, FREQUENT = 2048, 24, 0.25, 200_000
 NOISE, BATCH, STEP, START, SLICE = 64, 512, 0.15, 0.001, 1000
+SHARDS = 64
 OTHER, END = 0, 1  # model tokens: all other words; the end of a text, also the context before its start
 
 
@@ -180,17 +182,20 @@ def train(docs: DataFrame, known: np.ndarray, ids: np.ndarray, counts: np.ndarra
                 model.train(first[i], second[i], tokens[i], rng)
             seen += len(take)
         if seen:
-            yield pa.RecordBatch.from_arrays([pa.array([seen % 256]), pa.array([seen]), pa.array([model.parameters().astype(np.float64).tobytes()])], names=["shard", "n", "sums"])
+            shard = TaskContext.get().partitionId() % SHARDS**2
+            yield pa.RecordBatch.from_arrays([pa.array([shard]), pa.array([seen]), pa.array([model.parameters().tobytes()])], names=["shard", "n", "mean"])
 
     def average(table: pa.Table) -> pa.Table:
         n = table["n"].to_numpy()
-        mean = sum(np.frombuffer(s.as_py()) * w for s, w in zip(table["sums"], n, strict=True)) / n.sum()
-        return pa.table({"shard": pa.array([0], pa.int64()), "n": pa.array([int(n.sum())]), "sums": pa.array([mean.tobytes()])})
+        mean = sum(np.frombuffer(s.as_py(), np.float32) * np.float64(w) for s, w in zip(table["mean"], n, strict=True)) / n.sum()
+        return pa.table({"shard": pa.array([table["shard"][0].as_py() // SHARDS]), "n": pa.array([int(n.sum())]), "mean": pa.array([mean.astype(np.float32).tobytes()])})
 
-    kinds = "shard long, n long, sums binary"
+    kinds = "shard long, n long, mean binary"
     local = docs.select("text").mapInArrow(run, kinds)
-    rows = local.groupBy("shard").applyInArrow(average, kinds).groupBy("shard").applyInArrow(average, kinds).collect()
-    return np.frombuffer(rows[0]["sums"]).astype(np.float32) if rows else LogBilinear(counts).parameters()
+    for _ in range(3):  # a tree: no task meets more than SHARDS models, or partitions / SHARDS^2 at its leaves
+        local = local.groupBy("shard").applyInArrow(average, kinds)
+    rows = local.collect()
+    return np.frombuffer(rows[0]["mean"], np.float32) if rows else LogBilinear(counts).parameters()
 
 
 _SCORED = "uid long, key {}, held_out boolean, n_tokens long, n_known long, base double, model double, inside double, others long, tail binary, tail_n binary"
