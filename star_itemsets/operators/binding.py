@@ -119,7 +119,7 @@ def bind(
     else:
         mixed = _levelwise(pair, sets_a, sets_b, in_a, in_b, minsup, border, max_len, engine, prune_subsets, trace)
     joined = mixed.select(F.concat("x", "y").alias("itemset"), "support")
-    sets = stage(sets_a.select("itemset", "support").unionByName(sets_b.select("itemset", "support")).unionByName(joined), "sets")
+    sets = sets_a.select("itemset", "support").unionByName(sets_b.select("itemset", "support")).unionByName(joined)
     if is_last:
         return Bound(sets, None, compact, trace)
     return Bound(sets, rekey_lists(pair, in_a, in_b, mixed), derive_dimension(compact, a, b), trace)

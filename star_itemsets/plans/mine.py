@@ -12,11 +12,12 @@ from dataclasses import dataclass, field, replace
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import ArrayType
 
 from star_itemsets.operators.binding import bind, binding_order
 from star_itemsets.operators.fact import reduced_fact
 from star_itemsets.operators.items import Dictionary, frequent_dictionary, numbered, raw_items
-from star_itemsets.operators.local import mine_local
+from star_itemsets.operators.local import CUBE_ITEMS, mine_local
 from star_itemsets.schema import Attribute, StarSchema
 from star_itemsets.sources.staging import stage
 
@@ -40,6 +41,7 @@ class Prepared:
     classes: list[DataFrame]  # (key, items, weight) by dimension
     names: list[str]
     borders: list[int]
+    methods: list[str]  # cube where no class can be wide, else auto
 
 
 @dataclass
@@ -155,7 +157,12 @@ def prepare(star: StarSchema, minsup: int, collapse: str = "class", order: str |
     for i, kind in enumerate(kinds):
         weights = compact.groupBy(F.col(f"k{i}").alias("key")).agg(F.sum("cnt").alias("weight"))
         classes.append(stage(weights.withColumn("items", F.col("key")) if kind is None else weights.join(kind, "key"), "classes"))
-    return Prepared(dictionary, compact, classes, [a.name for a in arms], [dictionary.first_of(i) for i in range(len(arms) + 1)])
+    narrow = [len(a.attributes) <= CUBE_ITEMS and not _has_arrays(a.rows if a.rows is not None else star.fact, a.attributes) for a in arms]
+    return Prepared(dictionary, compact, classes, [a.name for a in arms], [dictionary.first_of(i) for i in range(len(arms) + 1)], ["cube" if n else "auto" for n in narrow])
+
+
+def _has_arrays(frame: DataFrame, attributes: list[Attribute]) -> bool:
+    return any(isinstance(f.dataType, ArrayType) for f in frame.select(*[F.expr(a.sql).alias(a.name) for a in attributes]).schema)
 
 
 def mine_star(
@@ -170,10 +177,11 @@ def mine_star(
     if minsup < 1:
         raise ValueError("minsup must be at least 1")
     p = prepare(star, minsup, collapse, order)
-    sets, members = mine_local(p.classes[0], minsup, max_len, local)
+    methods = p.methods if local == "auto" else [local] * len(p.names)
+    sets, members = mine_local(p.classes[0], minsup, max_len, methods[0])
     compact, trace = p.compact, []
     for i in range(1, len(p.names)):
-        right = mine_local(p.classes[i], minsup, max_len, local)
+        right = mine_local(p.classes[i], minsup, max_len, methods[i])
         bound = bind(compact, "k0", f"k{i}", (sets, members), right, minsup, p.borders[i], max_len, engine, strategy, prune_subsets, i == len(p.names) - 1)
         sets, members, compact = bound.sets, bound.members, bound.compact
         trace.append({"bound": p.names[: i + 1], "levels": bound.trace})
