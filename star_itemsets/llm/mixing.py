@@ -101,3 +101,24 @@ def apply_mix(docs: DataFrame, key: str = "doc_id") -> DataFrame:
 def query(spark, sf_dir: str) -> DataFrame:
     out = mix(table(spark, sf_dir, "documents").select("doc_id", "text", "source"))
     return out.select(F.col("key").alias("doc_id"), "size", "source_size", "target", "taken")
+
+
+ORACLE = rf"""
+WITH d AS (SELECT doc_id, source, coalesce(len(regexp_extract_all(text, '[^\x20\x09-\x0D]+')), 0)::BIGINT AS size,
+  coalesce(greatest(0.05, pow(1 - len(regexp_extract_all(text, '[0-9#*$%&|<>{{}}\[\]=_~^+@!]')) / nullif(length(text), 0), 2)), 0.05) AS weight,
+  (('0x' || substr(md5(coalesce(doc_id::VARCHAR, 'null')), 1, 12))::BIGINT + 0.5) / 281474976710656 AS u FROM documents),
+k AS (SELECT *, -ln(u) / weight AS es_key FROM d),
+s AS (SELECT source, sum(size)::BIGINT AS source_size FROM d GROUP BY 1),
+r AS (SELECT *, row_number() OVER (ORDER BY source NULLS LAST) - 1 AS rank FROM s),
+c AS (SELECT *, [5.0, 2.0, 1.0][(rank % 3 + 1)::INT]::DOUBLE AS w, {MOST} * source_size AS cap FROM r),
+f AS (SELECT *, cap / w AS fill, {SHARE} * sum(source_size) OVER () AS budget, sum(w) OVER () AS all_w FROM c),
+g AS (SELECT *, (budget - coalesce(sum(cap) OVER before, 0)) / (all_w - coalesce(sum(w) OVER before, 0)) AS level FROM f WINDOW before AS (ORDER BY fill, rank ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING)),
+o AS (SELECT arg_min(level, (fill, rank)) FILTER (level < fill) AS open_level FROM g),
+t AS (SELECT source, source_size, CASE WHEN open_level IS NULL THEN cap ELSE least(cap, open_level * w) END::DOUBLE AS target FROM g, o),
+e AS (SELECT *, coalesce(floor(target / nullif(source_size, 0)), 0)::BIGINT AS epochs FROM t),
+x AS (SELECT k.*, source_size, target, epochs, round(target - epochs * source_size)::BIGINT AS rest FROM k JOIN e ON k.source IS NOT DISTINCT FROM e.source),
+y AS (SELECT *, sum(size) OVER (PARTITION BY source ORDER BY es_key ROWS UNBOUNDED PRECEDING) <= rest AS chosen FROM x),
+gap AS (SELECT source, any_value(rest) - coalesce(sum(size) FILTER (chosen), 0) AS gap FROM y GROUP BY 1),
+pick AS (SELECT y.source, arg_min(doc_id, (abs(gap - size), es_key)) AS doc_id FROM y JOIN gap ON y.source IS NOT DISTINCT FROM gap.source WHERE NOT chosen AND size > 0 AND abs(gap - size) < gap GROUP BY 1)
+SELECT y.doc_id, size, source_size, target, (size * (epochs + CASE WHEN chosen OR pick.doc_id IS NOT NULL THEN 1 ELSE 0 END))::BIGINT AS taken
+FROM y LEFT JOIN pick ON y.source IS NOT DISTINCT FROM pick.source AND y.doc_id = pick.doc_id"""

@@ -25,6 +25,8 @@ def oracle_sql() -> dict[str, str]:
         "op1_url_filters": url_filters.oracle(),
         "op4_chat_format": chat.ORACLE,
         "op5_quality_rules": quality_rules.oracle(),
+        "op7_ngram_jaccard_join": jaccard_join.ORACLE,
+        "op8_source_mixing": mixing.ORACLE,
         "op9_line_dedup": line_dedup.ORACLE,
         "op10_embedding_dedup": embedding_dedup.ORACLE,
     }
