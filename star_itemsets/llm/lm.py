@@ -5,8 +5,8 @@ word of every training text is counted, whatever the vocabulary's size. The most
 tasks with their counts; what a text has besides travels packed to the parts that know its counts, and sums come back.
 
 Model. The ``VOCABULARY`` most frequent tokens have vectors; the score of w after (w1, w2) is
-r(w1) C1 t(w) + r(w2) C2 t(w) + b(w). Every partition trains from the same start on its share of positions (``TRAIN_RATE`` of
-all, chosen by hash) against noise from unigram counts; parameters are averaged by number of positions. All other words
+r(w1) C1 t(w) + r(w2) C2 t(w) + b(w). Every partition trains from the same start on all its positions, in one pass, against noise from unigram
+counts; parameters are averaged by number of positions. All other words
 are one token of the model; within it they share its probability as (count + 1) / (all + kinds + 1).
 
 Scoring is exact: exp of the score is a product of one factor in (w1, w) and one in (w2, w), so the normalisers of all contexts
@@ -26,8 +26,8 @@ from pyspark.sql import functions as F
 from star_itemsets.llm.common import stage
 from star_itemsets.llm.text_hash import mix, slices, words
 
-VOCABULARY, DIM, TRAIN_RATE, FREQUENT = 2048, 24, 0.25, 200_000
-NOISE, BATCH, STEP, START, SLICE = 64, 512, 0.15, 0.001, 1000
+VOCABULARY, DIM, FREQUENT = 2048, 24, 200_000
+NOISE, BATCH, STEP, START, SLICE = 64, 2048, 0.3, 0.001, 1000
 SHARDS = 64
 OTHER, END = 0, 1  # model tokens: all other words; the end of a text, also the context before its start
 
@@ -174,9 +174,7 @@ def train(docs: DataFrame, known: np.ndarray, ids: np.ndarray, counts: np.ndarra
             hashes, bounds = words(batch.column(0))
             tokens, ends = _model_tokens(hashes, bounds, known, ids)
             first, second = _contexts(tokens, ends)
-            place = np.arange(len(tokens), dtype=np.uint64) + mix(np.array([seen], np.uint64))
-            take = np.flatnonzero(mix(place) < np.uint64(int(TRAIN_RATE * 2**64)))
-            rng.shuffle(take)
+            take = rng.permutation(len(tokens))
             for at in range(0, len(take), BATCH):
                 i = take[at : at + BATCH]
                 model.train(first[i], second[i], tokens[i], rng)
