@@ -52,7 +52,7 @@ class MiningResult:
     trace: list[dict] = field(default_factory=list)
     prepared: Prepared | None = None
 
-    def itemsets(self, declared: list[str] | None = None) -> DataFrame:
+    def itemsets(self) -> DataFrame:
         """(itemset, k, support) with canonical text."""
         return self.sets.select(self.dictionary.text(F.col("itemset")).alias("itemset"), F.size("itemset").alias("k"), "support")
 
