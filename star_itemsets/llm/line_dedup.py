@@ -1,7 +1,8 @@
 """Line dedup: windows of three consecutive lines that occur again, anywhere, go; the first occurrence stays.
 
 Lines are what ``\\n`` parts; those without a word are skipped when windows are formed and never removed. A text of
-one or two lines with words is one window. The first occurrence of a window is the one with the least
+one or two lines with words is one window. With ``long_runs`` every run of one or two lines of more than ``LONG`` words
+together is a window too, in texts of any number of lines. The first occurrence of a window is the one with the least
 (doc_id, position); a line goes if any later occurrence covers it. So each line's content stays at its earliest
 place. Windows are told apart by two independent 64-bit hashes.
 
@@ -15,9 +16,9 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from star_itemsets.llm.common import HAS_WORD, fresh, let, stage, table
+from star_itemsets.llm.common import HAS_WORD, fresh, let, stage, table, word_count
 
-LINES = 3
+LINES, LONG = 3, 50
 BROADCAST_BYTES = 32 << 20
 
 
@@ -26,44 +27,54 @@ def _content(lines: Column) -> Column:
     return F.filter(F.transform(lines, lambda x, i: F.when(F.rlike(x, F.lit(HAS_WORD)), i)), lambda i: i.isNotNull())
 
 
-def _windows(text: Column) -> Column:
-    """Two hashes for each window; empty without a word."""
+def _windows(text: Column, long_runs: bool) -> Column:
+    """Place of the first line, number of lines at most and two hashes for each window; empty without a word."""
+
+    def window(x: Column, i: Column, n: int) -> Column:
+        return let(F.slice(x, i, n), lambda w: F.struct((i - 1).alias("at"), F.lit(n).alias("n"), F.xxhash64(w).alias("a"), F.xxhash64(F.lit("second"), w).alias("b")))
 
     def build(x: Column) -> Column:
         last = F.greatest(F.size(x) - (LINES - 1), F.lit(1))
-        return F.when(F.size(x) == 0, F.array().cast("array<struct<a:bigint,b:bigint>>")).otherwise(
-            F.transform(F.sequence(F.lit(1), last), lambda i: let(F.slice(x, i, LINES), lambda w: F.struct(F.xxhash64(w).alias("a"), F.xxhash64(F.lit("second"), w).alias("b"))))
-        )
+        return F.when(F.size(x) == 0, F.array().cast("array<struct<at:int,n:int,a:bigint,b:bigint>>")).otherwise(F.transform(F.sequence(F.lit(1), last), lambda i: window(x, i, LINES)))
+
+    def runs(x: Column, sizes: Column, n: int) -> Column:
+        # a text of n lines is a window already
+        starts = F.filter(F.sequence(F.lit(1), F.greatest(F.size(x) - (n - 1), F.lit(1))), lambda i: (F.size(x) > n) & (sum((F.get(sizes, i - 1 + d) for d in range(n)), F.lit(0)) > LONG))
+        return F.transform(starts, lambda i: window(x, i, n))
+
+    def with_runs(x: Column) -> Column:
+        return let(F.transform(x, word_count), lambda sizes: F.concat(build(x), *[runs(x, sizes, n) for n in range(1, LINES)]))
 
-    return let(F.filter(F.split(F.coalesce(text, F.lit("")), "\n"), lambda x: F.rlike(x, F.lit(HAS_WORD))), build)
+    return let(F.filter(F.split(F.coalesce(text, F.lit("")), "\n"), lambda x: F.rlike(x, F.lit(HAS_WORD))), with_runs if long_runs else build)
 
 
 def _rebuilt(text: Column, starts: Column) -> Column:
     """The text without the lines that the windows at ``starts`` cover."""
 
     def kept(lines: Column, content: Column) -> Column:
-        covered = F.flatten(F.transform(starts, lambda s: F.slice(content, s + 1, LINES)))
+        covered = F.flatten(F.transform(starts, lambda s: F.slice(content, s["at"] + 1, s["n"])))
         left = F.array_except(F.sequence(F.lit(0), F.size(lines) - 1), covered)
         return F.struct(F.array_join(F.transform(left, lambda i: F.get(lines, i)), "\n").alias("text"), (F.size(lines) - F.size(left)).alias("gone"))
 
     return let(F.split(text, "\n"), lambda lines: let(_content(lines), lambda content: kept(lines, content)))
 
 
-def dedup_lines(docs: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
+def dedup_lines(docs: DataFrame, key: str = "doc_id", text: str = "text", long_runs: bool = False) -> DataFrame:
     """``docs`` with repeated lines taken out of ``text``, and with ``lines_removed``.
 
     Every row stays: null and empty texts as they are, a text that is all repeats becomes empty. Rows that agree in
     key and text count as one occurrence and are treated alike. A null key comes before all others. Other columns
-    pass through; a column named ``lines_removed`` is replaced.
+    pass through; a column named ``lines_removed`` is replaced. ``long_runs`` also finds repeats of one or two lines of
+    more than ``LONG`` words, beside any neighbours.
     """
     gone, th, pos, starts, k, h, k_there, th_there = fresh(docs, "lines_removed_new", "text_hash", "pos", "starts", "key", "h", "key_there", "hash_there")
-    occ = docs.select(F.col(key).alias(k), F.xxhash64(text).alias(th), F.posexplode(_windows(F.col(text))).alias(pos, h)).select(k, th, pos, F.col(f"{h}.a").alias("a"), F.col(f"{h}.b").alias("b"))
-    place = F.struct(F.col(k), F.col(pos))
+    occ = docs.select(F.col(key).alias(k), F.xxhash64(text).alias(th), F.explode(_windows(F.col(text), long_runs)).alias(h)).select(k, th, F.struct(f"{h}.at", f"{h}.n").alias(pos), F.col(f"{h}.a").alias("a"), F.col(f"{h}.b").alias("b"))
+    place = F.struct(F.col(k), F.col(f"{pos}.at"))
     again = occ.groupBy("a", "b").agg(F.min(place).alias("first"), F.max(place).alias("last")).where(F.col("first") != F.col("last")).select("a", "b", "first")
     later = occ.join(again, ["a", "b"]).where(place > F.col("first")).groupBy(k, th).agg(F.sort_array(F.collect_set(pos)).alias(starts))
     later = stage(later.withColumnsRenamed({k: k_there, th: th_there}), "repeats")
     rows, places = later.agg(F.count("*"), F.coalesce(F.sum(F.size(starts)), F.lit(0))).first()
-    if 48 * rows + 4 * places <= BROADCAST_BYTES:
+    if 48 * rows + 8 * places <= BROADCAST_BYTES:
         later = F.broadcast(later)
     joined = docs.withColumn(th, F.xxhash64(text)).join(later, F.col(key).eqNullSafe(F.col(k_there)) & (F.col(th) == F.col(th_there)), "left")
     new = F.when(F.col(starts).isNotNull(), _rebuilt(F.col(text), F.col(starts)))

@@ -100,6 +100,18 @@ def test_lines_join_by_shuffle(spark, odd, monkeypatch):
     assert {(r["doc_id"], r["text"]) for r in line_dedup.dedup_lines(odd).collect()} == few
 
 
+def test_long_runs_of_one_and_two_lines(spark):
+    line = lambda tag, n: " ".join(f"{tag}{i}" for i in range(n))
+    long, half, other, short = line("l", 51), line("h", 30), line("o", 30), line("s", 50)
+    rows = [(1, f"a a\n{long}\nb b\n{half}\n\n{other}\nc c\n{short}\nd d"), (2, f"e e\n{long}\nf f"), (3, f"g g\n{half}\n{other}\ni i"), (4, long), (5, f"{long}\nj j"), (6, f"k k\n{short}\nm m"), (7, f"n n\n{half}\nq q"), (8, f"{half}\n\n{other}")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    got = line_dedup.dedup_lines(docs, long_runs=True)
+    assert no_python(got)
+    want = {1: rows[0][1], 2: "e e\nf f", 3: "g g\ni i", 4: "", 5: "j j", 6: rows[5][1], 7: rows[6][1], 8: ""}
+    assert {r["doc_id"]: r["text"] for r in got.collect()} == want
+    assert {r["doc_id"]: r["lines_removed"] for r in got.collect()} == {1: 0, 2: 1, 3: 2, 4: 1, 5: 1, 6: 0, 7: 0, 8: 2}
+
+
 def _mixed(docs):
     return [r.asDict() for r in mixing.mix(docs).collect()]
 
