@@ -6,7 +6,8 @@ log odds between labelled toxic and other texts. Hits that are part of an except
 one, seen in harmless texts only) don't count. The sum of weights and its density by length give a score by a
 logistic fit.
 
-The lexicon is fitted on at most ``SAMPLE`` labelled rows of each class, chosen by a hash of the key; scoring is one pass over
+The lexicon is fitted on at most ``SAMPLE`` labelled rows of each class, chosen by a hash of the key; in the logistic fit the
+rows of a class count for all labelled keys of that class, so the share of toxic texts is that of the labels. Scoring is one pass over
 whole texts without a shuffle. Labels, language, source and key are no inputs of a score.
 """
 
@@ -132,13 +133,14 @@ def _selected(toxic: dict, harmless: dict, docs: tuple[int, int], lengths: tuple
     return kept
 
 
-def _logistic(x: np.ndarray, y: np.ndarray, ridge: float = 1e-3, steps: int = 50) -> tuple[float, ...]:
+def _logistic(x: np.ndarray, y: np.ndarray, times: np.ndarray, ridge: float = 1e-3, steps: int = 50) -> tuple[float, ...]:
+    """Coefficients of a fit where row i counts ``times[i]`` times."""
     x = np.column_stack([np.ones(len(x)), x[:, 0], np.log1p(x[:, 1])])
     w = np.zeros(3)
     for _ in range(steps):  # Newton
         p = 1 / (1 + np.exp(-np.clip(x @ w, -30, 30)))
-        h = (x * (p * (1 - p))[:, None]).T @ x / len(x) + ridge * np.eye(3)
-        step = np.linalg.solve(h, x.T @ (p - y) / len(x) + ridge * w)
+        h = (x * (times * p * (1 - p))[:, None]).T @ x / times.sum() + ridge * np.eye(3)
+        step = np.linalg.solve(h, x.T @ (times * (p - y)) / times.sum() + ridge * w)
         w -= step
         if np.abs(step).max() < 1e-9:
             break
@@ -161,8 +163,8 @@ def _counted(rows: DataFrame, of) -> dict[str, tuple[int, int]]:
     return {r["item"]: (r["n"], r["times"]) for r in counts.orderBy(F.desc("n"), "item").limit(MOST_CANDIDATES).collect()}
 
 
-def fit_lexicon(labelled: DataFrame) -> Lexicon:
-    """From rows (text, toxic), a bounded sample. Without a toxic row or without another the lexicon is empty and scores are low."""
+def fit_lexicon(labelled: DataFrame, times: tuple[float, float] = (1.0, 1.0)) -> Lexicon:
+    """From rows (text, toxic), a bounded sample; a row of class y stands for ``times[y]`` labelled ones. Without a toxic row or without another the lexicon is empty and scores are low."""
     pick = {y: stage(labelled.where(F.col("toxic") == y).select("text").repartition(16, F.xxhash64("text")), "sample") for y in (0, 1)}
     size = {y: rows.agg(F.count("*"), F.coalesce(F.sum(F.length("text")), F.lit(0))).first() for y, rows in pick.items()}
     if not size[0][0] or not size[1][0]:
@@ -184,7 +186,7 @@ def fit_lexicon(labelled: DataFrame) -> Lexicon:
     data = np.concatenate([np.column_stack([t["a"].to_numpy(), t["b"].to_numpy()]) for t in (x[0], x[1])])
     y = np.repeat([0.0, 1.0], [len(x[0]), len(x[1])])
     order = np.lexsort((data[:, 1], data[:, 0], y))
-    return Lexicon(lexicon.weights, exceptions, _logistic(data[order], y[order]))
+    return Lexicon(lexicon.weights, exceptions, _logistic(data[order], y[order], np.array(times)[y[order].astype(int)]))
 
 
 def score_texts(docs: DataFrame, lexicon: Lexicon, key: str = "doc_id", text: str = "text") -> DataFrame:
@@ -209,10 +211,12 @@ def held_out(key: str):
 def learned(docs: DataFrame, labels: DataFrame, key: str = "doc_id", test=held_out) -> Lexicon:
     """A lexicon from the labelled rows that ``test`` doesn't hold out; of several labels of a key the highest counts."""
     known = labels.where(F.col(key).isNotNull() & F.col("toxic").isNotNull() & ~test(key)).groupBy(key).agg(F.max("toxic").alias("toxic"))
+    counted = {r["toxic"]: r["count"] for r in known.groupBy("toxic").count().collect()}
     chosen = [known.where(F.col("toxic") == y).orderBy(F.xxhash64(key), key).limit(SAMPLE) for y in (0, 1)]
     # at most 2 x SAMPLE short rows, so texts need no shuffle
     chosen = F.broadcast(stage(chosen[0].unionByName(chosen[1]), "chosen"))
-    return fit_lexicon(stage(docs.select(key, "text").join(chosen, key).select("text", "toxic"), "labelled"))
+    times = tuple(max(1.0, counted.get(y, 0) / SAMPLE) for y in (0, 1))
+    return fit_lexicon(stage(docs.select(key, "text").join(chosen, key).select("text", "toxic"), "labelled"), times)
 
 
 def query(spark, sf_dir: str) -> DataFrame:

@@ -10,6 +10,7 @@ import numpy as np
 import pyarrow as pa
 import pytest
 import reference as ref
+from pyspark.sql import functions as F
 
 from star_itemsets.llm import bpe, chat, lm, text_hash, toxicity
 
@@ -161,3 +162,26 @@ def test_toxicity(spark, odd, none, labels):
     lex = toxicity.learned(odd, labels)
     assert toxicity.score_texts(odd, lex).count() == odd.count() and toxicity.score_texts(none, lex).count() == 0
     assert toxicity.learned(none, labels).weights == {}
+
+
+def test_toxicity_prior_does_not_depend_on_the_sample(spark, monkeypatch):
+    """Nine harmless rows to a toxic one; a class that is capped still counts in full."""
+    docs = spark.createDataFrame([(i, f"you are a stupid person number {i}" if i % 10 == 0 else f"plain stupid words {i}" if i % 10 == 1 else f"a harmless text number {i}") for i in range(2000)], "doc_id long, text string")
+    labels = docs.selectExpr("doc_id", "int(doc_id % 10 = 0) as toxic")
+    never = lambda key: F.lit(False)
+    whole = toxicity.learned(docs, labels, test=never)
+    monkeypatch.setattr(toxicity, "SAMPLE", 150)
+    capped = toxicity.learned(docs, labels, test=never)
+    clean = [(lex.score(np.array([lex.features("a harmless text")]))[0]) for lex in (whole, capped)]
+    hit = [(lex.score(np.array([lex.features("you are a stupid person")]))[0]) for lex in (whole, capped)]
+    assert clean[1] == pytest.approx(clean[0], abs=0.03) and hit[1] == pytest.approx(hit[0], abs=0.1)
+
+
+def test_logistic_counts_rows_as_often_as_told():
+    rng = np.random.default_rng(3)
+    x = np.concatenate([rng.normal(0, 1, (900, 2)), rng.normal(1, 1, (100, 2))]).clip(0)
+    y = np.repeat([0.0, 1.0], [900, 100])
+    whole = toxicity._logistic(x, y, np.ones(1000))
+    part = np.r_[0:100, 900:1000]
+    weighted, plain = (toxicity._logistic(x[part], y[part], t) for t in (np.where(y[part] == 0, 9.0, 1.0), np.ones(200)))
+    assert abs(weighted[0] - whole[0]) < 0.6 < plain[0] - whole[0]
