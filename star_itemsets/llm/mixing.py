@@ -3,8 +3,8 @@
 Targets: sources in the order of their names' code points, null last, weigh 5, 2, 1, repeating; together they take
 150 % of all words, no source above twice its own; what exceeds that goes to the others by weight. A source takes
 whole epochs first (target // size); the rest comes from exponential keys -ln(u) / w, u from a hash of the
-document's key, w its quality weight: documents in key order until their summed sizes reach the rest. Of the
-documents left over, the one whose size comes nearest to the gap closes it, if that brings the total nearer.
+document's key, w its quality weight: documents in key order until their summed sizes reach the rest. With ``fill`` the documents after
+the first one that is too large are taken too, in key order, where they fit what is still open. Of the documents left over, the one whose size comes nearest to the gap closes it, if that brings the total nearer.
 
 The prefix sum never sorts a whole source in one task: keys fall in ``BINS`` bins, bin totals are summed and
 prefix-summed (a few rows a source), and only the bin where the rest runs out is sorted by row.
@@ -51,11 +51,45 @@ def targets(sizes: DataFrame, weights: tuple[int, ...] = WEIGHTS, share: float =
     return x.select("source", "source_size", target.alias("target"))
 
 
-def mix(docs: DataFrame, key: str = "doc_id", text: str = "text", source: str = "source", weights: tuple[int, ...] = WEIGHTS, share: float = SHARE, most: float = MOST) -> DataFrame:
+def _prefix(rows: DataFrame, rest: Column) -> DataFrame:
+    """Rows (source, bin, size, es_key, row_hash, with the columns of ``rest``) in key order while their summed sizes are within ``rest``."""
+    per_bin = rows.groupBy("source", "bin").agg(F.sum("size").alias("bin_size"))
+    order = Window.partitionBy("s").orderBy("b").rowsBetween(Window.unboundedPreceding, -1)
+    per_bin = per_bin.withColumnsRenamed({"source": "s", "bin": "b"}).withColumn("before", F.coalesce(F.sum("bin_size").over(order), F.lit(0)))
+    x = rows.join(per_bin, F.col("source").eqNullSafe(F.col("s")) & (F.col("bin") == F.col("b"))).drop("s", "b").where(F.col("before") < rest)
+    inside = F.col("before") + F.col("bin_size") <= rest
+    upto = F.col("before") + F.sum("size").over(Window.partitionBy("source").orderBy("es_key", "row_hash").rowsBetween(Window.unboundedPreceding, 0))
+    return x.where(inside).drop("before", "bin_size").unionByName(x.where(~inside).withColumn("upto", upto).where(F.col("upto") <= rest).drop("upto", "before", "bin_size"))
+
+
+def _filling(x: DataFrame) -> DataFrame | None:
+    """(s, fill) of the left-over documents that a walk in key order takes, each if it fits what is then open; None without any.
+
+    A round takes documents up to the first one that doesn't fit; that one never fits later, as what is open only shrinks.
+    Rows that agree in key and text are one document.
+    """
+    gap = x.groupBy("source").agg((F.first("rest") - F.sum(F.when(F.col("state") == 1, F.col("size")).otherwise(0))).alias("gap")).where("gap > 0")
+    gap = stage(gap.withColumnRenamed("source", "s"), "gap")
+    left = x.where("state = 0 and size > 0").groupBy("source", "row_hash").agg(F.min("bin").alias("bin"), F.min("es_key").alias("es_key"), F.sum("size").alias("size"))
+    all_taken = None
+    while True:
+        left = stage(left.join(sized(gap, 40), F.col("source").eqNullSafe(F.col("s"))).where("size <= gap").drop("s"), "left")
+        taken = stage(_prefix(left, F.col("gap")).select("source", "row_hash", "size"), "filling")
+        if taken.isEmpty():
+            return all_taken
+        found = taken.select(F.col("source").alias("s"), F.col("row_hash").alias("fill"))
+        all_taken = found if all_taken is None else all_taken.unionByName(found)
+        sums = taken.groupBy("source").agg(F.sum("size").alias("now"))
+        gap = stage(gap.join(sums, gap["s"].eqNullSafe(sums["source"])).select("s", (F.col("gap") - F.col("now")).alias("gap")).where("gap > 0"), "gap")
+        left = left.join(sized(taken.select(F.col("source").alias("s"), F.col("row_hash").alias("fill")), 40), F.col("source").eqNullSafe(F.col("s")) & (F.col("row_hash") == F.col("fill")), "left_anti").drop("gap")
+
+
+def mix(docs: DataFrame, key: str = "doc_id", text: str = "text", source: str = "source", weights: tuple[int, ...] = WEIGHTS, share: float = SHARE, most: float = MOST, fill: bool = True) -> DataFrame:
     """(key, row_hash, source, size, source_size, target, copies, taken) for every row of ``docs``.
 
     ``copies`` is how often the mix has the document, ``taken`` is copies x size. Null and empty texts have size 0
     and take nothing. Rows that agree in key and text share a sampling key; ties are ordered by hash.
+    ``fill`` goes on past a document that is too large with those that fit; without it the first such document ends the walk.
     A source of size 0 has target 0. An empty table gives an empty table.
     """
     rows = docs.select(F.col(key).alias("key"), F.xxhash64(key, text).alias("row_hash"), F.col(source).cast("string").alias("source"), word_count(F.col(text)).alias("size"), quality_weight(F.col(text)).alias("weight"))
@@ -78,6 +112,11 @@ def mix(docs: DataFrame, key: str = "doc_id", text: str = "text", source: str =
     edge = edge.withColumn("state", F.when(F.col("upto") <= F.col("rest"), 1).otherwise(0))
     x = x.where("state < 2").unionByName(edge.drop("upto"))
     x = stage(x, "mixed")
+    found = _filling(x) if fill else None
+    if found is not None:
+        found = stage(found, "filled")
+        x = x.join(sized(found, 40), F.col("source").eqNullSafe(F.col("s")) & (F.col("row_hash") == F.col("fill")), "left")
+        x = stage(x.withColumn("state", F.when(F.col("fill").isNotNull(), 1).otherwise(F.col("state"))).drop("s", "fill"), "mixed")
     # what the chosen documents leave open, and the one document that closes it best
     gap = x.groupBy("source").agg((F.first("rest") - F.sum(F.when(F.col("state") == 1, F.col("size")).otherwise(0))).alias("gap")).withColumnRenamed("source", "s")
     left = x.where("state = 0 and size > 0").join(gap.where("gap > 0"), F.col("source").eqNullSafe(F.col("s")))
@@ -99,7 +138,7 @@ def apply_mix(docs: DataFrame, key: str = "doc_id") -> DataFrame:
 
 
 def query(spark, sf_dir: str) -> DataFrame:
-    out = mix(table(spark, sf_dir, "documents").select("doc_id", "text", "source"))
+    out = mix(table(spark, sf_dir, "documents").select("doc_id", "text", "source"), fill=False)
     return out.select(F.col("key").alias("doc_id"), "size", "source_size", "target", "taken")
 
 

@@ -134,6 +134,32 @@ def test_mix(spark, tiny):
     assert sorted(map(str, out)) == sorted(map(str, _mixed(docs.repartition(7))))
 
 
+def _walked(rows, rest):
+    """Taken words of a walk in key order that takes what fits, and then of the document that comes nearest, if that is nearer."""
+    gap, left = rest, []
+    for r in sorted(rows, key=lambda r: (r["es_key"], r["row_hash"])):
+        if 0 < r["size"] <= gap:
+            gap -= r["size"]
+        elif r["size"]:
+            left.append(r["size"])
+    off = min((abs(gap - n) for n in left), default=gap)
+    return rest - gap, min(off, gap)
+
+
+def test_mix_fills_past_a_long_document(spark, tiny):
+    docs = spark.read.parquet(f"{tiny}/documents.parquet")
+    keyed = docs.select("source", mixing.word_count(F.col("text")).alias("size"), F.xxhash64("doc_id", "text").alias("row_hash"), (-F.log(mixing.unit(F.col("doc_id"))) / mixing.quality_weight(F.col("text"))).alias("es_key")).collect()
+    out, old = _mixed(docs), [r.asDict() for r in mixing.mix(docs, fill=False).collect()]
+    miss = lambda rows, s: abs(sum(r["taken"] for r in rows if r["source"] == s) - next(r["target"] for r in rows if r["source"] == s))
+    sources = {r["source"] for r in out}
+    for s in sources:
+        target, whole = next((r["target"], r["source_size"]) for r in out if r["source"] == s)
+        rest = round(target - target // whole * whole)
+        _, off = _walked([r for r in keyed if r["source"] == s], rest)
+        assert miss(out, s) == pytest.approx(off, abs=0.51)
+    assert max(miss(old, s) for s in sources) > 500 > max(miss(out, s) for s in sources)
+
+
 def test_mix_prefers_quality(spark):
     good, bad = "plain words here " * 5, "1# 2# 3# ## 5# " * 3
     docs = spark.range(2000).select(F.col("id").alias("doc_id"), F.when(F.col("id") % 2 == 0, good).otherwise(bad).alias("text"), F.lit("s").alias("source")).unionByName(spark.range(5000, 5300).select(F.col("id").alias("doc_id"), F.lit(good).alias("text"), F.lit("t").alias("source")))
