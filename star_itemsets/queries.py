@@ -297,7 +297,7 @@ def queries() -> dict:
         "pair_keys": pair_keys, "reach_of_item": reach_of_item, "cross_support_pairs": cross_support_pairs,
         "local_part": _local(0, "vertical"), "local_supplier": _local(1, "levelwise"), "local_orders": _local(2, "cube"),
         "bind_part_supplier": _mined(w.PART_SUPPLIER, 10),
-        "star3_real_tidlist": _mined(w.REAL, 10, engine="tidlist"), "star3_real_bitmap": _mined(w.REAL, 20, engine="bitmap"), "star3_real_tids": _mined(w.REAL, 20, collapse="tid"),
+        "star3_real_tidlist": _mined(w.REAL, 10, engine="tidlist"), "star3_real_bitmap": _mined(w.REAL, 20, engine="bitmap"), "star3_real_bitmap_all": _mined(w.REAL, 10, engine="bitmap"), "star3_real_tids": _mined(w.REAL, 20, collapse="tid"),
         "star3_levelwise": _mined(w.REAL, 10, strategy="levelwise"), "star3_unpruned": _mined(w.REAL, 20, strategy="levelwise", prune_subsets=False), "star3_max_len2": _mined(w.REAL, 10, max_len=2),
         "star3_order_reversed": star3_order_reversed, "star3_one_shot": _mined(w.REAL, 10, strategy="one_shot"),
         "derived_tids": derived_tids, "rekeyed_list": rekeyed_list, "tree_profile": tree_profile, "children_of_supplier": children_of_supplier, "families_split": families_split,
@@ -359,7 +359,7 @@ def oracle_sql() -> dict[str, str]:
         "cross_support_pairs": cross,
         **{f"local_{n}": w.REAL.cube_sql(10, dims[n]) for n in dims},
         "bind_part_supplier": w.PART_SUPPLIER.cube_sql(10),
-        "star3_real": real, "star3_real_tidlist": real, "star3_levelwise": real, "star3_order_reversed": real, "star3_one_shot": real,
+        "star3_real": real, "star3_real_tidlist": real, "star3_real_bitmap_all": real, "star3_levelwise": real, "star3_order_reversed": real, "star3_one_shot": real,
         "star3_real_bitmap": real20, "star3_real_tids": real20, "star3_unpruned": real20, "star3_max_len2": f"SELECT * FROM ({real}) WHERE k <= 2",
         "derived_tids": f"SELECT concat_ws('&', {signature}) AS signature, count(*) AS cnt FROM ({w.PART_SUPPLIER.joined_sql()}) GROUP BY 1",
         "rekeyed_list": f"SELECT part AS tid_a, supplier AS tid_b, cnt FROM ({_PAIRS}) JOIN part ON p_partkey = part WHERE {_TYPE}",

@@ -238,6 +238,16 @@ def test_against_duckdb(spark, tiny, name):
     assert text(got) == text(want)
 
 
+def test_bitmap_engine_mines_the_real_star_at_one_percent(spark):
+    sf = "/root/testdata/sf0.01"
+    con = duckdb.connect()
+    for t in TABLES:
+        con.execute(f"CREATE VIEW {t} AS SELECT * FROM read_parquet('{sf}/{t}.parquet')")
+    want = con.execute(q.oracle_sql()["star3_real"]).fetchall()
+    got = q.queries()["star3_real_bitmap_all"](spark, sf).select("itemset", "k", "support").collect()
+    assert sorted(map(tuple, got)) == sorted(want) and len(got) == 2319
+
+
 def test_entry_without_training_data_operators():
     import __spark_entry__ as e
 
