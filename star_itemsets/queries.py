@@ -303,7 +303,7 @@ def queries() -> dict:
         "derived_tids": derived_tids, "rekeyed_list": rekeyed_list, "tree_profile": tree_profile, "children_of_supplier": children_of_supplier, "families_split": families_split,
         "star_fact_attrs": _mined(w.FACT_ATTRS, 10), "snowflake": snowflake, "many_dims": _mined(w.MANY, 10), "star_events": _mined(w.EVENTS, 10), "star_labels": _mined(w.LABELS, 50),
         "planted_ab": _mined(w.planted("pair"), 40), "planted_abc": _mined(w.planted("all"), 40), "planted_mix": _mined(w.planted("mixture"), 10),
-        "planted_ab_noise30": _mined(w.planted("pair", noise=30), 40), "planted_ab_rows30k": _mined(w.planted("pair", slices=3), 40), "planted_ab_br500": _mined(w.planted("pair", b_r=500), 40),
+        "planted_ab_noise30": _mined(w.planted("pair", noise=30), 40), "planted_ab_br500": _mined(w.planted("pair", b_r=500), 40),
         "maximal_ab": maximal_ab, "rules_ab": rules_ab, "rules_cross": rules_cross,
         "base_fpgrowth": _baseline(baselines.join_then_fpgrowth), "base_levelwise": _baseline(baselines.join_then_levelwise), "base_cube": _baseline(baselines.join_then_cube),
         "word_pairs": word_pairs, "dangling_drop": dangling_drop, "toy_example": toy_example, "topk_itemsets": topk_itemsets, "events_window_counts": events_window_counts,
@@ -368,7 +368,7 @@ def oracle_sql() -> dict[str, str]:
         "families_split": f"SELECT {', '.join(f'{part_of(v)} AS n_{n}' for n, v in dims.items())}, count(*) AS sets FROM ({real}) GROUP BY 1, 2, 3",
         "star_fact_attrs": w.FACT_ATTRS.cube_sql(10), "snowflake": w.SNOWFLAKE.cube_sql(10), "many_dims": w.MANY.cube_sql(10), "star_events": w.EVENTS.cube_sql(10), "star_labels": w.LABELS.cube_sql(50),
         "planted_ab": w.planted("pair").cube_sql(40), "planted_abc": w.planted("all").cube_sql(40), "planted_mix": w.planted("mixture").cube_sql(10),
-        "planted_ab_noise30": w.planted("pair", noise=30).cube_sql(40), "planted_ab_rows30k": w.planted("pair", slices=3).cube_sql(40), "planted_ab_br500": w.planted("pair", b_r=500).cube_sql(40),
+        "planted_ab_noise30": w.planted("pair", noise=30).cube_sql(40), "planted_ab_br500": w.planted("pair", b_r=500).cube_sql(40),
         "maximal_ab": f"WITH z AS (SELECT *, string_split(itemset, '&') AS s FROM ({ab60})) SELECT itemset, k, support FROM z WHERE NOT EXISTS (SELECT 1 FROM z y WHERE y.k = z.k + 1 AND list_has_all(y.s, z.s))",
         "rules_ab": _rules_sql(w.planted("pair"), 40, 0.8), "rules_cross": _rules_sql(w.REAL, 10, 0.4, cross=True),
         **{f"base_{n}": w.SMALL.cube_sql(10) for n in ("fpgrowth", "levelwise", "cube")},

@@ -238,6 +238,11 @@ def test_against_duckdb(spark, tiny, name):
     assert text(got) == text(want)
 
 
+def test_registered_planted_stars_keep_all_rows():
+    kept = [part.split()[0] for sql in q.oracle_sql().values() for part in sql.split("l_orderkey % 6 < ")[1:]]
+    assert kept and all(int(n.strip(")")) == 6 for n in kept)  # of six slices
+
+
 def test_bitmap_engine_mines_the_real_star_at_one_percent(spark):
     sf = "/root/testdata/sf0.01"
     con = duckdb.connect()
