@@ -1,23 +1,28 @@
 """Similarity join of texts on their sets of word n-grams by partition-and-enumerate signatures.
 
 Sets of a and b elements with a Jaccard coefficient of at least ``LEAST`` differ in at most (a + b) / 9 elements (for
-0.8). Sizes fall in bands; a band hashes the domain of n-grams into so many parts that sets of its sizes that may link
-agree on some parts entirely: of n parts at most d can differ if d elements do. A signature is a part with all its
-elements. A set signs for its own band and, where larger partners may lie in the next band, for that.
-
-Of its n parts a set with at most k differences to any partner needs only the k + 1 strongest (most elements, ties by
-signature): the agreeing parts number n - k or more, and the strongest of them is among the k + 1 strongest on both
-sides, since order depends on a part's content only. This avoids empty and small parts, which everybody shares.
-
-A signature that many sets share which aren't linked yet comes from a passage that many texts quote. The sets that meet in such
-groups sign again, with common signatures after all others; that order is the same for all of them, so the argument
-holds. It is repeated until no large group is new; a set has parts enough to leave out three in seven. Sizes and bitmaps of
-hashed elements rule out most of the remaining pairs before sets are compared.
-
-Stages: equal sets are one class from the start. Signatures travel packed, a few large rows for each task and part of the hash
-space. Each set is first compared with the least set that it shares a signature with; components of these links
-leave few groups with more than one component, and only pairs across components are compared after that. So a group of
-m near copies costs m comparisons, not m^2.
+0.8). Sizes fall in bands. A band hashes the domain of n-grams into first-level parts, and each of these into
+``SUBPARTS`` second-level parts; for every first-level part the subsets of its second-level parts that leave out one
+are enumerated, and a signature is such a subset with all elements that the set has in it. A set signs for its own band
+and, where larger partners may lie in the next band, for that.
+
+A difference inside a first-level part leaves one of its subsets untouched, so it costs SUBPARTS - 1 signatures, and any further
+one in the same first-level part one at most. Sets that differ in k elements hence share at least ``shared_at_least``
+signatures, and signing with all but so many, plus one, is enough if both sides leave out by one order that depends on
+signatures alone. Those with fewest elements are left out: everybody shares the empty ones.
+
+Texts that are equal (but for the case of A-Z) are one class from the start. Signatures travel packed, a few large rows for
+each task and part of the hash space. A signature that more than ``LOCAL`` sets of one buffer hold, or more than ``MOST_LISTED``
+in all, makes no list: its sets are compared with the least of them, and meet again in a second
+pass with others of that kind. So no list grows with the corpus, however common a passage is.
+
+Each set is first compared with the least set that it shares a signature with; components of these links
+leave few groups with more than one component, and only pairs across components are compared after that. Sets in large open groups
+sign again in the second pass: with more first-level parts, and in order of how many sets hold a signature that joins components,
+rarest first. So a passage that many texts quote is left out. In these groups each set is first compared with the one that is most
+like it; all other pairs across the components that are left then follow. So a group of m near copies costs a few times m
+comparisons, not m^2. Sizes and bitmaps of hashed elements rule out most of the remaining pairs
+before sets are compared, in blocks of at most ``BLOCK`` sets a side.
 """
 
 from __future__ import annotations
@@ -29,15 +34,16 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from star_itemsets.llm.common import fresh, sized, stage
+from star_itemsets.llm.common import bound_batches, fresh, lower_ascii, sized, stage
 from star_itemsets.llm.components import components
 from star_itemsets.llm.text_hash import mix, slices, windows, words
 
 NGRAM = 5
 LEAST = (4, 5)  # 0.8 as a fraction
-SMALL_GROUP, ROUNDS = 24, 8
-BITS = 2048
-PACKED = 1_500_000  # signatures that a task holds
+SUBPARTS = 3
+SMALL_GROUP, BLOCK, BITS = 24, 1024, 2048
+LOCAL, MOST_LISTED = 8, 256
+PACKED, PART_CHARS = 1_500_000, 32_000_000  # signatures that a buffer holds; characters of text to a part of the hash space
 _U = np.uint64
 
 
@@ -61,35 +67,45 @@ def band_of(size: int) -> int:
     return size.bit_length()
 
 
-def parts_of(band: int) -> int:
-    """Into how many parts a band cuts the domain."""
+def first_parts(band: int, wide: bool = False) -> int:
+    """Number of first-level parts of a band; ``wide`` has more, so that more signatures can be left out."""
     largest = (1 << band) - 1
     k = differences(largest, largest)
-    return k + 1 + (3 * k + 4) // 4
+    return k + 2 if wide else (3 * (k + 1) + 4) // 5 + 1
 
 
-def _strengths(elements: np.ndarray, band: int) -> tuple[np.ndarray, np.ndarray]:
-    """Signatures of all parts, strongest first, and how many there are of non-empty ones."""
-    n = parts_of(band)
-    part = ((elements >> _U(32)) * _U(n)) >> _U(32)
-    first = np.flatnonzero(np.append(True, part[1:] != part[:-1]))
-    count = np.diff(np.append(first, len(part)))
-    sums = np.add.reduceat(mix(elements), first)
-    sig = mix(sums + mix(part[first] + _U(band << 40)))
-    order = np.lexsort((sig, count))[::-1]
-    return sig[order], len(order)
+def shared_at_least(parts: int, k: int) -> int:
+    """Signatures common to sets that differ in k elements, which may lie anywhere."""
+    return parts * SUBPARTS - (SUBPARTS - 1) * min(k, parts) - max(k - parts, 0)
 
 
-def _empties(elements: np.ndarray, band: int) -> np.ndarray:
-    n = parts_of(band)
-    rest = np.setdiff1d(np.arange(n, dtype=_U), ((elements >> _U(32)) * _U(n)) >> _U(32))
-    return mix(mix(rest + _U(band << 40)))
+def enough(band: int, k: int, wide: bool = False) -> int:
+    """With how many signatures a set signs that differs in k elements at most from any partner."""
+    parts = first_parts(band, wide)
+    return parts * SUBPARTS - shared_at_least(parts, k) + 1
 
 
-def signatures(elements: np.ndarray, band: int, k: int) -> np.ndarray:
-    """The k + 1 strongest signatures in ``band``."""
-    sig, full = _strengths(elements, band)
-    return sig[: k + 1] if full > k else np.concatenate([sig, _empties(elements, band)])[: k + 1]
+def _enumerated(elements: np.ndarray, band: int, wide: bool) -> tuple[np.ndarray, np.ndarray]:
+    """All signatures of a set, and a key that rises with the number of their elements and then with the signature."""
+    parts = first_parts(band, wide)
+    n = parts * SUBPARTS
+    at = ((elements >> _U(32)) * _U(n)) >> _U(32)
+    first = np.flatnonzero(np.append(True, at[1:] != at[:-1]))
+    sums, counts = np.zeros(n, _U), np.zeros(n, _U)
+    sums[at[first]] = np.add.reduceat(mix(elements), first)
+    counts[at[first]] = np.diff(np.append(first, len(at)))
+    sums, counts = sums.reshape(parts, SUBPARTS), counts.reshape(parts, SUBPARTS)
+    name = mix(np.arange(n, dtype=_U) + _U((band * 2 + wide) << 40)).reshape(parts, SUBPARTS)
+    sig = mix(sums.sum(1, keepdims=True, dtype=_U) - sums + name).ravel()  # without one second-level part each
+    held = (counts.sum(1, keepdims=True, dtype=_U) - counts).ravel()
+    return sig, (np.minimum(held, _U(0xFFFF)) << _U(48)) | (sig >> _U(16))
+
+
+def signatures(elements: np.ndarray, band: int, k: int, wide: bool = False) -> np.ndarray:
+    """The signatures that a set signs with in ``band``."""
+    sig, key = _enumerated(elements, band, wide)
+    left_out = len(sig) - enough(band, k, wide)
+    return sig[np.argpartition(key, left_out)[left_out:]] if left_out else sig
 
 
 def schemes(size: int) -> list[tuple[int, int, bool]]:
@@ -101,93 +117,170 @@ def schemes(size: int) -> list[tuple[int, int, bool]]:
     return out + [(band + 1, differences(size, most), True)] if most > top else out
 
 
-# --- steps
+# --- first pass
 
 
-def _prints(docs: DataFrame) -> DataFrame:
-    """(id, n, a, b): size of each set and a 128-bit print of it."""
+_PACKED = "part long, kind int, sigs binary, ids binary, times binary"
+SIGNED, COMMON, SIZES, STARS = range(4)  # kinds of packed rows
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in slices(batches):
-            n, a, b = [], [], []
-            for s in shingles(batch.column(1)):
-                n.append(len(s))
-                a.append(int(mix(s + _U(1)).sum(dtype=_U).astype(np.int64)) if len(s) else 0)
-                b.append(int(mix(s ^ _U(0xA5A5A5A5A5A5A5A5)).sum(dtype=_U).astype(np.int64)) if len(s) else 0)
-            yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array(x, pa.int64()) for x in (n, a, b))], names=["id", "n", "a", "b"])
 
-    return docs.select("id", "text").mapInArrow(run, "id long, n long, a long, b long")
+def _rows(parts: list[int], kind: int, *columns: list[np.ndarray]) -> pa.RecordBatch:
+    blobs = [pa.array([x.tobytes() for x in column], pa.binary()) for column in columns]
+    blobs += [pa.nulls(len(parts), pa.binary())] * (3 - len(blobs))
+    return pa.RecordBatch.from_arrays([pa.array(parts, pa.int64()), pa.array([kind] * len(parts), pa.int32()), *blobs], names=["part", "kind", "sigs", "ids", "times"])
+
+
+def _by_part(sig: np.ndarray, own: np.ndarray, parts: int, kind: int) -> pa.RecordBatch:
+    part = (sig % _U(parts)).astype(np.int64)
+    order = np.argsort(part, kind="stable")
+    sig, own, part = sig[order], own[order], part[order]
+    cut = np.flatnonzero(np.append(True, part[1:] != part[:-1])) if len(part) else np.empty(0, np.int64)
+    ends = np.append(cut[1:], len(part))
+    return _rows(part[cut].tolist(), kind, *([x[a:b] for a, b in zip(cut, ends, strict=False)] for x in (sig, own)))
+
+
+def _starts(x: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Where runs of equal values begin, and their lengths."""
+    first = np.flatnonzero(np.append(True, x[1:] != x[:-1])) if len(x) else np.empty(0, np.int64)
+    return first, np.diff(np.append(first, len(x)))
+
+
+def _sorted(sig: np.ndarray, own: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Distinct (signature, owner), a signature's hosts before its guests."""
+    order = np.lexsort((own, own & 1, sig))
+    sig, own = sig[order], own[order]
+    if len(sig):
+        new = np.append(True, (sig[1:] != sig[:-1]) | (own[1:] != own[:-1]))
+        sig, own = sig[new], own[new]
+    return sig, own
+
+
+def _counted(least: np.ndarray, ids: np.ndarray, times: np.ndarray) -> list[np.ndarray]:
+    """Distinct pairs (least, id) with sums of ``times``."""
+    pairs, at = np.unique(np.column_stack([least, ids]), axis=0, return_inverse=True)
+    return [pairs[:, 0], pairs[:, 1], np.bincount(at.ravel(), times, len(pairs)).astype(np.int64)]
+
+
+def _stars(sig: np.ndarray, own: np.ndarray) -> list[np.ndarray]:
+    """Pairs (least, id) of the owners of each signature, and in how many signatures; both come sorted by signature."""
+    first, size = _starts(sig)
+    ids = own >> 1
+    least = np.repeat(np.minimum.reduceat(ids, first), size) if len(first) else ids
+    return _counted(least, ids, np.ones(len(ids)))
 
 
 def _packed_signatures(docs: DataFrame, parts: int) -> DataFrame:
-    """(part, sigs, ids): packed 64-bit signatures and (id * 2 + guest), by part of the hash space."""
-
-    def packed(sigs: list[np.ndarray], owners: list[tuple[int, int]]) -> pa.RecordBatch:
-        sig = np.concatenate(sigs)
-        owner = np.repeat(np.array([o for o, _ in owners], np.int64), [c for _, c in owners])
-        part = (sig % _U(parts)).astype(np.int64)
-        order = np.argsort(part, kind="stable")
-        sig, owner, part = sig[order], owner[order], part[order]
-        cut = np.flatnonzero(np.append(True, part[1:] != part[:-1]))
-        ends = np.append(cut[1:], len(part))
-        blobs = [pa.array([x[a:b].tobytes() for a, b in zip(cut, ends, strict=True)], pa.binary()) for x in (sig, owner)]
-        return pa.RecordBatch.from_arrays([pa.array(part[cut], pa.int64()), *blobs], names=["part", "sigs", "ids"])
+    """(part, kind, sigs, ids, times): by part of the hash space 64-bit signatures with owners (id * 2 + guest); the same for the least
+    owner of each signature that is common in a buffer; numbers of n-grams with ids; and pairs (least, id) of common signatures
+    with the number of these."""
+
+    def flush(sigs: list[np.ndarray], owners: list[tuple[int, int]], sizes: list[tuple[int, int]]) -> Iterator[pa.RecordBatch]:
+        size_of, ids = np.array(sizes, np.int64).reshape(-1, 2).T
+        at = int(ids[0]) % parts
+        yield _rows([at], SIZES, [size_of], [ids])
+        if not sigs:
+            return
+        own = np.repeat(np.array([o for o, _ in owners], np.int64), [c for _, c in owners])
+        sig, own = _sorted(np.concatenate(sigs), own)
+        first, size = _starts(sig)
+        common = size > LOCAL
+        yield _by_part(sig[first[common]], own[first[common]], parts, COMMON)
+        if common.any():
+            inside = np.repeat(common, size)
+            yield _rows([at], STARS, *([x] for x in _stars(sig[inside], own[inside])))
+            sig, own = sig[~inside], own[~inside]
+        yield _by_part(sig, own, parts, SIGNED)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        sigs, owners, held = [], [], 0
+        sigs, owners, sizes, held = [], [], [], 0
         for batch in slices(batches):
-            for i, s in zip(batch.column(0).to_numpy(zero_copy_only=False), shingles(batch.column(1)), strict=True):
+            for i, s in zip(batch.column(0).to_pylist(), shingles(batch.column(1)), strict=True):
+                sizes.append((len(s), i))
+                held += 1
                 if len(s):
                     for band, k, guest in schemes(len(s)):
-                        sigs.append(signatures(s, band, k).copy())
-                        owners.append((int(i) * 2 + guest, len(sigs[-1])))
+                        sigs.append(signatures(s, band, k))
+                        owners.append((i * 2 + guest, len(sigs[-1])))
                         held += len(sigs[-1])
-            if held > PACKED:
-                yield packed(sigs, owners)
-                sigs, owners, held = [], [], 0
-        if sigs:
-            yield packed(sigs, owners)
+                if held > PACKED:
+                    yield from flush(sigs, owners, sizes)
+                    sigs, owners, sizes, held = [], [], [], 0
+        if sizes:
+            yield from flush(sigs, owners, sizes)
+
+    return docs.select("id", "text").mapInArrow(run, _PACKED)
+
 
-    return docs.select("id", "text").mapInArrow(run, "part long, sigs binary, ids binary")
+_GROUPED = "kind int, ka long, kb long, n long, sigs binary, ids binary, times binary"
 
 
 def _groups(table: pa.Table) -> pa.Table:
-    """Of one part of the hash space: the distinct groups of two or more sets that share a signature."""
-    sig = np.frombuffer(b"".join(table["sigs"].to_pylist()), _U)
-    own = np.frombuffer(b"".join(table["ids"].to_pylist()), np.int64)
-    order = np.lexsort((own, sig))
-    sig, own = sig[order], own[order]
-    new = np.append(True, (sig[1:] != sig[:-1]) | (own[1:] != own[:-1]))
-    sig, own = sig[new], own[new]
-    first = np.flatnonzero(np.append(True, sig[1:] != sig[:-1]))
-    size = np.diff(np.append(first, len(sig)))
-    hosts = np.add.reduceat((own & 1 == 0).astype(np.int64), first)
-    a, b = (np.add.reduceat(mix(own.astype(_U) + _U(c)), first) for c in (11, 0x5851F42D4C957F2D))
-    keep = np.flatnonzero((size > 1) & (hosts > 0))
-    keep = keep[np.argsort(a[keep], kind="stable")]
-    one = np.flatnonzero(np.append(True, a[keep][1:] != a[keep][:-1])) if len(keep) else keep
-    shared = [sig[first[keep[i:j]]].tobytes() for i, j in zip(one, np.append(one, len(keep))[1:], strict=True)]
-    keep = keep[one]
-    lists = [own[f : f + s].tobytes() for f, s in zip(first[keep], size[keep], strict=True)]
-    columns = [pa.array(a[keep].view(np.int64)), pa.array(b[keep].view(np.int64)), pa.array(lists, pa.binary()), pa.array(shared, pa.binary())]
-    return pa.table(columns, names=["ka", "kb", "ids", "shared"])
+    """Of one part of the hash space: the distinct groups of two or more sets that share a signature, with the number of these; for
+    common signatures the pairs (least, id); the other kinds as they are."""
+    kinds = table["kind"].to_numpy()
+
+    def blob(kind: int, column: str, of: type) -> np.ndarray:
+        return np.frombuffer(b"".join(table[column].filter(pa.array(kinds == kind)).to_pylist()), of)
+
+    out: list[tuple] = []
+    if (kinds == SIZES).any():
+        out.append((SIZES, 0, 0, 0, blob(SIZES, "sigs", np.int64).tobytes(), blob(SIZES, "ids", np.int64).tobytes(), None))
+    stars = [[blob(STARS, c, np.int64) for c in ("sigs", "ids", "times")]]
+    marked = blob(COMMON, "sigs", _U)
+    sig, own = _sorted(*(np.concatenate([blob(k, c, t) for k in (SIGNED, COMMON)]) for c, t in (("sigs", _U), ("ids", np.int64))))
+    first, size = _starts(sig)
+    if len(first):
+        hosts = np.add.reduceat((own & 1 == 0).astype(np.int64), first)
+        common = np.isin(sig[first], marked) | (size > MOST_LISTED)
+        inside = np.repeat(common, size)
+        stars.append(_stars(sig[inside], own[inside]))
+        a, b = (np.add.reduceat(mix(own.astype(_U) + _U(c)), first) for c in (11, 0x5851F42D4C957F2D))
+        keep = np.flatnonzero((size > 1) & (hosts > 0) & ~common)
+        _, one, times = np.unique(a[keep], return_index=True, return_counts=True)
+        keep = keep[one]
+        out += [(SIGNED, int(x), int(y), int(n), None, own[f : f + s].tobytes(), None) for x, y, n, f, s in zip(a[keep].view(np.int64), b[keep].view(np.int64), times, first[keep], size[keep], strict=True)]
+    pairs = _counted(*(np.concatenate(x) for x in zip(*stars, strict=True)))
+    if len(pairs[0]):
+        out.append((STARS, 0, 0, 0, *(np.ascontiguousarray(x).tobytes() for x in pairs)))
+    types = (pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.binary(), pa.binary(), pa.binary())
+    columns = zip(*out, strict=True) if out else [[]] * len(types)
+    return pa.table([pa.array(c, t) for c, t in zip(columns, types, strict=True)], names=["kind", "ka", "kb", "n", "sigs", "ids", "times"])
+
+
+def _unpacked(grouped: DataFrame, kind: int, **columns: str) -> DataFrame:
+    """Rows of numbers from packed ones: new name = packed column."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            yield pa.RecordBatch.from_arrays([pa.array(np.frombuffer(b"".join(c.to_pylist()), np.int64)) for c in batch.columns], names=list(columns))
+
+    return grouped.where(F.col("kind") == kind).select(*columns.values()).mapInArrow(run, ", ".join(f"{c} long" for c in columns))
 
 
 def _members(groups: DataFrame) -> DataFrame:
-    """(ka, kb, own, least): a row for each set of a group, with the least set of the group."""
+    """(ka, kb, own, least, times): a row for each set of a group, with the least set of the group and the number of its signatures."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            lists = [np.frombuffer(x, np.int64) for x in batch.column(2).to_pylist()]
+            lists = [np.frombuffer(x, np.int64) for x in batch.column(3).to_pylist()]
             if not lists:
                 continue
             size = [len(x) for x in lists]
-            take = pa.array(np.repeat(np.arange(len(lists)), size))
-            own = np.concatenate(lists)
-            least = np.repeat(np.array([x[0] >> 1 for x in lists]), size)
-            yield pa.RecordBatch.from_arrays([batch.column(0).take(take), batch.column(1).take(take), pa.array(own), pa.array(least)], names=["ka", "kb", "own", "least"])
+            ka, kb, n = (batch.column(c).take(pa.array(np.repeat(np.arange(len(lists)), size))) for c in range(3))
+            least = np.repeat(np.array([x.min() >> 1 for x in lists]), size)
+            yield pa.RecordBatch.from_arrays([ka, kb, pa.array(np.concatenate(lists)), pa.array(least), n], names=["ka", "kb", "own", "least", "times"])
 
-    return groups.select("ka", "kb", "ids").mapInArrow(run, "ka long, kb long, own long, least long")
+    return groups.select("ka", "kb", "n", "ids").mapInArrow(run, "ka long, kb long, own long, least long, times long")
+
+
+def _candidates(pairs: DataFrame) -> DataFrame:
+    """(u, v) from (id, least, times): for each id the least set it meets, and the one of these that it meets most often."""
+    told = pairs.where("least < id").groupBy("id", "least").agg(F.sum("times").alias("times"))
+    best = told.groupBy("id").agg(F.array(F.min("least"), F.max_by("least", F.struct("times", -F.col("least")))).alias("u"))
+    return best.select(F.explode(F.array_distinct("u")).alias("u"), F.col("id").alias("v"))
+
+
+# --- comparing
 
 
 def _bitmap(elements: np.ndarray) -> bytes:
@@ -208,46 +301,56 @@ def _sets(docs: DataFrame) -> DataFrame:
     return docs.select("id", "text").mapInArrow(run, "id long, n long, bits binary, elements binary")
 
 
-def _possible(members: DataFrame, sets: DataFrame) -> DataFrame:
-    """(u, v): pairs of different components in each group (ka, kb) that sizes and bitmaps don't rule out.
+def _possible(members: DataFrame, sets: DataFrame, best_only: bool = False) -> DataFrame:
+    """(u, v): pairs of different components in each group (ka, kb) of ``size`` rows that sizes and bitmaps don't rule out.
 
     Common elements hash to bits set on both sides; each further one shares its bit with another element of its own set.
-    So their number is at most the common bits plus the lesser of the sets' elements in excess of their bits. Every set
-    outside the group's largest component is held against all others, a row of bitmaps at a time. Two guests of a
-    band need no look there.
+    So their number is at most the common bits plus the lesser of the sets' elements in excess of their bits. A group is cut into
+    blocks, and two blocks at a time are compared; every set outside the larger component is held against the others, a row of
+    bitmaps at a time. Two guests of a band need no look there. With ``best_only`` each of these sets gives the pair of highest
+    bound only.
     """
     num, den = LEAST
-    x = members.join(sets.select(F.col("id").alias("set_id"), "n", "bits"), F.shiftright("own", 1) == F.col("set_id"))
+    blocks = F.ceil(F.col("size") / BLOCK).cast("int")
+    x = members.withColumn("blocks", blocks).withColumn("block", F.pmod(F.xxhash64("own"), F.col("blocks")).cast("int"))
+    x = x.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+    x = x.select("ka", "kb", F.least("block", "other").alias("lo"), F.greatest("block", "other").alias("hi"), "block", "own", "component")
+    x = x.join(sets.select(F.col("id").alias("set_id"), "n", "bits"), F.shiftright("own", 1) == F.col("set_id"))
 
     def compare(group: pa.Table) -> pa.Table:
-        own, comp, n = (group[c].to_numpy() for c in ("own", "component", "n"))
+        own, comp, n, block = (group[c].to_numpy() for c in ("own", "component", "n", "block"))
+        across = group["lo"][0].as_py() != group["hi"][0].as_py()
         bits = np.frombuffer(b"".join(group["bits"].to_pylist()), np.uint64).reshape(-1, BITS // 64)
         ones = np.bitwise_count(bits).sum(1, dtype=np.int64)
-        kinds, size = np.unique(comp, return_counts=True)
-        main = comp == kinds[size.argmax()]
+        kinds, count = np.unique(comp, return_counts=True)
+        main = comp == kinds[count.argmax()]
         us, vs = [], []
         for i in np.flatnonzero(~main):
-            j = np.flatnonzero((main | (own > own[i])) & (comp != comp[i]) & ((own & 1) + (own[i] & 1) < 2) & (num * np.maximum(n, n[i]) <= den * np.minimum(n, n[i])))
+            look = (main | (own > own[i])) & (comp != comp[i]) & ((own & 1) + (own[i] & 1) < 2) & (num * np.maximum(n, n[i]) <= den * np.minimum(n, n[i]))
+            j = np.flatnonzero(look & (block != block[i]) if across else look)
             most = np.bitwise_count(bits[j] & bits[i]).sum(1, dtype=np.int64) + np.minimum(n[j] - ones[j], n[i] - ones[i])
-            j = j[(num + den) * most >= num * (n[j] + n[i])]
+            may = (num + den) * most >= num * (n[j] + n[i])
+            j, most = j[may], most[may]
+            if best_only and len(j):
+                j = j[[np.argmax(most / (n[j] + n[i] - most + 1))]]
             us.append(np.full(len(j), own[i] >> 1))
             vs.append(own[j] >> 1)
         u, v = (np.concatenate(x) if x else np.empty(0, np.int64) for x in (us, vs))
         return pa.table({"u": np.minimum(u, v), "v": np.maximum(u, v)})
 
-    return x.select("ka", "kb", "own", "component", "n", "bits").groupBy("ka", "kb").applyInArrow(compare, "u long, v long").distinct()
+    return x.drop("set_id").groupBy("ka", "kb", "lo", "hi").applyInArrow(compare, "u long, v long").where("u <> v").distinct()
 
 
 def _linked(pairs: DataFrame, sets: DataFrame) -> DataFrame:
-    """The pairs (u, v) whose sets reach the least coefficient."""
+    """The pairs (u, v) whose sets reach the least coefficient. The larger id's set comes first: it is in few pairs."""
     num, den = LEAST
-    x = pairs.join(sets.select(F.col("id").alias("u"), F.col("elements").alias("x")), "u").join(sets.select(F.col("id").alias("v"), F.col("elements").alias("y")), "v")
+    x = pairs.join(sets.select(F.col("id").alias("v"), F.col("elements").alias("y")), "v").join(sets.select(F.col("id").alias("u"), F.col("elements").alias("x")), "u")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in slices(batches):
             keep = []
-            for a, b in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist(), strict=True):
-                a, b = np.frombuffer(a, _U), np.frombuffer(b, _U)
+            for a, b in zip(batch.column(2), batch.column(3), strict=True):
+                a, b = np.frombuffer(a.as_buffer(), _U), np.frombuffer(b.as_buffer(), _U)
                 if num * max(len(a), len(b)) > den * min(len(a), len(b)):
                     keep.append(False)
                     continue
@@ -261,17 +364,21 @@ def _linked(pairs: DataFrame, sets: DataFrame) -> DataFrame:
     return x.select("u", "v", "x", "y").mapInArrow(run, "u long, v long")
 
 
+# --- second pass
+
+
 def _ranked(sets: DataFrame) -> DataFrame:
-    """(own, sig, rank, need): all signatures of each set by strength, and how many of them it must sign with."""
+    """(own, sig, rank, need): all signatures of each set, those with most elements first, and how many of them it must sign with."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in slices(batches):
             out: list[list[np.ndarray]] = [[], [], [], []]
-            for i, blob in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-                s = np.frombuffer(blob, _U)
+            for i, blob in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
+                s = np.frombuffer(blob.as_buffer(), _U)
                 for band, k, guest in schemes(len(s)):
-                    sig = np.concatenate([_strengths(s, band)[0], _empties(s, band)])
-                    for col, v in zip(out, (np.full(len(sig), i * 2 + guest), sig.view(np.int64), np.arange(len(sig)), np.full(len(sig), k + 1)), strict=True):
+                    sig, key = _enumerated(s, band, wide=True)
+                    sig = sig[np.argsort(key)[::-1]]
+                    for col, v in zip(out, (np.full(len(sig), i * 2 + guest), sig.view(np.int64), np.arange(len(sig)), np.full(len(sig), enough(band, k, wide=True))), strict=True):
                         col.append(v)
             if out[0]:
                 yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(c), pa.int64()) for c in out], names=["own", "sig", "rank", "need"])
@@ -279,31 +386,15 @@ def _ranked(sets: DataFrame) -> DataFrame:
     return sets.select("id", "elements").mapInArrow(run, "own long, sig long, rank long, need long")
 
 
-def _signatures_of(groups: DataFrame) -> DataFrame:
-    """(sig) of groups (shared)."""
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            blobs = [b"".join(x) for x in batch.column(0).to_pylist()]
-            yield pa.RecordBatch.from_arrays([pa.array(np.frombuffer(b"".join(blobs), np.int64))], names=["sig"])
-
-    return groups.select("shared").mapInArrow(run, "sig long").distinct()
-
-
-def _common_last(ranked: DataFrame, common: DataFrame, component: DataFrame) -> tuple[DataFrame, DataFrame]:
-    """Members of groups when signatures too ``common`` come after all others; and the common ones known then."""
-    for turn in range(ROUNDS):
-        known = sized(common, 16).withColumn("common", F.lit(1))
-        order = Window.partitionBy("own").orderBy(F.coalesce("common", F.lit(0)), "rank")
-        signed = ranked.join(known, "sig", "left").withColumn("place", F.row_number().over(order)).where("place <= need")
-        held = signed.groupBy("sig").agg(F.count("*").alias("n")).where("n > 1").select("sig")
-        members = signed.join(held, "sig").select(F.col("sig").alias("ka"), F.lit(0).cast("long").alias("kb"), "own")
-        open_ = stage(_open_groups(_with_component(members, component)), "open")
-        more = open_.where(F.col("size") > SMALL_GROUP).select(F.col("ka").alias("sig")).distinct().join(common, "sig", "left_anti")
-        more = stage(more, "common")
-        if turn == ROUNDS - 1 or more.isEmpty():
-            return open_, common
-        common = stage(common.unionByName(more), "common")
+def _rarest_first(ranked: DataFrame, component: DataFrame) -> DataFrame:
+    """(ka, kb, own): members of groups when sets sign with signatures inside one component first, then with those that
+    fewest sets hold. A signature inside one component makes no group."""
+    held = _with_component(ranked.select(F.col("sig").alias("ka"), F.lit(0).cast("long").alias("kb"), "own"), component)
+    across = held.groupBy("ka").agg(F.min("component").alias("lo"), F.max("component").alias("hi"), F.count("*").alias("held")).where("lo <> hi")
+    across = stage(across.select(F.col("ka").alias("sig"), "held"), "across")
+    order = Window.partitionBy("own").orderBy(F.coalesce("held", F.lit(0)), "rank")
+    signed = ranked.join(sized(across, 16), "sig", "left").withColumn("place", F.row_number().over(order)).where("place <= need and held is not null")
+    return signed.select(F.col("sig").alias("ka"), F.lit(0).cast("long").alias("kb"), "own")
 
 
 def _with_component(members: DataFrame, component: DataFrame) -> DataFrame:
@@ -312,56 +403,81 @@ def _with_component(members: DataFrame, component: DataFrame) -> DataFrame:
 
 
 def _open_groups(members: DataFrame) -> DataFrame:
-    """Rows of the groups with more than one component, with the group's size."""
-    mixed = members.groupBy("ka", "kb").agg(F.min("component").alias("lo"), F.max("component").alias("hi"), F.count("*").alias("size")).where("lo <> hi")
+    """Rows of the groups with more than one component and a host, with the group's size."""
+    mixed = members.groupBy("ka", "kb").agg(F.min("component").alias("lo"), F.max("component").alias("hi"), F.count("*").alias("size"), F.min(F.col("own").bitwiseAND(1)).alias("guests")).where("lo <> hi and guests = 0")
     return members.join(mixed.select("ka", "kb", "size"), ["ka", "kb"])
 
 
+# --- the join
+
+
 def _only(docs: DataFrame, ids: DataFrame, how: str) -> DataFrame:
     """Semi or anti join on (staged) ids; they are broadcast if few."""
     return docs.join(sized(ids, 16), "id", how)
 
 
+def _sizes(docs: DataFrame) -> DataFrame:
+    """(a, b, n): number of n-grams of rows without a key."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in slices(batches):
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array([len(s) for s in shingles(batch.column(2))], pa.int64())], names=["a", "b", "n"])
+
+    return docs.select("a", "b", "text").mapInArrow(run, "a long, b long, n long")
+
+
 def near_texts(docs: DataFrame, key: str = "doc_id", text: str = "text", n: int = NGRAM) -> DataFrame:
     """One row a document: key, ``n_shingles``, ``component_id``.
 
     The component is the least key reachable by links. Null and empty texts, and texts without a word, have no
-    n-gram, link with nothing and are their own component; a text of fewer words than n is one n-gram. Repeated rows
-    and ties are one class. The key is a whole number below 2^62 and tells texts apart; a null key takes no part and has
-    a null component.
+    n-gram, link with nothing and are their own component, like any other text without a partner; a text of fewer words than n is
+    one n-gram. Texts are read whole, whatever their length. Repeated rows and ties are one class. An empty table gives an empty
+    one. Only the key and the text are read, so other columns may have any name. The key is a whole number below 2^62 and tells texts
+    apart; a null key takes no part and has a null component.
     """
     if n != NGRAM:
         raise ValueError(f"n-grams of {NGRAM} words only")
     spark = docs.sparkSession
-    docs = docs.select(F.col(key).cast("long").alias("id"), F.col(text).alias("text"))
-    prints = stage(_prints(docs), "prints")
-    classes = prints.where("n > 0 and id is not null").groupBy("n", "a", "b").agg(F.min("id").alias("rep"))
-    classes = stage(classes, "classes")
-    copies = stage(prints.join(classes, ["n", "a", "b"]).where("id <> rep").select("id").distinct(), "copies")
-    reps = _only(docs.where("id is not null"), copies, "left_anti")
-    parts = 4 * int(spark.conf.get("spark.sql.shuffle.partitions"))
-    found = _packed_signatures(reps, parts).groupBy("part").applyInArrow(_groups, "ka long, kb long, ids binary, shared binary")
-    groups = stage(found.groupBy("ka", "kb").agg(F.first("ids").alias("ids"), F.collect_list("shared").alias("shared")), "groups")
-
-    least = stage(_members(groups).groupBy(F.shiftright("own", 1).alias("id")).agg(F.min("least").alias("least")), "least")
-    sets = stage(_sets(_only(docs.where("id is not null"), least.select("id"), "left_semi")).dropDuplicates(["id"]), "sets")
-    first = least.where("least < id").select(F.col("least").alias("u"), F.col("id").alias("v"))
+    bound_batches(spark)
+    folded = lower_ascii(F.coalesce(F.col(text), F.lit("")))
+    docs = docs.select(F.col(key).cast("long").alias("id"), F.col(text).alias("text"), F.xxhash64(folded).alias("a"), F.xxhash64(F.lit("second"), folded).alias("b"))
+    texts = stage(docs.select("id", "a", "b", F.length("text").alias("chars")), "texts")
+    chars = texts.agg(F.coalesce(F.sum("chars"), F.lit(0))).first()[0]
+    classes = stage(texts.where("id is not null").groupBy("a", "b").agg(F.min("id").alias("rep")), "classes")
+    copies = stage(texts.join(classes, ["a", "b"]).where("id <> rep").select("id").distinct(), "copies")
+    reps = _only(docs.where("id is not null").select("id", "text"), copies, "left_anti")
+    parts = max(4 * int(spark.conf.get("spark.sql.shuffle.partitions")), chars // PART_CHARS)
+    grouped = stage(_packed_signatures(reps, parts).groupBy("part").applyInArrow(_groups, _GROUPED), "grouped")
+    groups = stage(grouped.where(F.col("kind") == SIGNED).groupBy("ka", "kb").agg(F.sum("n").alias("n"), F.first("ids").alias("ids")), "groups")
+    stars = stage(_unpacked(grouped, STARS, least="sigs", id="ids", times="times"), "stars")
+
+    met = _members(groups).select(F.shiftright("own", 1).alias("id"), "least", "times").unionByName(stars.select("id", "least", "times"))
+    met = stage(met.groupBy("id", "least").agg(F.sum("times").alias("times")), "met")
+    sets = stage(_sets(_only(docs.where("id is not null").select("id", "text"), stage(met.select("id").distinct(), "sharing"), "left_semi")).dropDuplicates(["id"]), "sets")
+    first = stage(_candidates(met), "first")
     links = stage(_linked(first, sets), "links")
 
     known = components(links)
     open_ = stage(_open_groups(_with_component(_members(groups).select("ka", "kb", "own"), known)), "open")
-    pairs = _possible(open_.where(F.col("size") <= SMALL_GROUP), sets)
-    large = open_.where(F.col("size") > SMALL_GROUP)
-    if not large.isEmpty():
-        common = stage(_signatures_of(groups.join(large.select("ka", "kb").distinct(), ["ka", "kb"])), "common")
-        again = large.select(F.shiftright("own", 1).alias("id")).distinct()
-        ranked = stage(_ranked(sets.join(again, "id", "left_semi")), "ranked")
-        pairs = pairs.unionByName(_possible(_common_last(ranked, common, known)[0], sets))
-    more = stage(pairs.distinct().join(first, ["u", "v"], "left_anti"), "more")
+    left, tried = open_.where(F.col("size") <= SMALL_GROUP), first
+    again = open_.where(F.col("size") > SMALL_GROUP).select(F.shiftright("own", 1).alias("id")).unionByName(stars.select("id")).distinct()
+    ranked = stage(_ranked(sets.join(again, "id", "left_semi")), "ranked")
+    if not ranked.isEmpty():
+        rest = stage(_open_groups(_with_component(_rarest_first(ranked, known), known)), "rest")
+        best = stage(_possible(rest, sets, best_only=True).join(tried, ["u", "v"], "left_anti"), "best")
+        links, tried, left = stage(links.unionByName(_linked(best, sets)), "links"), tried.unionByName(best), left.unionByName(rest)
+        known = components(links)
+        left = stage(_open_groups(_with_component(left.select("ka", "kb", "own"), known)), "left")
+    more = stage(_possible(left, sets).join(tried, ["u", "v"], "left_anti"), "more")
     group = components(links.unionByName(_linked(more, sets)))
-    told = classes.join(group, F.col("rep") == F.col("vertex"), "left").select("n", "a", "b", F.coalesce("component", "rep").alias("component"))
-    out = prints.join(told, ["n", "a", "b"], "left")
-    return out.select(F.col("id").alias(key), F.col("n").alias("n_shingles"), F.when(F.col("id").isNotNull(), F.coalesce("component", "id")).alias("component_id"))
+    n_of = _unpacked(grouped, SIZES, n="sigs", id="ids").groupBy("id").agg(F.max("n").alias("n"))
+    told = classes.join(n_of, F.col("rep") == F.col("id")).join(group, F.col("rep") == F.col("vertex"), "left").select("a", "b", "n", F.coalesce("component", "rep").alias("component"))
+    keyed = texts.where("id is not null").join(told, ["a", "b"])
+    # each is its own component without a word: classes of such texts don't link
+    component = F.when(F.col("n") > 0, F.col("component")).otherwise(F.col("id"))
+    out = keyed.select(F.col("id").alias(key), F.col("n").alias("n_shingles"), component.alias("component_id"))
+    unkeyed = _sizes(docs.where("id is null")).select(F.lit(None).cast("long").alias(key), F.col("n").alias("n_shingles"), F.lit(None).cast("long").alias("component_id"))
+    return out.unionByName(unkeyed)
 
 
 def one_of_each(docs: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
