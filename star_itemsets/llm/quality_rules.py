@@ -51,7 +51,7 @@ def _repeated(h: Column) -> Column:
         return let(let(F.sort_array(F.transform(v, lambda x, i: F.struct(x.alias("v"), i.alias("i")))), flagged), covered)
 
     n = F.size(h) - (WINDOW_WORDS - 1)
-    hashes = F.transform(F.sequence(F.lit(1), n), lambda i: F.xxhash64(F.slice(h, i, WINDOW_WORDS)))
+    hashes = F.transform(F.sequence(F.lit(0), n - 1), lambda i: F.xxhash64(*[F.get(h, i + d) for d in range(WINDOW_WORDS)]))
     return F.when(n < 2, 0).otherwise(let(hashes, lambda v: F.when(F.size(F.array_distinct(v)) == F.size(v), 0).otherwise(spread(v))))
 
 
