@@ -19,6 +19,8 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
+from star_itemsets.llm.common import bound_batches
+
 #: The pattern that cuts texts for this family of vocabularies.
 PIECES = r"""'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"""
 MEMO_PIECES, MEMO_LENGTH, MEMO_PAIRS = 150_000, 64, 200_000
@@ -179,6 +181,7 @@ def encode_documents(docs: DataFrame, vocabulary: str, key: str = "doc_id", text
     ``vocabulary`` is a path that every executor can read. Null and empty texts have no tokens; texts
     are encoded whole, whatever their length; repeated rows give repeated rows. Memory is bounded by a batch of rows.
     """
+    bound_batches(docs.sparkSession)
     kind = docs.schema[key].dataType.simpleString()
     schema = f"`{key}` {kind}, n_tokens long, ids_sha256 string, decoded_sha256 string" + ", ids binary" * with_ids
 

@@ -23,7 +23,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from star_itemsets.llm.common import stage
+from star_itemsets.llm.common import bound_batches, stage
 from star_itemsets.llm.text_hash import mix, slices, words
 
 VOCABULARY, DIM, FREQUENT = 2048, 24, 200_000
@@ -205,6 +205,7 @@ def score_texts(docs: DataFrame, key: str = "doc_id", text: str = "text", test=h
     Learns from rows that ``test`` doesn't hold out. Null and empty texts are their end only; texts are read whole;
     repeated rows are scored alike. Without any row to learn from every token is unknown and the model is uniform.
     """
+    bound_batches(docs.sparkSession)
     spark = docs.sparkSession
     docs = docs.select(F.col(key).alias("key"), F.col(text).alias("text"), test(key).alias("held_out"))
     learn = docs.where(~F.col("held_out"))

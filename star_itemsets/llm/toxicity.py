@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from star_itemsets.llm.common import stage
+from star_itemsets.llm.common import bound_batches, stage
 
 SAMPLE, SUPPORT, LEAST_SHARE, LEAST_ODDS, MOST_ENTRIES, MOST_CANDIDATES = 20_000, 4, 0.01, 1.8, 5_000, 200_000
 SHORTEST, LONGEST = 4, 12
@@ -191,6 +191,7 @@ def fit_lexicon(labelled: DataFrame, times: tuple[float, float] = (1.0, 1.0)) ->
 
 def score_texts(docs: DataFrame, lexicon: Lexicon, key: str = "doc_id", text: str = "text") -> DataFrame:
     """(key, score, predicted) for each row; null and empty texts get the score of a text without a hit."""
+    bound_batches(docs.sparkSession)
     shared = docs.sparkSession.sparkContext.broadcast(lexicon)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
