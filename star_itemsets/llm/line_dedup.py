@@ -86,7 +86,7 @@ def dedup_lines(docs: DataFrame, key: str = "doc_id", text: str = "text", long_r
 
 
 def query(spark, sf_dir: str) -> DataFrame:
-    out = dedup_lines(table(spark, sf_dir, "documents").select("doc_id", "text"))
+    out = dedup_lines(table(spark, sf_dir, "documents").select("doc_id", "text"), long_runs=True)
     return out.select("doc_id", F.coalesce("text", F.lit("")).alias("text"), "lines_removed")
 
 
@@ -94,10 +94,12 @@ ORACLE = r"""
 WITH l AS (SELECT doc_id, unnest(string_split(text, chr(10))) AS line, generate_subscripts(string_split(text, chr(10)), 1) AS i FROM documents WHERE text IS NOT NULL),
 c AS (SELECT doc_id, i, line, row_number() OVER (PARTITION BY doc_id ORDER BY i) - 1 AS r, count(*) OVER (PARTITION BY doc_id) AS n FROM l WHERE regexp_matches(line, '[^\x20\x09-\x0D]')),
 w AS (SELECT doc_id, r, n, list(line) OVER (PARTITION BY doc_id ORDER BY r ROWS BETWEEN CURRENT ROW AND 2 FOLLOWING) AS win FROM c),
-o AS (SELECT doc_id, r, win FROM w WHERE r = 0 OR r <= n - 3),
+x AS (SELECT *, len(regexp_extract_all(line, '[^\x20\x09-\x0D]+')) AS words FROM c),
+p AS (SELECT doc_id, r, n, line, words, lead(line) OVER d AS line2, words + lead(words) OVER d AS words2 FROM x WINDOW d AS (PARTITION BY doc_id ORDER BY r)),
+o AS (SELECT doc_id, r, win FROM w WHERE r = 0 OR r <= n - 3 UNION ALL SELECT doc_id, r, [line] FROM p WHERE n > 1 AND words > 50 UNION ALL SELECT doc_id, r, [line, line2] FROM p WHERE n > 2 AND r <= n - 2 AND words2 > 50),
 f AS (SELECT win, min((doc_id, r)) AS first FROM o GROUP BY win),
-later AS (SELECT doc_id, r FROM o JOIN f USING (win) WHERE (doc_id, r) > first),
-gone AS (SELECT DISTINCT doc_id, r + d AS r FROM later, (VALUES (0), (1), (2)) x(d)),
+later AS (SELECT doc_id, r, len(win) AS lines FROM o JOIN f USING (win) WHERE (doc_id, r) > first),
+gone AS (SELECT DISTINCT doc_id, unnest(range(r, r + lines)) AS r FROM later),
 g AS (SELECT c.doc_id, c.i FROM c JOIN gone USING (doc_id, r)),
 kept AS (SELECT l.doc_id, string_agg(line, chr(10) ORDER BY i) AS text FROM l ANTI JOIN g USING (doc_id, i) GROUP BY 1),
 num AS (SELECT doc_id, count(*) AS lines_removed FROM g GROUP BY 1)

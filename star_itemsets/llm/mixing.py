@@ -6,8 +6,12 @@ whole epochs first (target // size); the rest comes from exponential keys -ln(u)
 document's key, w its quality weight: documents in key order until their summed sizes reach the rest. With ``fill`` the documents after
 the first one that is too large are taken too, in key order, where they fit what is still open. Of the documents left over, the one whose size comes nearest to the gap closes it, if that brings the total nearer.
 
-The prefix sum never sorts a whole source in one task: keys fall in ``BINS`` bins, bin totals are summed and
-prefix-summed (a few rows a source), and only the bin where the rest runs out is sorted by row.
+Rows that agree in key and text are one class with a count; as many rows of it are taken as fit. Which rows get the
+additional copy is told by their rank, which is counted by partition first, so that no task ranks a class that holds a third of all rows.
+
+The prefix sum never sorts a whole source in one task: keys fall in ``BINS`` bins of equal width in their logarithm (so weights only
+shift them), bin totals are summed and prefix-summed (a few rows a source), and only the bin where the rest runs out is sorted by
+class.
 """
 
 from __future__ import annotations
@@ -19,7 +23,7 @@ from star_itemsets.llm.common import fresh, sized, stage, table, word_count
 
 WEIGHTS = (5, 2, 1)
 SHARE, MOST = 1.5, 2.0
-BINS = 4096
+BINS, KEY_RANGE = 4096, (-12.0, 5.0)  # bins, and the logarithms of keys that they part
 
 
 def quality_weight(text: Column) -> Column:
@@ -51,94 +55,124 @@ def targets(sizes: DataFrame, weights: tuple[int, ...] = WEIGHTS, share: float =
     return x.select("source", "source_size", target.alias("target"))
 
 
-def _prefix(rows: DataFrame, rest: Column) -> DataFrame:
-    """Rows (source, bin, size, es_key, row_hash, with the columns of ``rest``) in key order while their summed sizes are within ``rest``."""
-    per_bin = rows.groupBy("source", "bin").agg(F.sum("size").alias("bin_size"))
+def _walk(classes: DataFrame, open_: Column) -> DataFrame:
+    """``classes`` (source, bin, size, n, es_key, row_hash, with the columns of ``open_``) with ``now``: how many rows of each a walk in
+    key order takes until the first that exceeds what is open. Classes behind that one may be missing."""
+    per_bin = classes.groupBy("source", "bin").agg(F.sum(F.col("size") * F.col("n")).alias("bin_size"))
     order = Window.partitionBy("s").orderBy("b").rowsBetween(Window.unboundedPreceding, -1)
     per_bin = per_bin.withColumnsRenamed({"source": "s", "bin": "b"}).withColumn("before", F.coalesce(F.sum("bin_size").over(order), F.lit(0)))
-    x = rows.join(per_bin, F.col("source").eqNullSafe(F.col("s")) & (F.col("bin") == F.col("b"))).drop("s", "b").where(F.col("before") < rest)
-    inside = F.col("before") + F.col("bin_size") <= rest
-    upto = F.col("before") + F.sum("size").over(Window.partitionBy("source").orderBy("es_key", "row_hash").rowsBetween(Window.unboundedPreceding, 0))
-    return x.where(inside).drop("before", "bin_size").unionByName(x.where(~inside).withColumn("upto", upto).where(F.col("upto") <= rest).drop("upto", "before", "bin_size"))
+    x = classes.join(per_bin, F.col("source").eqNullSafe(F.col("s")) & (F.col("bin") == F.col("b"))).drop("s", "b").where(F.col("before") < open_)
+    inside = F.col("before") + F.col("bin_size") <= open_
+    earlier = F.coalesce(F.sum(F.col("size") * F.col("n")).over(Window.partitionBy("source").orderBy("es_key", "row_hash").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    edge = x.where(~inside).withColumn("room", open_ - F.col("before") - earlier)
+    edge = edge.withColumn("now", F.greatest(F.lit(0), F.least(F.col("n"), F.floor(F.col("room") / F.col("size")))).cast("long")).drop("room")
+    return x.where(inside).withColumn("now", F.col("n")).unionByName(edge).drop("before", "bin_size")
 
 
-def _filling(x: DataFrame) -> DataFrame | None:
-    """(s, fill) of the left-over documents that a walk in key order takes, each if it fits what is then open; None without any.
+def _chosen(classes: DataFrame, goals: DataFrame, fill: bool) -> DataFrame:
+    """(s, h, extra): how many rows of a class get a copy beyond the epochs. ``classes`` have no size of 0.
 
-    A round takes documents up to the first one that doesn't fit; that one never fits later, as what is open only shrinks.
-    Rows that agree in key and text are one document.
+    A round takes rows up to the first one that doesn't fit; that one never fits later, as what is open only shrinks. The
+    last row taken is the one whose size comes nearest to the gap.
     """
-    gap = x.groupBy("source").agg((F.first("rest") - F.sum(F.when(F.col("state") == 1, F.col("size")).otherwise(0))).alias("gap")).where("gap > 0")
-    gap = stage(gap.withColumnRenamed("source", "s"), "gap")
-    left = x.where("state = 0 and size > 0").groupBy("source", "row_hash").agg(F.min("bin").alias("bin"), F.min("es_key").alias("es_key"), F.sum("size").alias("size"))
-    all_taken = None
+    source = lambda a, b: F.col(a).eqNullSafe(F.col(b))
+    gap = stage(goals.where("rest > 0").select(F.col("source").alias("s"), F.col("rest").alias("gap")), "gap")
+    left, taken = classes, None
     while True:
-        left = stage(left.join(sized(gap, 40), F.col("source").eqNullSafe(F.col("s"))).where("size <= gap").drop("s"), "left")
-        taken = stage(_prefix(left, F.col("gap")).select("source", "row_hash", "size"), "filling")
-        if taken.isEmpty():
-            return all_taken
-        found = taken.select(F.col("source").alias("s"), F.col("row_hash").alias("fill"))
-        all_taken = found if all_taken is None else all_taken.unionByName(found)
-        sums = taken.groupBy("source").agg(F.sum("size").alias("now"))
-        gap = stage(gap.join(sums, gap["s"].eqNullSafe(sums["source"])).select("s", (F.col("gap") - F.col("now")).alias("gap")).where("gap > 0"), "gap")
-        left = left.join(sized(taken.select(F.col("source").alias("s"), F.col("row_hash").alias("fill")), 40), F.col("source").eqNullSafe(F.col("s")) & (F.col("row_hash") == F.col("fill")), "left_anti").drop("gap")
+        tried = left.join(sized(gap, 40), source("source", "s")).drop("s").where("gap > 0")
+        if taken is not None:
+            tried = tried.where("size <= gap")
+        now = stage(_walk(tried, F.col("gap")).where("now > 0").select(F.col("source").alias("s"), F.col("row_hash").alias("h"), "size", "now"), "taken")
+        if now.isEmpty():
+            break
+        taken = now if taken is None else taken.unionByName(now)
+        sums = now.groupBy(F.col("s").alias("t")).agg(F.sum(F.col("size") * F.col("now")).alias("sum"))
+        gap = stage(gap.join(sums, source("s", "t"), "left").select("s", (F.col("gap") - F.coalesce("sum", F.lit(0))).alias("gap")), "gap")
+        gone = sized(now.select("s", "h", "now"), 40)
+        left = left.join(gone, source("source", "s") & (F.col("row_hash") == F.col("h")), "left").withColumn("n", F.col("n") - F.coalesce("now", F.lit(0))).where("n > 0").drop("s", "h", "now")
+        if not fill:
+            break
+        left = stage(left.join(sized(gap, 40), source("source", "s")).where("size <= 2 * gap").drop("s", "gap"), "left")
+    off = F.abs(F.col("gap") - F.col("size"))
+    closing = left.join(sized(gap, 40), source("source", "s")).where((F.col("gap") > 0) & (off < F.col("gap"))).groupBy("s").agg(F.min(F.struct(off.alias("off"), "es_key", "row_hash")).alias("pick"))
+    extra = closing.select("s", F.col("pick.row_hash").alias("h"), F.lit(1).cast("long").alias("now"))
+    if taken is not None:
+        extra = extra.unionByName(taken.select("s", "h", "now"))
+    return stage(extra.groupBy("s", "h").agg(F.sum("now").alias("extra")), "extra")
+
+
+def _ranked(rows: DataFrame, by: list[str], uid: str, rank: str) -> DataFrame:
+    """Staged ``rows`` with their rank, from 1, among those that agree in ``by``: counted by partition, then inside each."""
+    pid, before, n = fresh(rows, "pid", "before", "n_of")
+    at = F.shiftright(uid, 33)
+    keys = fresh(rows, *(f"{c}_of" for c in by))
+    counts = rows.groupBy(*[F.col(c).alias(k) for c, k in zip(by, keys, strict=True)], at.alias(pid)).agg(F.count("*").alias(n))
+    counts = counts.withColumn(before, F.coalesce(F.sum(n).over(Window.partitionBy(*keys).orderBy(pid).rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)))
+    same = at == F.col(pid)
+    for c, k in zip(by, keys, strict=True):
+        same = same & F.col(c).eqNullSafe(F.col(k))
+    inside = F.row_number().over(Window.partitionBy(*by, pid).orderBy(uid))
+    return rows.join(counts, same).withColumn(rank, F.col(before) + inside).drop(*keys, pid, before, n)
+
+
+def _planned(docs: DataFrame, key: str, text: str, source: str, weights: tuple[int, ...], share: float, most: float, fill: bool) -> tuple[DataFrame, DataFrame]:
+    """The rows (key, row_hash, source, size, uid), and the classes of the mix: (source, row_hash, n, source_size, target, epochs, extra)."""
+    rows = docs.select(F.col(key).alias("key"), F.xxhash64(key, text).alias("row_hash"), F.col(source).cast("string").alias("source"), word_count(F.col(text)).alias("size"), quality_weight(F.col(text)).alias("weight"))
+    rows = rows.withColumn("es_key", -F.log(unit(F.col("key"))) / F.col("weight"))
+    lo, hi = KEY_RANGE
+    rows = rows.withColumn("bin", F.greatest(F.lit(0), F.least(F.lit(BINS - 1), F.floor((F.log("es_key") - lo) / (hi - lo) * BINS))).cast("int"))
+    rows = stage(rows.drop("weight").withColumn("uid", F.monotonically_increasing_id()), "mix")
+    classes = rows.groupBy("source", "row_hash").agg(F.count("*").alias("n"), F.first("size").alias("size"), F.first("es_key").alias("es_key"), F.first("bin").alias("bin"))
+    classes = stage(classes, "classes")
+    goals = targets(classes.groupBy("source").agg(F.sum(F.col("size") * F.col("n")).alias("source_size")), weights, share, most)
+    goals = goals.withColumn("epochs", F.coalesce(F.floor(F.try_divide(F.col("target"), F.col("source_size"))), F.lit(0)))
+    goals = stage(goals.withColumn("rest", F.round(F.col("target") - F.col("epochs") * F.col("source_size")).cast("long")), "goals")
+    extra = _chosen(classes.where("size > 0"), goals, fill)
+    told = classes.join(sized(goals.withColumnRenamed("source", "g"), 60), F.col("source").eqNullSafe(F.col("g")))
+    told = told.join(sized(extra, 40), F.col("source").eqNullSafe(F.col("s")) & (F.col("row_hash") == F.col("h")), "left")
+    epochs = F.when(F.col("size") > 0, F.col("epochs")).otherwise(0).cast("long")
+    plan = told.select("source", "row_hash", "n", "source_size", "target", epochs.alias("epochs"), F.coalesce("extra", F.lit(0)).alias("extra"))
+    return rows, stage(plan, "plan")
 
 
 def mix(docs: DataFrame, key: str = "doc_id", text: str = "text", source: str = "source", weights: tuple[int, ...] = WEIGHTS, share: float = SHARE, most: float = MOST, fill: bool = True) -> DataFrame:
     """(key, row_hash, source, size, source_size, target, copies, taken) for every row of ``docs``.
 
     ``copies`` is how often the mix has the document, ``taken`` is copies x size. Null and empty texts have size 0
-    and take nothing. Rows that agree in key and text share a sampling key; ties are ordered by hash.
+    and take nothing; texts are counted whole. Rows that agree in key, text and source are repeated rows: each counts, they share a
+    sampling key, and those ranked first get the additional copy. Ties are ordered by hash; a null key is a key like others.
     ``fill`` goes on past a document that is too large with those that fit; without it the first such document ends the walk.
-    A source of size 0 has target 0. An empty table gives an empty table.
+    A source of size 0 has target 0. An empty table gives an empty table. Only the three columns are read.
     """
-    rows = docs.select(F.col(key).alias("key"), F.xxhash64(key, text).alias("row_hash"), F.col(source).cast("string").alias("source"), word_count(F.col(text)).alias("size"), quality_weight(F.col(text)).alias("weight"))
-    rows = rows.withColumn("es_key", -F.log(unit(F.col("key"))) / F.col("weight"))
-    # the key's quantile if all weights were 1: any rising function of the key will do
-    rows = rows.withColumn("bin", F.least(F.lit(BINS - 1), F.floor((1 - F.exp(-F.col("es_key"))) * BINS)).cast("int"))
-    rows = stage(rows.drop("weight"), "mix")
-    per_bin = rows.groupBy("source", "bin").agg(F.sum("size").alias("bin_size"))
-    goals = targets(rows.groupBy("source").agg(F.sum("size").alias("source_size")), weights, share, most)
-    goals = goals.withColumn("epochs", F.coalesce(F.floor(F.try_divide(F.col("target"), F.col("source_size"))), F.lit(0)))
-    goals = goals.withColumn("rest", F.round(F.col("target") - F.col("epochs") * F.col("source_size")).cast("long"))
-    same = lambda a, b: a["source"].eqNullSafe(b["source"])
-    order = Window.partitionBy("source").orderBy("bin").rowsBetween(Window.unboundedPreceding, -1)
-    bins = per_bin.withColumn("before", F.coalesce(F.sum("bin_size").over(order), F.lit(0)))
-    plan = bins.join(goals, same(bins, goals)).select(bins["source"].alias("s"), F.col("bin").alias("b"), "before", "bin_size", "source_size", "target", "epochs", "rest")
-    x = rows.join(plan, rows["source"].eqNullSafe(plan["s"]) & (rows["bin"] == plan["b"])).drop("s", "b")
-    inside, after = F.col("before") + F.col("bin_size") <= F.col("rest"), F.col("before") >= F.col("rest")
-    x = x.withColumn("state", F.when(inside, 1).when(after, 0).otherwise(2)).drop("bin_size")
-    edge = x.where("state = 2").withColumn("upto", F.col("before") + F.sum("size").over(Window.partitionBy("source").orderBy("es_key", "row_hash").rowsBetween(Window.unboundedPreceding, 0)))
-    edge = edge.withColumn("state", F.when(F.col("upto") <= F.col("rest"), 1).otherwise(0))
-    x = x.where("state < 2").unionByName(edge.drop("upto"))
-    x = stage(x, "mixed")
-    found = _filling(x) if fill else None
-    if found is not None:
-        found = stage(found, "filled")
-        x = x.join(sized(found, 40), F.col("source").eqNullSafe(F.col("s")) & (F.col("row_hash") == F.col("fill")), "left")
-        x = stage(x.withColumn("state", F.when(F.col("fill").isNotNull(), 1).otherwise(F.col("state"))).drop("s", "fill"), "mixed")
-    # what the chosen documents leave open, and the one document that closes it best
-    gap = x.groupBy("source").agg((F.first("rest") - F.sum(F.when(F.col("state") == 1, F.col("size")).otherwise(0))).alias("gap")).withColumnRenamed("source", "s")
-    left = x.where("state = 0 and size > 0").join(gap.where("gap > 0"), F.col("source").eqNullSafe(F.col("s")))
-    off = F.abs(F.col("gap") - F.col("size"))
-    closing = left.where(off < F.col("gap")).groupBy("s").agg(F.min(F.struct(off.alias("off"), "es_key", "row_hash")).alias("pick"))
-    closing = closing.select(F.col("s"), F.col("pick.row_hash").alias("pick"))
-    x = x.join(closing, F.col("source").eqNullSafe(F.col("s")) & (F.col("row_hash") == F.col("pick")), "left")
-    copies = F.col("epochs") + F.when(F.col("pick").isNotNull() & (F.col("state") == 0), 1).otherwise(F.col("state"))
-    x = x.withColumn("copies", F.when(F.col("size") > 0, copies).otherwise(0).cast("long"))
-    return x.select("key", "row_hash", "source", "size", "source_size", "target", "copies", (F.col("copies") * F.col("size")).alias("taken"))
+    rows, plan = _planned(docs, key, text, source, weights, share, most, fill)
+    plan = plan.withColumnsRenamed({"source": "s", "row_hash": "h"})
+    x = rows.select("key", "row_hash", "source", "size", "uid").join(plan, F.col("source").eqNullSafe(F.col("s")) & (F.col("row_hash") == F.col("h"))).drop("s", "h")
+    parted = (F.col("extra") > 0) & (F.col("extra") < F.col("n"))
+    ranked = _ranked(stage(x.where(parted), "parted"), ["source", "row_hash"], "uid", "rank")
+    x = x.where(~parted).withColumn("copies", F.col("epochs") + F.when(F.col("extra") > 0, 1).otherwise(0)).unionByName(ranked.withColumn("copies", F.col("epochs") + F.when(F.col("rank") <= F.col("extra"), 1).otherwise(0)).drop("rank"))
+    return x.select("key", "row_hash", "source", "size", "source_size", "target", F.col("copies").cast("long").alias("copies"), (F.col("copies") * F.col("size")).cast("long").alias("taken"))
 
 
-def apply_mix(docs: DataFrame, key: str = "doc_id") -> DataFrame:
-    """The rows of ``docs`` as often as the mix takes them, with the columns of ``docs``."""
-    k, h, n = fresh(docs, "mix_key", "mix_hash", "copies")
-    plan = stage(mix(docs, key).where("copies > 0").select(F.col("key").alias(k), F.col("row_hash").alias(h), F.col("copies").alias(n)).distinct(), "plan")
-    out = docs.join(sized(plan, 40), F.col(key).eqNullSafe(F.col(k)) & (F.xxhash64(key, "text") == F.col(h)))
-    return out.withColumn(n, F.explode(F.array_repeat(F.lit(0), F.col(n).cast("int")))).select(*docs.columns)
+def apply_mix(docs: DataFrame, key: str = "doc_id", text: str = "text", source: str = "source", fill: bool = True) -> DataFrame:
+    """The rows of ``docs`` as often as the mix takes them, with the columns of ``docs``, whatever their names.
+
+    Null and empty texts are never taken. Of repeated rows (same key, text and source) those ranked first get an additional copy; if
+    they differ in other columns, any of them may. An empty table gives an empty table.
+    """
+    s, h, n, epochs, extra, uid, rank = names = fresh(docs, "mix_source", "mix_hash", "mix_n", "epochs", "extra", "uid", "rank")
+    _, plan = _planned(docs, key, text, source, WEIGHTS, SHARE, MOST, fill)
+    plan = plan.where("epochs + extra > 0").select("source", "row_hash", "n", "epochs", "extra").toDF(*names[:5])
+    plan = sized(stage(plan, "taken"), 60)
+    x = docs.join(plan, F.col(source).cast("string").eqNullSafe(F.col(s)) & (F.xxhash64(key, text) == F.col(h)))
+    parted = (F.col(extra) > 0) & (F.col(extra) < F.col(n))
+    ranked = _ranked(stage(x.where(parted).withColumn(uid, F.monotonically_increasing_id()), "parted"), [s, h], uid, rank)
+    times = lambda first: F.explode(F.array_repeat(F.lit(0), (F.col(epochs) + F.when(first, 1).otherwise(0)).cast("int")))
+    whole = x.where(~parted).withColumn(rank, times(F.col(extra) > 0)).select(*docs.columns)
+    return whole.unionByName(ranked.withColumn(rank, times(F.col(rank) <= F.col(extra))).select(*docs.columns))
 
 
 def query(spark, sf_dir: str) -> DataFrame:
-    out = mix(table(spark, sf_dir, "documents").select("doc_id", "text", "source"), fill=False)
+    out = mix(table(spark, sf_dir, "documents").select("doc_id", "text", "source"))
     return out.select(F.col("key").alias("doc_id"), "size", "source_size", "target", "taken")
 
 
@@ -156,8 +190,12 @@ o AS (SELECT arg_min(level, (fill, rank)) FILTER (level < fill) AS open_level FR
 t AS (SELECT source, source_size, CASE WHEN open_level IS NULL THEN cap ELSE least(cap, open_level * w) END::DOUBLE AS target FROM g, o),
 e AS (SELECT *, coalesce(floor(target / nullif(source_size, 0)), 0)::BIGINT AS epochs FROM t),
 x AS (SELECT k.*, source_size, target, epochs, round(target - epochs * source_size)::BIGINT AS rest FROM k JOIN e ON k.source IS NOT DISTINCT FROM e.source),
-y AS (SELECT *, sum(size) OVER (PARTITION BY source ORDER BY es_key ROWS UNBOUNDED PRECEDING) <= rest AS chosen FROM x),
-gap AS (SELECT source, any_value(rest) - coalesce(sum(size) FILTER (chosen), 0) AS gap FROM y GROUP BY 1),
-pick AS (SELECT y.source, arg_min(doc_id, (abs(gap - size), es_key)) AS doc_id FROM y JOIN gap ON y.source IS NOT DISTINCT FROM gap.source WHERE NOT chosen AND size > 0 AND abs(gap - size) < gap GROUP BY 1)
-SELECT y.doc_id, size, source_size, target, (size * (epochs + CASE WHEN chosen OR pick.doc_id IS NOT NULL THEN 1 ELSE 0 END))::BIGINT AS taken
-FROM y LEFT JOIN pick ON y.source IS NOT DISTINCT FROM pick.source AND y.doc_id = pick.doc_id"""
+y AS (SELECT *, row_number() OVER (PARTITION BY source ORDER BY es_key) AS place FROM x),
+walk AS (WITH RECURSIVE w(source, doc_id, place, gap, chosen) AS (SELECT DISTINCT source, NULL::BIGINT, 0::BIGINT, rest, false FROM x
+  UNION ALL SELECT y.source, y.doc_id, y.place, CASE WHEN y.size > 0 AND y.size <= w.gap THEN w.gap - y.size ELSE w.gap END, y.size > 0 AND y.size <= w.gap
+  FROM w JOIN y ON y.source IS NOT DISTINCT FROM w.source AND y.place = w.place + 1) SELECT * FROM w),
+z AS (SELECT y.*, walk.chosen FROM y JOIN walk ON y.doc_id = walk.doc_id),
+gap AS (SELECT source, min(gap) AS gap FROM walk GROUP BY 1),
+pick AS (SELECT z.source, arg_min(doc_id, (abs(gap - size), es_key)) AS doc_id FROM z JOIN gap ON z.source IS NOT DISTINCT FROM gap.source WHERE NOT chosen AND size > 0 AND abs(gap - size) < gap GROUP BY 1)
+SELECT z.doc_id, size, source_size, target, (size * (epochs + CASE WHEN chosen OR pick.doc_id IS NOT NULL THEN 1 ELSE 0 END))::BIGINT AS taken
+FROM z LEFT JOIN pick ON z.source IS NOT DISTINCT FROM pick.source AND z.doc_id = pick.doc_id"""

@@ -40,16 +40,21 @@ def near_components(texts):
     return components(texts, edges)
 
 
-def dedup_lines(rows):
+def dedup_lines(rows, long_runs=False):
     """[(id, text)] in order of id -> {id: text}."""
-    seen, gone, lines = {}, defaultdict(set), {}
+    seen, places, gone, lines = {}, [], defaultdict(set), {}
     for i, text in rows:
         lines[i] = text.split("\n")
         content = [n for n, x in enumerate(lines[i]) if words(x)]
-        for at in range(max(1, len(content) - 2) if content else 0):
-            window = tuple(lines[i][n] for n in content[at : at + 3])
-            if seen.setdefault(window, (i, at)) != (i, at):
-                gone[i].update(content[at : at + 3])
+        count = [len(words(lines[i][n])) for n in content]
+        runs = [(at, 3) for at in range(max(1, len(content) - 2) if content else 0)]
+        if long_runs:
+            runs += [(at, n) for n in (1, 2) if len(content) > n for at in range(len(content) - n + 1) if sum(count[at : at + n]) > 50]
+        places += [(i, at, content[at : at + n]) for at, n in runs]
+    for i, at, covered in sorted(places, key=lambda x: x[:2]):
+        window = tuple(lines[i][n] for n in covered)
+        if seen.setdefault(window, (i, at)) != (i, at):
+            gone[i].update(covered)
     return {i: "\n".join(x for n, x in enumerate(lines[i]) if n not in gone[i]) for i in lines}
 
 

@@ -86,6 +86,8 @@ def test_lines(spark, tiny, odd, odd_rows, none):
     assert no_python(out) and out.columns == [*docs.columns, "lines_removed"]
     want = ref.dedup_lines(sorted((r["doc_id"], r["text"]) for r in docs.collect()))
     assert {r["doc_id"]: r["text"] for r in out.collect()} == want
+    longer = ref.dedup_lines(sorted((r["doc_id"], r["text"]) for r in docs.collect()), long_runs=True)
+    assert {r["doc_id"]: r["text"] for r in line_dedup.query(spark, tiny).collect()} == longer != want
     got = line_dedup.dedup_lines(odd)
     assert got.count() == odd.count()
     texts = {r["doc_id"]: r["text"] for r in got.collect()}
@@ -160,6 +162,25 @@ def test_mix_fills_past_a_long_document(spark, tiny):
     assert max(miss(old, s) for s in sources) > 500 > max(miss(out, s) for s in sources)
 
 
+def test_mix_counts_repeated_rows(spark):
+    """Equal rows are taken one by one; a third of all rows may be equal."""
+    words = lambda n, tag: " ".join([tag] * n)
+    equal = [(1, words(7, "a"), "s")] * 101
+    out = _mixed(spark.createDataFrame(equal, "doc_id long, text string, source string").repartition(5))
+    assert sum(r["taken"] for r in out) in (1057, 1064) and out[0]["target"] == 1060.5 and {r["copies"] for r in out} == {1, 2}
+    ten = spark.createDataFrame([(5, words(10, "b"), "s")] * 100, "doc_id long, text string, source string").repartition(7)
+    assert sum(r["copies"] for r in _mixed(ten)) == 150 and mixing.apply_mix(ten).count() == 150
+    rows = [(1, words(10, "a"), "s")] * 40 + [(i, words(3 + i % 11, "b"), "s") for i in range(2, 70)] + [(None, words(4, "c"), None)] * 9 + [(None, words(4, "d"), None)]
+    docs = spark.createDataFrame([(*r, i) for i, r in enumerate(rows)], "doc_id long, text string, source string, uid int").repartition(6)
+    out = _mixed(docs)
+    for s in ("s", None):
+        some = [r for r in out if r["source"] == s]
+        assert abs(sum(r["taken"] for r in some) - some[0]["target"]) <= 2 and all(1 <= r["copies"] <= 2 for r in some)
+    taken = mixing.apply_mix(docs)
+    assert taken.columns == docs.columns and taken.count() == sum(r["copies"] for r in out)
+    assert taken.groupBy("uid").count().agg(F.max("count"), F.count("*")).first() == (2, len(rows))
+
+
 def test_mix_prefers_quality(spark):
     good, bad = "plain words here " * 5, "1# 2# 3# ## 5# " * 3
     docs = spark.range(2000).select(F.col("id").alias("doc_id"), F.when(F.col("id") % 2 == 0, good).otherwise(bad).alias("text"), F.lit("s").alias("source")).unionByName(spark.range(5000, 5300).select(F.col("id").alias("doc_id"), F.lit(good).alias("text"), F.lit("t").alias("source")))

@@ -130,7 +130,7 @@ def test_pipeline(spark, tiny):
     verdict = {r["doc_id"]: r["kept"] for r in quality_rules.query(spark, tiny).collect()}
     assert kept.columns == columns and {r["doc_id"] for r in kept.collect()} == {i for i, k in verdict.items() if k}
     lines = steps["lines"](spark, kept, tiny).cache()
-    want = ref.dedup_lines(sorted((r["doc_id"], r["text"]) for r in kept.collect()))
+    want = ref.dedup_lines(sorted((r["doc_id"], r["text"]) for r in kept.collect()), long_runs=True)
     assert lines.columns == columns and {r["doc_id"]: r["text"] for r in lines.collect()} == want
     assert lines.where("n_chars <> length(text)").isEmpty()
     single = steps["near_duplicates"](spark, lines, tiny).cache()
