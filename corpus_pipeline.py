@@ -20,7 +20,7 @@ def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Takes repeated passages out of the texts; every document stays."""
-    out = line_dedup.dedup_lines(docs).drop("lines_removed")
+    out = line_dedup.dedup_lines(docs, long_runs=True).drop("lines_removed")
     return out.withColumn("n_chars", F.length("text").cast("long")).select(*docs.columns)
 
 
