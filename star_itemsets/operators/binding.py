@@ -13,16 +13,17 @@ one part each may meet the same b.
 
 from __future__ import annotations
 
+import json
 from dataclasses import dataclass, field
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from star_itemsets.functions.itemsets import drop_one, last, prefix
 from star_itemsets.functions.tidlists import tl_collect, tl_intersect, tl_total
 from star_itemsets.sources.staging import stage
 
-ONE_SHOT_ROWS = 400_000_000
+ONE_SHOT_ROWS, ONE_SHOT_WIDTH = 400_000_000, 1000
 
 
 @dataclass
@@ -46,13 +47,18 @@ def bind_pairs(pair: DataFrame, left: DataFrame, right: DataFrame, minsup: int)
     return rows.groupBy("x", "y").agg(F.sum("cnt").alias("support")).where(F.col("support") >= minsup)
 
 
-def generate_candidates(level: DataFrame, prune_subsets: bool = True) -> DataFrame:
+def generate_candidates(level: DataFrame, prune_subsets: bool = True, alike: list[int] | None = None) -> DataFrame:
     """Sets one item larger, merged from two of ``level`` (itemset) that differ in the last item only.
 
-    With ``prune_subsets`` every subset with one item less must be in the level.
+    With ``prune_subsets`` every subset with one item less must be in the level. ``alike`` gives each item a number that it shares with
+    the items it never occurs with, the other values of its single-valued attribute; those aren't merged.
     """
     half = level.select(prefix(F.col("itemset")).alias("p"), last(F.col("itemset")).alias("x"))
-    merged = half.join(half.withColumnRenamed("x", "y"), "p").where("x < y").select(F.concat("p", F.array("x", "y")).alias("itemset"))
+    merged = half.join(half.withColumnRenamed("x", "y"), "p").where("x < y")
+    if alike:
+        number = F.from_json(F.lit(json.dumps(alike)), "array<int>")
+        merged = merged.where(F.get(number, F.col("x")) != F.get(number, F.col("y")))
+    merged = merged.select(F.concat("p", F.array("x", "y")).alias("itemset"))
     if not prune_subsets:
         return merged
     parts = merged.select("itemset", F.explode(drop_one(F.col("itemset"))).alias("part"))
@@ -99,38 +105,45 @@ def _by_bitmaps(candidates: DataFrame, reached: DataFrame, own: DataFrame) -> Da
 
 
 def bind(
-    compact: DataFrame, a: str, b: str, left: tuple[DataFrame, DataFrame], right: tuple[DataFrame, DataFrame], minsup: int, border: int,
-    max_len: int | None = None, engine: str = "relational", strategy: str = "auto", prune_subsets: bool = True, is_last: bool = False,
+    compact: DataFrame, a: str, b: str, left: tuple[DataFrame, DataFrame], right: tuple[DataFrame, DataFrame], minsup: int, span: tuple[int, int],
+    max_len: int | None = None, engine: str = "relational", strategy: str = "auto", prune_subsets: bool = True, is_last: bool = False, alike: list[int] | None = None,
 ) -> Bound:
-    """Bind the dimensions of keys ``a`` and ``b``; items from ``border`` on are the right one's.
+    """Bind the dimensions of keys ``a`` and ``b``; items within ``span`` (from, below) are the right one's.
 
     ``one_shot`` counts all pairs of local sets at once, ``levelwise`` grows mixed sets from those one item smaller;
-    ``auto`` takes one shot if that adds up at most ONE_SHOT_ROWS counters. A last bind keeps no members.
+    ``auto`` takes one shot if that adds up at most ONE_SHOT_ROWS counters, and ONE_SHOT_WIDTH for a pair of keys. A last bind keeps no
+    members.
     """
     (sets_a, in_a), (sets_b, in_b) = left, right
     pair = stage(compact.groupBy(F.col(a).alias("a"), F.col(b).alias("b")).agg(F.sum("cnt").alias("cnt")), "pair")
     in_a, in_b = (stage(m, "members") for m in (in_a, in_b))
     if strategy == "auto":
-        strategy = "one_shot" if engine == "relational" and _increments(pair, in_a, in_b) <= ONE_SHOT_ROWS else "levelwise"
+        most = min(ONE_SHOT_ROWS, ONE_SHOT_WIDTH * pair.count())
+        strategy = "one_shot" if engine == "relational" and _increments(pair, in_a, in_b) <= most else "levelwise"
     trace: list[dict] = []
     if strategy == "one_shot":
         rows = bind_pairs(pair, in_a, in_b, minsup)
         mixed = stage(rows if max_len is None else rows.where(F.size("x") + F.size("y") <= max_len), "mixed")
     else:
-        mixed = _levelwise(pair, sets_a, sets_b, in_a, in_b, minsup, border, max_len, engine, prune_subsets, trace)
-    joined = mixed.select(F.concat("x", "y").alias("itemset"), "support")
+        mixed = _levelwise(pair, sets_a, sets_b, in_a, in_b, minsup, span, max_len, engine, prune_subsets, trace, alike)
+    joined = mixed.select(_both(F.col("x"), F.col("y")).alias("itemset"), "support")
     sets = sets_a.select("itemset", "support").unionByName(sets_b.select("itemset", "support")).unionByName(joined)
     if is_last:
         return Bound(sets, None, compact, trace)
     return Bound(sets, rekey_lists(pair, in_a, in_b, mixed), derive_dimension(compact, a, b), trace)
 
 
+def _both(x: Column, y: Column) -> Column:
+    """Items are numbered in declared order, whatever the order of binding."""
+    return F.array_sort(F.concat(x, y))
+
+
 def _increments(pair: DataFrame, in_a: DataFrame, in_b: DataFrame) -> int:
     n = lambda m, k, c: m.groupBy(F.col("key").alias(k)).agg(F.count("*").alias(c))
     return pair.join(n(in_a, "a", "na"), "a").join(n(in_b, "b", "nb"), "b").agg(F.coalesce(F.sum(F.col("na") * F.col("nb")), F.lit(0))).first()[0]
 
 
-def _levelwise(pair, sets_a, sets_b, in_a, in_b, minsup, border, max_len, engine, prune_subsets, trace) -> DataFrame:
+def _levelwise(pair, sets_a, sets_b, in_a, in_b, minsup, span, max_len, engine, prune_subsets, trace, alike) -> DataFrame:
     """Mixed sets by size. The store of a size holds pure and mixed sets alike: a mixed set whose left part grows to two items
     has a pure parent."""
     single = lambda m: m.where(F.size("itemset") == 1)
@@ -145,15 +158,16 @@ def _levelwise(pair, sets_a, sets_b, in_a, in_b, minsup, border, max_len, engine
         pairs = xs.withColumn("one", F.lit(1)).join(single(sets_b).select(F.col("itemset").alias("y"), F.lit(1).alias("one")), "one").drop("one")
         found = count_candidates(pairs, pair, in_a, in_b, engine).where(F.col("support") >= minsup)
     level, out, size = stage(found, "level"), None, 2
+    is_right = lambda i: (i >= span[0]) & (i < span[1])
     while True:
         n = level.count()
         trace.append({"size": size, "mixed": n})
         out = level if out is None else out.unionByName(level)
         if not n or size == max_len:
             return out
-        store = pure.where(F.size("itemset") == size).unionByName(level.select(F.concat("x", "y").alias("itemset")))
-        merged = generate_candidates(store, prune_subsets)
-        x, y = F.filter("itemset", lambda i: i < border), F.filter("itemset", lambda i: i >= border)
+        store = pure.where(F.size("itemset") == size).unionByName(level.select(_both(F.col("x"), F.col("y")).alias("itemset")))
+        merged = generate_candidates(store, prune_subsets, alike)
+        x, y = F.filter("itemset", lambda i: ~is_right(i)), F.filter("itemset", is_right)
         candidates = stage(merged.select(x.alias("x"), y.alias("y")).where((F.size("x") > 0) & (F.size("y") > 0)), "candidates")
         trace[-1]["next_candidates"] = candidates.count()
         if not trace[-1]["next_candidates"]:
@@ -174,7 +188,7 @@ def rekey_lists(pair: DataFrame, in_a: DataFrame, in_b: DataFrame, mixed: DataFr
     keys = pair.select("a", "b", F.concat("a", "b").alias("key"))
     xs, ys = in_a.select(F.col("itemset").alias("x"), F.col("key").alias("a")), in_b.select(F.col("itemset").alias("y"), F.col("key").alias("b"))
     from_a, from_b = keys.join(xs, "a"), keys.join(ys, "b")
-    both = from_a.join(ys, "b").join(mixed.select("x", "y"), ["x", "y"]).select(F.concat("x", "y").alias("itemset"), "key")
+    both = from_a.join(ys, "b").join(mixed.select("x", "y"), ["x", "y"]).select(_both(F.col("x"), F.col("y")).alias("itemset"), "key")
     return from_a.select(F.col("x").alias("itemset"), "key").unionByName(from_b.select(F.col("y").alias("itemset"), "key")).unionByName(both)
 
 

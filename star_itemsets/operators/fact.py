@@ -12,13 +12,17 @@ from pyspark.sql import functions as F
 from star_itemsets.schema import StarSchema
 
 
+def keyed_fact(star: StarSchema) -> DataFrame:
+    """Keys as key_0, key_1, ... and fact attributes; all that is ever read of the fact."""
+    return star.fact.select(*[F.expr(star.links[d.name]).alias(f"key_{i}") for i, d in enumerate(star.dimensions)], *[F.expr(a.sql).alias(a.name) for a in star.fact_attributes])
+
+
 def reduced_fact(star: StarSchema) -> DataFrame:
-    """Keys and fact attributes of the rows that every dimension knows, as key_0, key_1, ... and fact columns.
+    """Rows of ``keyed_fact`` that every dimension knows.
 
     A row that points nowhere is in no join result, so it must vanish before anything is counted.
     """
-    rows = star.fact.select(*[F.expr(star.links[d.name]).alias(f"key_{i}") for i, d in enumerate(star.dimensions)], *[F.expr(a.sql).alias(a.name) for a in star.fact_attributes])
-    kept = rows
+    kept = keyed_fact(star)
     for i, d in enumerate(star.dimensions):
         known = d.frame.select(F.col(d.tid).alias(f"key_{i}"))
         kept = kept.join(known, f"key_{i}", "left_semi")
@@ -71,9 +75,3 @@ def tree_profile(compact: DataFrame, order: list[str]) -> DataFrame:
     nodes = compact.rollup(*order).agg(F.sum("cnt").alias("cnt"), F.grouping_id().alias("g"))
     level = F.lit(len(order)) - F.bit_count(F.col("g"))
     return nodes.where(level > 0).groupBy(level.cast("int").alias("level")).agg(F.count("*").alias("nodes"), F.sum("cnt").alias("cnt"))
-
-
-def derived_keys(compact: DataFrame, a: str, b: str) -> DataFrame:
-    """Two keys replaced by one, a level of the tree collapsed: (a, b) becomes a struct that needs no numbering."""
-    rest = [c for c in compact.columns if c not in (a, b, "cnt")]
-    return compact.groupBy(F.struct(a, b).alias("derived"), *rest).agg(F.sum("cnt").alias("cnt"))

@@ -14,7 +14,7 @@ from pyspark.sql import types as T
 
 from star_itemsets.schema import Attribute
 
-MAX_DRIVER_ITEMS = 200_000
+MAX_DRIVER_ITEMS, LITERAL_ITEMS = 200_000, 1000
 
 
 def _told_by(attribute: int):
@@ -41,11 +41,13 @@ def item_dictionary(frame: DataFrame, attributes: list[Attribute], weight: Colum
 
 @dataclass(frozen=True)
 class Dictionary:
-    """Frequent items in order; item numbers are places in it. ``owner``: for each the place of its dimension."""
+    """Frequent items in order; item numbers are places in it. ``owners``: for each the place of its dimension; ``places``: that of its
+    attribute in the star."""
 
     attrs: list[str]
     values: list[str]
     owners: list[int]
+    places: list[int]
 
     def __len__(self) -> int:
         return len(self.values)
@@ -65,6 +67,9 @@ class Dictionary:
         """The first item number of a dimension (where it would be, if it has none)."""
         return sum(o < owner for o in self.owners)
 
+    def first_of_attribute(self, place: int) -> int:
+        return sum(p < place for p in self.places)
+
     def split(self, itemset: Column, owners: list[int]) -> list[Column]:
         """How many items each of the dimensions gives to an itemset."""
         within = lambda lo, hi: lambda i: (i >= lo) & (i < hi)
@@ -92,16 +97,24 @@ def frequent_dictionary(weighted: list[DataFrame], attributes: list[list[Attribu
     if len(rows) > MAX_DRIVER_ITEMS:
         raise ValueError(f"more than {MAX_DRIVER_ITEMS} frequent items; raise minsup")
     names = [a.name for group in attributes for a in group]
-    return Dictionary([names[r["a"]] for r in rows], [r["v"] for r in rows], [r["d"] for r in rows])
+    return Dictionary([names[r["a"]] for r in rows], [r["v"] for r in rows], [r["d"] for r in rows], [r["a"] for r in rows])
 
 
-def numbered(items: Column, dictionary: Dictionary, names: list[str]) -> Column:
-    """Raw items as an ascending array of the numbers of frequent ones. The map is a literal inside the plan."""
+def numbered(items: Column, dictionary: Dictionary) -> Column:
+    """Raw items as an ascending array of the numbers of frequent ones, by a literal in the plan; for up to LITERAL_ITEMS items."""
     if not len(dictionary):
         return F.array().cast("array<int>")
-    place = {n: i for i, n in enumerate(names)}
-    by_attr: list[dict[str, int]] = [{} for _ in names]
-    for i, (a, v) in enumerate(zip(dictionary.attrs, dictionary.values, strict=True)):
-        by_attr[place[a]][v] = i
+    by_attr: list[dict[str, int]] = [{} for _ in range(max(dictionary.places) + 1)]
+    for i, (a, v) in enumerate(zip(dictionary.places, dictionary.values, strict=True)):
+        by_attr[a][v] = i
     table = F.from_json(F.lit(_json(by_attr)), "array<map<string,int>>")
     return F.array_sort(F.array_compact(F.transform(items, lambda i: F.try_element_at(F.get(table, i["a"]), i["v"]))))
+
+
+def numbered_rows(rows: DataFrame, key: str, dictionary: Dictionary) -> DataFrame:
+    """(key, numbers) from rows (key, items) with one row a key: frequent items by their numbers, ascending. A large dictionary is joined."""
+    if len(dictionary) <= LITERAL_ITEMS:
+        return rows.select(key, numbered(F.col("items"), dictionary).alias("numbers"))
+    known = rows.sparkSession.createDataFrame(list(zip(dictionary.places, dictionary.values, range(len(dictionary)), strict=True)), "a int, v string, number int")
+    told = rows.select(key, F.explode_outer("items").alias("i")).select(key, F.col("i.a").alias("a"), F.col("i.v").alias("v"))
+    return told.join(F.broadcast(known), ["a", "v"], "left").groupBy(key).agg(F.array_sort(F.collect_list("number")).alias("numbers"))  # at most MAX_DRIVER_ITEMS rows

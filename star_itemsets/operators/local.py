@@ -12,18 +12,20 @@ from pyspark.sql import functions as F
 from star_itemsets.functions.itemsets import last, prefix, subsets
 from star_itemsets.sources.staging import stage
 
-CUBE_ITEMS = 10
+CUBE_ITEMS = 6
 
 
-def mine_local(classes: DataFrame, minsup: int, max_len: int | None = None, method: str = "auto") -> tuple[DataFrame, DataFrame]:
+def mine_local(classes: DataFrame, minsup: int, max_len: int | None = None, method: str = "auto", alike: list[int] | None = None) -> tuple[DataFrame, DataFrame]:
     """(sets, members). ``cube`` counts all subsets of each class at once, ``vertical`` grows sets by intersecting
     lists of two sets that differ in one item, ``levelwise`` tests generated candidates by containment.
-    ``auto``: cube for classes of at most CUBE_ITEMS items.
+    ``auto``: cube for classes of at most CUBE_ITEMS items. ``alike``: see ``generate_candidates``.
     """
     if method == "auto":
         widest = classes.agg(F.max(F.size("items"))).first()[0] or 0
         method = "cube" if widest <= CUBE_ITEMS else "vertical"
-    return {"cube": _cube, "vertical": _vertical, "levelwise": _levelwise}[method](classes, minsup, max_len)
+    if method == "levelwise":
+        return _levelwise(classes, minsup, max_len, alike)
+    return {"cube": _cube, "vertical": _vertical}[method](classes, minsup, max_len)
 
 
 def _frequent(members: DataFrame, minsup: int) -> DataFrame:
@@ -55,21 +57,28 @@ def _vertical(classes: DataFrame, minsup: int, max_len: int | None) -> tuple[Dat
     return _union(sets, "itemset array<int>, support bigint", classes), _union(members, None, classes)
 
 
-def _levelwise(classes: DataFrame, minsup: int, max_len: int | None) -> tuple[DataFrame, DataFrame]:
+def _levelwise(classes: DataFrame, minsup: int, max_len: int | None, alike: list[int] | None) -> tuple[DataFrame, DataFrame]:
+    """A class holds a candidate if it holds the two sets that the candidate was merged from; so no class lists its subsets."""
     from star_itemsets.operators.binding import generate_candidates
 
-    found = stage(_frequent(classes.select(F.explode("items").alias("i"), "weight").select(F.array("i").alias("itemset"), "weight"), minsup), "level")
-    sets, size = [], 1
-    while not found.isEmpty():
+    held = classes.select(F.explode("items").alias("i"), "key", "weight").select(F.array("i").alias("itemset"), "key", "weight")
+    sets, members, size = [], [], 1
+    while True:
+        found = stage(_frequent(held, minsup), "level")
+        if found.isEmpty():
+            break
+        held = stage(held.join(found.select("itemset"), "itemset", "left_semi"), "held")
         sets.append(found)
+        members.append(held.select("itemset", "key"))
         if max_len == size:
             break
         size += 1
-        short = classes.where(F.size("items") >= size).select("weight", F.explode(subsets(F.col("items"), size)).alias("itemset")).where(F.size("itemset") == size)
-        found = stage(_frequent(short.join(generate_candidates(found.select("itemset")), "itemset", "left_semi"), minsup), "level")
-    all_sets = _union(sets, "itemset array<int>, support bigint", classes)
-    members = classes.select("key", F.explode(subsets(F.col("items"), max_len)).alias("itemset")).join(all_sets.select("itemset"), "itemset", "left_semi")
-    return all_sets, members.select("itemset", "key")
+        made = generate_candidates(found.select("itemset"), alike=alike)
+        but_last, but_one = prefix(F.col("made")), F.concat(F.slice("made", 1, F.size("made") - 2), F.array(last(F.col("made"))))
+        made = made.select(F.col("itemset").alias("made")).select("made", but_last.alias("itemset"), but_one.alias("other"))
+        half = held.join(made, "itemset").select("key", "weight", "made", "other")
+        held = half.join(held.select("key", F.col("itemset").alias("other")), ["key", "other"]).select(F.col("made").alias("itemset"), "key", "weight")
+    return _union(sets, "itemset array<int>, support bigint", classes), _union(members, None, classes)
 
 
 def _union(frames: list[DataFrame], schema: str | None, classes: DataFrame) -> DataFrame:

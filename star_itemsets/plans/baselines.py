@@ -5,8 +5,10 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from star_itemsets.operators.items import numbered, raw_items
-from star_itemsets.plans.mine import MiningResult, flattened, prepare
+from star_itemsets.operators.fact import reduced_fact, tid_counts
+from star_itemsets.operators.items import LITERAL_ITEMS, frequent_dictionary, numbered, numbered_rows, raw_items
+from star_itemsets.plans.measures import RunCost
+from star_itemsets.plans.mine import MiningResult, flattened
 from star_itemsets.schema import Attribute, StarSchema
 from star_itemsets.sources.staging import stage
 
@@ -20,14 +22,35 @@ def joined(star: StarSchema) -> DataFrame:
     return rows.select(*[a.name for a in star.all_attributes])
 
 
+def joined_bytes(star: StarSchema) -> DataFrame:
+    """(joined_bytes, joined_rows): size of the join's attribute values as text, from key counts and without the join."""
+    star = flattened(star)
+    fact = reduced_fact(star)
+    keys = [f"key_{i}" for i in range(len(star.dimensions))]
+    size = lambda attributes: sum((F.coalesce(F.octet_length(F.expr(a.sql).cast("string")), F.lit(0)) for a in attributes), F.lit(0)).cast("long")
+    total = lambda c: F.coalesce(F.sum(c), F.lit(0)).cast("long").alias("bytes")
+    out = fact.agg(total(size([Attribute(a.name) for a in star.fact_attributes])), F.count("*").alias("rows"))
+    counts = tid_counts(fact, keys) if keys else None
+    for k, d in zip(keys, star.dimensions, strict=True):
+        wide = d.frame.select(F.col(d.tid).alias("tid"), size(d.attributes).alias("size"))
+        held = counts.where(F.col("dimension") == k).join(wide, "tid")
+        out = out.unionByName(held.agg(total(F.col("cnt") * F.col("size")), F.lit(0).cast("long").alias("rows")))
+    return out.agg(F.sum("bytes").alias("joined_bytes"), F.sum("rows").alias("joined_rows"))
+
+
 def _transactions(star: StarSchema, minsup: int) -> tuple[DataFrame, MiningResult]:
-    """The staged join as rows of item numbers; the dictionary is the one of the star."""
-    p = prepare(star, minsup, order="given")
-    flat = flattened(star)
-    rows = joined(star)
-    attributes = [Attribute(a.name) for a in flat.all_attributes]
-    items = numbered(raw_items(rows, attributes, 0), p.dictionary, [a.name for a in attributes])
-    return stage(rows.select(items.alias("items")), "joined"), MiningResult(None, p.dictionary, p.names)
+    """The staged join as rows of item numbers, by a dictionary that is counted from it."""
+    rows, cost = joined(star), RunCost()
+    attributes = [Attribute(a.name) for a in star.all_attributes]
+    with cost.phase("join"):
+        raw = stage(rows.select(raw_items(rows, attributes, 0).alias("items")), "joined")
+    with cost.phase("mine"):
+        dictionary = frequent_dictionary([raw.select("items", F.lit(1).alias("weight"))], [attributes], minsup)
+        if len(dictionary) <= LITERAL_ITEMS:
+            items = raw.select(numbered(F.col("items"), dictionary).alias("items"))
+        else:
+            items = numbered_rows(raw.withColumn("row", F.monotonically_increasing_id()), "row", dictionary).select(F.col("numbers").alias("items"))
+    return items, MiningResult(None, dictionary, ["joined"], cost=cost)
 
 
 def join_then_fpgrowth(star: StarSchema, minsup: int) -> MiningResult:
@@ -39,8 +62,9 @@ def join_then_fpgrowth(star: StarSchema, minsup: int) -> MiningResult:
     if not n or minsup > n:
         result.sets = rows.sparkSession.createDataFrame([], "itemset array<int>, support bigint")
         return result
-    model = FPGrowth(itemsCol="items", minSupport=(minsup - 0.5) / n).fit(rows)
-    result.sets = model.freqItemsets.select(F.array_sort("items").alias("itemset"), F.col("freq").alias("support"))
+    with result.cost.phase("mine"):
+        model = FPGrowth(itemsCol="items", minSupport=(minsup - 0.5) / n).fit(rows)
+        result.sets = model.freqItemsets.select(F.array_sort("items").alias("itemset"), F.col("freq").alias("support"))
     return result
 
 
@@ -49,8 +73,9 @@ def join_then_levelwise(star: StarSchema, minsup: int) -> MiningResult:
     from star_itemsets.operators.local import mine_local
 
     rows, result = _transactions(star, minsup)
-    classes = rows.select(F.col("items").alias("key"), "items", F.lit(1).cast("long").alias("weight"))
-    result.sets = mine_local(classes, minsup, None, "levelwise")[0].select("itemset", "support")
+    with result.cost.phase("mine"):
+        classes = rows.groupBy("items").agg(F.count("*").alias("weight")).select(F.col("items").alias("key"), "items", "weight")
+        result.sets = mine_local(stage(classes, "classes"), minsup, None, "levelwise")[0].select("itemset", "support")
     return result
 
 

@@ -2,10 +2,12 @@
 
 from __future__ import annotations
 
+import os
 import time
 from collections.abc import Callable
 from contextlib import contextmanager
 from dataclasses import dataclass, field
+from pathlib import Path
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -60,6 +62,22 @@ def modelled_io_seconds(bytes_: int, scans: int = 1, rate: int = DISK_RATE) -> f
     return bytes_ * scans / rate
 
 
+def cpu_seconds() -> float:
+    """User and system seconds of this process and of all below it: the JVM and Python workers of a local master."""
+    parent, ticks = {}, {}
+    for p in Path("/proc").glob("[0-9]*"):
+        try:
+            fields = (p / "stat").read_text().rpartition(")")[2].split()
+        except OSError:
+            continue
+        parent[int(p.name)], ticks[int(p.name)] = int(fields[1]), sum(map(int, fields[11:13]))
+    mine, found = {os.getpid()}, {os.getpid()}
+    while found:
+        found = {p for p, up in parent.items() if up in mine} - mine
+        mine |= found
+    return sum(ticks.get(p, 0) for p in mine) / os.sysconf("SC_CLK_TCK")
+
+
 def list_bytes(members: DataFrame, itemset: str = "itemset") -> DataFrame:
     """Bytes of sparse tid-lists: 16 for each entry (tid and count)."""
     return members.agg((F.count("*") * 16).cast("long").alias("list_bytes"))

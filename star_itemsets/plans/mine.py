@@ -1,9 +1,10 @@
 """Mining a star: condense, mine each dimension, bind one after another.
 
-At most two scans of the fact read its keys: one counts them for the items' supports, one condenses it after keys are
-replaced by what matters of them. In ``class`` mode that is the set of frequent items a key holds: keys with the same
+Two scans of the fact read its keys: one counts them all, by grouping sets, for the items' supports; one condenses the fact after keys
+are replaced by what matters of them. In ``class`` mode that is the set of frequent items a key holds: keys with the same
 frequent items are interchangeable, so the condensed fact is bounded by combinations of frequent items, whatever the size
-of the dimensions. ``tid`` mode keeps the keys.
+of the dimensions. ``tid`` mode keeps the keys. A condensed fact of up to DEPTH_ROWS rows is mined inside tasks, depth first over all
+dimensions; a larger one by distributed bindings.
 """
 
 from __future__ import annotations
@@ -15,23 +16,32 @@ from pyspark.sql import functions as F
 from pyspark.sql.types import ArrayType
 
 from star_itemsets.operators.binding import bind, binding_order
-from star_itemsets.operators.fact import reduced_fact
-from star_itemsets.operators.items import Dictionary, frequent_dictionary, numbered, raw_items
+from star_itemsets.operators.depth_first import mine_depth_first
+from star_itemsets.operators.fact import keyed_fact, reduced_fact
+from star_itemsets.operators.items import LITERAL_ITEMS, Dictionary, frequent_dictionary, numbered, numbered_rows, raw_items
 from star_itemsets.operators.local import CUBE_ITEMS, mine_local
-from star_itemsets.schema import Attribute, StarSchema
+from star_itemsets.plans.measures import RunCost
+from star_itemsets.schema import Attribute, Dimension, StarSchema
 from star_itemsets.sources.staging import stage
 
-FACT = "fact"
+FACT, FACT_ITEMS = "fact", "fact_items"
+DEPTH_ROWS = 1_000_000
 
 
 @dataclass
 class Arm:
-    """A dimension in binding terms: its name, attributes, and frame of (link, raw items), or none for fact attributes."""
+    """A dimension in binding terms: its name, attributes, and rows (link, raw items); the fact attributes have none.
+
+    ``parts``: numbers of attributes of the dimensions it is derived from, several for an arm of a snowflake.
+    """
 
     name: str
     attributes: list[Attribute]
     rows: DataFrame | None
-    link: str | None
+    link: str
+    first: int
+    parts: list[int]
+    narrow: bool
 
 
 @dataclass
@@ -40,8 +50,13 @@ class Prepared:
     compact: DataFrame  # k0, k1, ..., cnt, in the order of ``names``
     classes: list[DataFrame]  # (key, items, weight) by dimension
     names: list[str]
-    borders: list[int]
-    methods: list[str]  # cube where no class can be wide, else auto
+    order: list[int]  # of binding
+    arms: list[Arm]
+    alike: list[int]  # for each item a number shared with the other values of its single-valued attribute
+
+    def span(self, arm: int) -> tuple[int, int]:
+        """The dimension's item numbers: from, below."""
+        return self.dictionary.first_of(arm), self.dictionary.first_of(arm + 1)
 
 
 @dataclass
@@ -51,6 +66,7 @@ class MiningResult:
     names: list[str]
     trace: list[dict] = field(default_factory=list)
     prepared: Prepared | None = None
+    cost: RunCost = field(default_factory=RunCost)  # wall seconds of ``prepare``, ``local`` and ``global`` mining
 
     def itemsets(self) -> DataFrame:
         """(itemset, k, support) with canonical text."""
@@ -72,19 +88,8 @@ class MiningResult:
         return out
 
 
-def arms_of(star: StarSchema) -> list[Arm]:
-    """Base dimensions of a star or snowflake, in declared order; inner ones are reached through their arm's rows."""
-    star.validate()
-    out: list[Arm] = []
-    for i, d in enumerate(star.dimensions):
-        out.append(Arm(d.name, d.attributes, d.frame, f"key_{i}"))
-    if star.fact_attributes:
-        out.append(Arm(FACT, star.fact_attributes, None, None))
-    return out
-
-
 def flattened(star: StarSchema) -> StarSchema:
-    """A snowflake as a star of its base dimensions.
+    """A snowflake as a star of its base dimensions; for the join, and as the other way to mine one.
 
     Leaves first: the inner fact's keys are resolved by key-only joins, so that supports inside it are weighted by the
     outer fact; no attribute is joined to a fact.
@@ -97,103 +102,176 @@ def flattened(star: StarSchema) -> StarSchema:
         inner = flattened(d.inner)
         keys = inner.fact.select(F.col(d.tid).alias(f"__{d.name}"), *[F.expr(inner.links[x.name]).alias(f"__{x.name}") for x in inner.dimensions])
         fact = fact.join(keys, F.expr(star.links[d.name]) == F.col(f"__{d.name}"))
-        links[d.name] = f"__{d.name}"
-        links |= {x.name: f"__{x.name}" for x in inner.dimensions}
-        dims += ([replace(d, inner=None)] if d.attributes else []) + inner.dimensions
-        if not d.attributes:
-            links.pop(d.name)
+        own = replace(d, inner=None, frame=inner.fact, attributes=d.attributes)
+        tail = Dimension(f"{d.name} fact", inner.fact, d.tid, inner.fact_attributes)
+        links.pop(d.name)
+        links |= {x.name: f"__{d.name}" for x in (own, tail) if x.attributes} | {x.name: f"__{x.name}" for x in inner.dimensions}
+        dims += [own] * bool(own.attributes) + inner.dimensions + [tail] * bool(tail.attributes)
     return StarSchema(fact, links, dims, star.fact_attributes, star.dangling)
 
 
-def prepare(star: StarSchema, minsup: int, collapse: str = "class", order: str | list[str] = "size") -> Prepared:
+def _rows(d: Dimension, link: str, first: int) -> tuple[DataFrame, list[int]]:
+    """(link, items) of a dimension, and the numbers of attributes of the dimensions that it is derived from.
+
+    An arm of a snowflake is the inner fact with its keys replaced by the items they stand for, as one derived dimension.
+    """
+    if d.inner is None:
+        return d.frame.select(F.col(d.tid).alias(link), raw_items(d.frame, d.attributes, first).alias("items")), [len(d.attributes)]
+    inner, at, parts = d.inner, first + len(d.attributes), [len(d.attributes)]
+    last = at + len(inner.all_attributes) - len(inner.fact_attributes)
+    own = [raw_items(inner.fact, d.attributes, first).alias("own"), raw_items(inner.fact, inner.fact_attributes, last).alias("tail")]
+    keys = [f"{link}_{i}" for i in range(len(inner.dimensions))]
+    out = inner.fact.select(F.col(d.tid).alias(link), *own, *[F.expr(inner.links[x.name]).alias(k) for x, k in zip(inner.dimensions, keys, strict=True)])
+    for x, k in zip(inner.dimensions, keys, strict=True):
+        rows, made = _rows(x, k, at)
+        out = out.join(rows.withColumnRenamed("items", f"items_{k}"), k)
+        at, parts = at + sum(made), parts + made
+    items = F.concat("own", *[f"items_{k}" for k in keys], "tail")
+    return out.select(link, items.alias("items")), [n for n in [*parts, len(inner.fact_attributes)] if n]
+
+
+def arms_of(star: StarSchema) -> list[Arm]:
+    """The dimensions of a star or snowflake in declared order, the fact attributes last."""
+    out: list[Arm] = []
+    first = 0
+    for i, d in enumerate(star.dimensions):
+        rows, parts = _rows(d, f"key_{i}", first)
+        attributes = d.attributes + (d.inner.all_attributes if d.inner else [])
+        out.append(Arm(d.name, attributes, rows, f"key_{i}", first, parts, d.inner is None and len(attributes) <= CUBE_ITEMS and not any(_multi_valued(d))))
+        first += len(attributes)
+    if star.fact_attributes:
+        own = Dimension(FACT, star.fact, "", star.fact_attributes)
+        out.append(Arm(FACT, star.fact_attributes, None, FACT_ITEMS, first, [len(star.fact_attributes)], len(star.fact_attributes) <= CUBE_ITEMS and not any(_multi_valued(own))))
+    return out
+
+
+def _multi_valued(d: Dimension) -> list[bool]:
+    """For each attribute of a dimension, as declared, whether it is an array."""
+    arrays = lambda frame, attributes: [isinstance(f.dataType, ArrayType) for f in frame.select(*[F.expr(a.sql).alias(f"x{i}") for i, a in enumerate(attributes)]).schema]
+    out = arrays(d.frame, d.attributes)
+    if d.inner:
+        for x in d.inner.dimensions:
+            out += _multi_valued(x)
+        out += arrays(d.inner.fact, d.inner.fact_attributes)
+    return out
+
+
+def prepare(star: StarSchema, minsup: int, collapse: str = "class", order: str | list[str] = "given", snowflake: str = "leaves") -> Prepared:
     """Dictionary, condensed fact and classes. Local supports come from the reduced fact, never from dimension rows."""
-    star = flattened(star)
+    star.validate()
+    if snowflake == "flat":
+        star = flattened(star)
     arms = arms_of(star)
-    fact = reduced_fact(star)
-    if isinstance(order, str):
-        sizes = [a.rows.count() if a.rows is not None else 1 << 62 for a in arms] if order == "size" else list(range(len(arms)))
-        arms = [arms[i] for i in binding_order(sizes)]
-    else:
-        arms = sorted(arms, key=lambda a: order.index(a.name))
-    # items keep the declared order of attributes, whatever the order of binding: each arm starts at its own number
-    names, firsts = [a.name for arm in arms for a in arm.attributes], []
-    at = 0
-    for arm in arms:
-        firsts.append(at)
-        at += len(arm.attributes)
-    weighted, raw = [], []
-    for arm, first in zip(arms, firsts, strict=True):
-        if arm.rows is None:
-            rows = fact.select(raw_items(fact, [Attribute(a.name) for a in arm.attributes], first).alias("items"))
-            weighted.append(rows.groupBy("items").agg(F.count("*").alias("weight")))
-            raw.append(None)
-            continue
-        dim = next(d for d in star.dimensions if d.name == arm.name)
-        rows = arm.rows.select(F.col(dim.tid).alias(arm.link), raw_items(arm.rows, arm.attributes, first).alias("items"))
-        counts = fact.groupBy(arm.link).agg(F.count("*").alias("weight"))
-        weighted.append(rows.join(counts, arm.link).select("items", "weight"))
-        raw.append(rows)
-    dictionary = frequent_dictionary(weighted, [arm.attributes for arm in arms], minsup)
-    keyed = fact
-    kinds = []
-    for i, (arm, first, rows) in enumerate(zip(arms, firsts, raw, strict=True)):
-        if rows is None:
-            items = raw_items(fact, [Attribute(a.name) for a in arm.attributes], first)
-            keyed = keyed.withColumn(f"k{i}", numbered(items, dictionary, names))
-            kinds.append(None)
-        elif collapse == "class":
-            keyed = keyed.join(rows.select(arm.link, numbered(F.col("items"), dictionary, names).alias(f"k{i}")), arm.link)
-            kinds.append(None)
+    links = [a.link for a in arms]
+
+    def keys_of(fact: DataFrame) -> DataFrame:
+        tail = [raw_items(fact, [Attribute(a.name) for a in star.fact_attributes], arms[-1].first).alias(FACT_ITEMS)] if star.fact_attributes else []
+        return fact.select(*links[: len(star.dimensions)], *tail)
+
+    counted = keys_of(reduced_fact(star)).groupingSets([[x] for x in links], *links).agg(F.count("*").alias("weight"), F.grouping_id().alias("g"))
+    counted = stage(counted, "counts")
+    of_arm = lambda i: (1 << len(arms)) - 1 - (1 << (len(arms) - 1 - i))
+    counts = [counted.where(F.col("g") == of_arm(i)).select(F.col(x), "weight") for i, x in enumerate(links)]
+    weighted = [c.select(F.col(FACT_ITEMS).alias("items"), "weight") if a.rows is None else a.rows.join(c, a.link).select("items", "weight") for a, c in zip(arms, counts, strict=True)]
+    dictionary = frequent_dictionary(weighted, [a.attributes for a in arms], minsup)
+    numbers = []
+    for a, c in zip(arms, counts, strict=True):
+        rows = a.rows if a.rows is not None else c.select(a.link, F.col(a.link).alias("items"))
+        numbers.append(numbered_rows(rows, a.link, dictionary))
+    keyed = keys_of(keyed_fact(star)) if collapse == "class" else keys_of(reduced_fact(star))
+    tid = lambda i, a: F.array(F.concat(F.lit(f"{i}:"), F.col(a.link).cast("string")))
+    for i, (a, n) in enumerate(zip(arms, numbers, strict=True)):
+        if a.rows is None and len(dictionary) <= LITERAL_ITEMS:
+            keyed = keyed.withColumn(f"k{i}", numbered(F.col(a.link), dictionary))
+        elif collapse == "class" or a.rows is None:  # a key without a row goes
+            keyed = keyed.join(n.withColumnRenamed("numbers", f"k{i}"), a.link)
         else:
-            keyed = keyed.withColumn(f"k{i}", F.array(F.concat(F.lit(f"{i}:"), F.col(arm.link).cast("string"))))
-            kinds.append(rows.select(F.array(F.concat(F.lit(f"{i}:"), F.col(arm.link).cast("string"))).alias("key"), numbered(F.col("items"), dictionary, names).alias("items")))
-    if collapse != "class":
-        for i, kind in enumerate(kinds):
-            if kind is None:
-                keyed = keyed.withColumn(f"k{i}", F.array(F.concat(F.lit(f"{i}:"), F.concat_ws(",", f"k{i}"))))
-                kinds[i] = keyed.select(F.col(f"k{i}").alias("key"), F.transform(F.filter(F.split(F.element_at(f"k{i}", 1), "[:,]"), lambda x, j: (j > 0) & (x != "")), lambda x: x.cast("int")).alias("items")).distinct()
+            keyed = keyed.withColumn(f"k{i}", tid(i, a))
+        if collapse != "class" and a.rows is None:
+            keyed = keyed.withColumn(f"k{i}", F.transform(f"k{i}", lambda x, i=i: F.concat(F.lit(f"{i}:"), x.cast("string"))))
     compact = stage(keyed.groupBy(*[f"k{i}" for i in range(len(arms))]).agg(F.count("*").alias("cnt")), "compact")
     classes = []
-    for i, kind in enumerate(kinds):
+    for i, (a, n) in enumerate(zip(arms, numbers, strict=True)):
         weights = compact.groupBy(F.col(f"k{i}").alias("key")).agg(F.sum("cnt").alias("weight"))
-        classes.append(stage(weights.withColumn("items", F.col("key")) if kind is None else weights.join(kind, "key"), "classes"))
-    narrow = [len(a.attributes) <= CUBE_ITEMS and not _has_arrays(a.rows if a.rows is not None else star.fact, a.attributes) for a in arms]
-    return Prepared(dictionary, compact, classes, [a.name for a in arms], [dictionary.first_of(i) for i in range(len(arms) + 1)], ["cube" if n else "auto" for n in narrow])
+        if collapse == "class":
+            weights = weights.withColumn("items", F.col("key"))
+        elif a.rows is None:
+            weights = weights.withColumn("items", F.transform("key", lambda x: F.split_part(x, F.lit(":"), F.lit(2)).cast("int")))
+        else:
+            weights = weights.join(n.select(tid(i, a).alias("key"), F.col("numbers").alias("items")), "key")
+        classes.append(weights.select("key", "items", "weight"))
+    names = [a.name for a in arms]
+    if order == "size":
+        seen = dict(counted.groupBy("g").count().collect())
+        places = binding_order([seen.get(of_arm(i), 0) if a.rows is not None else 1 << 62 for i, a in enumerate(arms)])
+    else:
+        places = list(range(len(arms))) if order == "given" else [names.index(x) for x in order]
+    many = [m for d in star.dimensions for m in _multi_valued(d)] + _multi_valued(Dimension(FACT, star.fact, "", star.fact_attributes))
+    alike = [-1 - i if many[p] else p for i, p in enumerate(dictionary.places)]
+    return Prepared(dictionary, compact, classes, names, places, arms, alike)
 
 
-def _has_arrays(frame: DataFrame, attributes: list[Attribute]) -> bool:
-    return any(isinstance(f.dataType, ArrayType) for f in frame.select(*[F.expr(a.sql).alias(a.name) for a in attributes]).schema)
+def _mined_arm(p: Prepared, i: int, minsup: int, max_len: int | None, method: str, **options) -> tuple[DataFrame, DataFrame]:
+    """(sets, members) of one dimension; those that an arm of a snowflake is derived from are bound first, from the leaves."""
+    arm, classes = p.arms[i], stage(p.classes[i], "classes")
+    if len(arm.parts) == 1:
+        return mine_local(classes, minsup, max_len, "cube" if method == "auto" and arm.narrow else method, p.alike)
+    ends = [arm.first + sum(arm.parts[:j]) for j in range(len(arm.parts) + 1)]
+    spans = [(p.dictionary.first_of_attribute(a), p.dictionary.first_of_attribute(b)) for a, b in zip(ends, ends[1:], strict=False)]
+    inside = lambda lo, hi: lambda x: (x >= lo) & (x < hi)
+    compact = classes.groupBy(*[F.filter("items", inside(*s)).alias(f"k{j}") for j, s in enumerate(spans)]).agg(F.sum("weight").alias("cnt"))
+    parts = [compact.groupBy(F.col(f"k{j}").alias("key")).agg(F.sum("cnt").alias("weight")).withColumn("items", F.col("key")) for j in range(len(spans))]
+    mined = [mine_local(stage(c, "classes"), minsup, max_len, method, p.alike) for c in parts]
+    sets, members = mined[0]
+    compact = stage(compact, "compact")
+    for j in range(1, len(spans)):
+        bound = bind(compact, "k0", f"k{j}", (sets, members), mined[j], minsup, spans[j], max_len, alike=p.alike, **options)
+        sets, members, compact = bound.sets, bound.members, bound.compact
+    told = classes.select("key", F.col("items").alias("in_items"))
+    members = members.withColumnRenamed("key", "in_items").join(told, "in_items").select("itemset", "key")
+    return stage(sets, "sets"), members
 
 
 def mine_star(
-    star: StarSchema, minsup: int, *, max_len: int | None = None, engine: str = "relational", collapse: str = "class", order: str | list[str] = "given",
-    strategy: str = "auto", local: str = "auto", prune_subsets: bool = True,
+    star: StarSchema, minsup: int, *, max_len: int | None = None, engine: str = "relational", collapse: str = "class", order: str | list[str] = "size",
+    strategy: str = "auto", local: str = "auto", prune_subsets: bool = True, snowflake: str = "leaves",
 ) -> MiningResult:
     """All frequent itemsets of the natural join of a star or snowflake (support of at least ``minsup``).
 
-    ``order``: ``size`` (increasing number of rows), ``given``, or names of dimensions. Left-deep: every bind adds one base
-    dimension to what is bound.
+    ``order`` of binding: ``size`` (increasing number of keys), ``given``, or names of dimensions; items keep the declared order. Left-deep:
+    every bind adds one dimension to what is bound. ``strategy``: ``depth_first`` in tasks, ``one_shot``, ``levelwise``; ``auto`` takes
+    the first for a condensed fact of up to DEPTH_ROWS rows where no other option asks for a binding. ``snowflake``: ``leaves`` mines
+    an inner fact first and treats the result as one derived dimension, ``flat`` binds all base dimensions to the outer fact.
     """
     if minsup < 1:
         raise ValueError("minsup must be at least 1")
-    p = prepare(star, minsup, collapse, order)
-    methods = p.methods if local == "auto" else [local] * len(p.names)
-    sets, members = mine_local(p.classes[0], minsup, max_len, methods[0])
-    compact, trace = p.compact, []
-    for i in range(1, len(p.names)):
-        right = mine_local(p.classes[i], minsup, max_len, methods[i])
-        bound = bind(compact, "k0", f"k{i}", (sets, members), right, minsup, p.borders[i], max_len, engine, strategy, prune_subsets, i == len(p.names) - 1)
-        sets, members, compact = bound.sets, bound.members, bound.compact
-        trace.append({"bound": p.names[: i + 1], "levels": bound.trace})
-    return MiningResult(sets, p.dictionary, p.names, trace, p)
+    cost = RunCost()
+    with cost.phase("prepare"):
+        p = prepare(star, minsup, collapse, order, snowflake)
+        plain = (engine, collapse, local) == ("relational", "class", "auto")
+        if strategy == "auto" and plain and p.compact.count() <= DEPTH_ROWS:
+            strategy = "depth_first"
+    if strategy == "depth_first":
+        if not plain:
+            raise ValueError("depth_first has neither engines nor local methods, and works on classes")
+        with cost.phase("global"):
+            parts = min(32, max(1, star.fact.sparkSession.sparkContext.defaultParallelism))
+            sets = stage(mine_depth_first(p.compact, len(p.arms), minsup, max_len, parts), "sets")
+        return MiningResult(sets, p.dictionary, p.names, [], p, cost)
+    options = {"engine": engine, "strategy": strategy, "prune_subsets": prune_subsets}
+    with cost.phase("local"):
+        mined = {i: _mined_arm(p, i, minsup, max_len, local, **options) for i in p.order}
+    with cost.phase("global"):
+        sets, members = mined[p.order[0]]
+        compact, trace, left = p.compact.withColumnRenamed(f"k{p.order[0]}", "left"), [], [p.names[p.order[0]]]
+        for i in p.order[1:]:
+            bound = bind(compact, "left", f"k{i}", (sets, members), mined[i], minsup, p.span(i), max_len, is_last=i == p.order[-1], alike=p.alike, **options)
+            sets, members, compact = bound.sets, bound.members, bound.compact
+            left.append(p.names[i])
+            trace.append({"bound": list(left), "levels": bound.trace})
+    return MiningResult(sets, p.dictionary, p.names, trace, p, cost)
 
 
 def in_declared_order(result: MiningResult, star: StarSchema) -> DataFrame:
-    """(itemset, k, support) with items in the declared order of attributes, for results of any binding order."""
-    rank = {a.name: i for i, a in enumerate(star.all_attributes)}
-    place = sorted(range(len(result.dictionary)), key=lambda i: (rank[result.dictionary.attrs[i]], i))
-    number = {old: new for new, old in enumerate(place)}
-    moved = Dictionary([result.dictionary.attrs[i] for i in place], [result.dictionary.values[i] for i in place], [0] * len(place))
-    ranks = F.array(*[F.lit(number[i]) for i in range(len(place))]) if place else F.array().cast("array<int>")
-    items = F.array_sort(F.transform("itemset", lambda i: F.get(ranks, i)))
-    return result.sets.select(moved.text(items).alias("itemset"), F.size("itemset").alias("k"), "support")
+    """(itemset, k, support) with items in the declared order of attributes; whatever the order of binding, they are in it."""
+    return result.itemsets()

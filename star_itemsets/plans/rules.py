@@ -33,8 +33,8 @@ def cross_only(rules: DataFrame, dictionary: Dictionary, dimensions: int) -> Dat
     return rules.where(sum((F.when(c > 0, 1).otherwise(0) for c in n), F.lit(0)) >= 2)
 
 
-def rules_text(rules: DataFrame, dictionary: Dictionary) -> DataFrame:
-    return rules.select(dictionary.text(F.col("x")).alias("antecedent"), dictionary.text(F.col("y")).alias("consequent"), "support", "confidence")
+def rules_text(rules: DataFrame, dictionary: Dictionary, *more: str) -> DataFrame:
+    return rules.select(dictionary.text(F.col("x")).alias("antecedent"), dictionary.text(F.col("y")).alias("consequent"), "support", "confidence", *more)
 
 
 def maximal(sets: DataFrame) -> DataFrame:

@@ -8,7 +8,7 @@ from __future__ import annotations
 
 from dataclasses import dataclass, field, replace
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from star_itemsets.schema import Attribute, Dimension, StarSchema
@@ -76,6 +76,21 @@ class Spec:
     def minsup_sql(self, per_mille: int) -> str:
         return f"(SELECT greatest(2, count(*) * {per_mille} // 1000) FROM ({duck_sql(self.fact_duck or self.fact)}))"
 
+    def levels_sql(self, per_mille: int, most: int) -> str:
+        """(itemset, k, support) of the frequent itemsets of up to ``most`` items over the join, level by level; for many attributes."""
+        rows = f"SELECT row_number() OVER () AS r, * FROM ({self.joined_sql()})"
+        items = " UNION ALL ".join(f"SELECT r, {i} AS a, '{n}=' || {n} AS t FROM rows_ WHERE {n} IS NOT NULL" for i, n in enumerate(self.names))
+        least = f"least AS MATERIALIZED (SELECT {self.minsup_sql(per_mille)} AS least)"
+        parts = [f"rows_ AS MATERIALIZED ({rows})", least, f"v AS ({items})"]
+        parts.append("f1 AS MATERIALIZED (SELECT row_number() OVER () AS s, t AS itemset, n AS support FROM (SELECT t, count(*) AS n FROM v GROUP BY t HAVING count(*) >= (SELECT least FROM least)))")
+        parts.append("m1 AS MATERIALIZED (SELECT r, a, s FROM v JOIN f1 ON t = itemset)")
+        for k in range(2, most + 1):
+            met = f"m{k - 1} x JOIN m1 y ON y.r = x.r AND y.a > x.a"
+            found = f"SELECT x.s AS p, y.s AS i, count(*) AS support FROM {met} GROUP BY x.s, y.s HAVING count(*) >= (SELECT least FROM least)"
+            parts.append(f"f{k} AS MATERIALIZED (SELECT row_number() OVER () AS s, c.p, c.i, z.itemset || '&' || o.itemset AS itemset, c.support FROM ({found}) c JOIN f{k - 1} z ON z.s = c.p JOIN f1 o ON o.s = c.i)")
+            parts.append(f"m{k} AS MATERIALIZED (SELECT x.r, y.a, f.s FROM {met} JOIN f{k} f ON f.p = x.s AND f.i = y.s)")
+        return f"WITH {', '.join(parts)} " + " UNION ALL ".join(f"SELECT itemset, {k} AS k, support FROM f{k}" for k in range(1, most + 1))
+
     def cube_sql(self, per_mille: int, attrs: list[str] | None = None) -> str:
         """(itemset, k, support) of all frequent itemsets over some of the attributes, by an iceberg cube over the join."""
         names = attrs or self.names
@@ -113,6 +128,8 @@ def with_attrs(d: Dim, *names: str) -> Dim:
 
 REAL = Spec(LINEITEM, (PART, SUPPLIER, ORDERS))
 PART_SUPPLIER = Spec(LINEITEM, (PART, SUPPLIER))
+FACT_ONLY = Spec(LINEITEM, (), (both("l_returnflag"), both("l_linestatus"), BINS["qty_bin"], BINS["disc_pct"]))
+PART_NAMES = Spec(LINEITEM, (replace(PART, attrs=(both("word", "split(p_name, ' ')"), BINS["p_size_bin"])),))
 FACT_ATTRS = Spec(
     LINEITEM,
     (with_attrs(PART, "p_type", "p_size_bin"), with_attrs(SUPPLIER, "s_region", "s_bal"), with_attrs(ORDERS, "o_orderstatus", "o_orderpriority")),
@@ -207,17 +224,53 @@ def generate_dimension(spark: SparkSession, n: int, m: int, d: int, s: int, t: i
     return spark.range(n).select(F.col("id").alias("tid"), *[F.when(F.lit(j) <= size, value(j, group)).otherwise(value(-j, F.col("id"))).alias(f"v{j}") for j in range(1, m + 1)])
 
 
+#: Shares in a hundred of the mixture of three dimensions, by the dimensions that a pattern ties; the rest is noise.
+MIXTURE = (((0,), 10), ((1,), 10), ((2,), 10), ((0, 1), 15), ((1, 2), 15), ((0, 2), 15), ((0, 1, 2), 10))
+
+
+def _tied(mode: str, dims: int, pattern: Column) -> list[Column]:
+    """For each dimension whether a pattern ties it."""
+    if mode == "mixture":
+        band, at = F.lit(None), 0
+        for tied, share in MIXTURE:
+            band = F.when((pattern % 85 >= at) & (pattern % 85 < at + share), F.array(*[F.lit(d in tied) for d in range(3)])).otherwise(band)
+            at += share
+        return [F.get(band, d) for d in range(dims)]
+    return [F.lit(d < (2 if mode == "pair" else dims)) for d in range(dims)]
+
+
 def generate_fact(spark: SparkSession, sizes: list[int], t: int, sup: int, patterns: int, noise: int, mode: str = "pair", b_r: int = 100, seed: int = 0) -> DataFrame:
     """(pattern, tid_1..): for each of ``patterns`` a group of tids of one dimension meets a group of the next ``sup`` times;
     ``noise`` rows (pattern null) pick every tid at random. ``pair`` ties the first two dimensions, the others are among
-    ``b_r`` tids; ``all`` ties all."""
+    ``b_r`` tids; ``all`` ties all; ``mixture`` ties one, two or three dimensions in the shares of MIXTURE, the others are random."""
+    if mode == "mixture" and len(sizes) != 3:
+        raise ValueError("a mixture has three dimensions")
     rows = spark.range(patterns * sup + noise)
-    pattern = F.when(F.col("id") < patterns * sup, F.floor(F.col("id") / sup))
-    tied = 2 if mode == "pair" else len(sizes)
+    rows = rows.withColumn("pattern", F.when(F.col("id") < patterns * sup, F.floor(F.col("id") / sup)))
     pick = lambda i, of, n: F.pmod(F.xxhash64(F.lit(seed), F.lit(i), of), F.lit(n))
     tids = []
-    for i, n in enumerate(sizes):
-        group = pick(i, F.col("pattern"), max(n // t, 1)) * t
-        inside = group + pick(i + 100, F.col("id"), t) if i < tied else pick(i + 200, F.col("id"), min(b_r, n))
-        tids.append(F.when(F.col("pattern").isNotNull(), inside % n).otherwise(pick(i + 300, F.col("id"), n)).alias(f"tid_{i + 1}"))
-    return rows.withColumn("pattern", pattern).select("pattern", *tids)
+    for i, (n, tied) in enumerate(zip(sizes, _tied(mode, len(sizes), F.col("pattern")), strict=True)):
+        inside = _group(i, n, t, seed, F.col("pattern")) * t + pick(i + 100, F.col("id"), t)
+        loose = pick(i + 200, F.col("id"), n if mode == "mixture" else min(b_r, n))
+        tids.append(F.when(F.col("pattern").isNull(), pick(i + 300, F.col("id"), n)).when(tied, inside % n).otherwise(loose).alias(f"tid_{i + 1}"))
+    return rows.select("pattern", *tids)
+
+
+def _group(i: int, n: int, t: int, seed: int, pattern: Column) -> Column:
+    return F.pmod(F.xxhash64(F.lit(seed), F.lit(i), pattern), F.lit(max(n // t, 1)))
+
+
+def planted_truth(spark: SparkSession, dimensions: list[DataFrame], sizes: list[int], s: int, t: int, patterns: int, dimension_seeds: list[int], mode: str = "pair", seed: int = 0) -> DataFrame:
+    """(pattern, items): the values, as (dimension, attribute, value), that all rows of a pattern of ``generate_fact`` have over dimensions
+    made by ``generate_dimension`` with the same ``s`` and ``t``."""
+    base = spark.range(patterns).withColumnRenamed("id", "pattern")
+    out = None
+    for i, (rows, n, tied, dim_seed) in enumerate(zip(dimensions, sizes, _tied(mode, len(sizes), F.col("pattern")), dimension_seeds, strict=True)):
+        group = F.floor(F.col("tid") / t)
+        size = F.pmod(F.xxhash64(F.lit(dim_seed), F.lit("size"), group), F.lit(s)) + 1
+        names = [c for c in rows.columns if c != "tid"]
+        held = F.array(*[F.struct(F.lit(i).alias("dimension"), F.lit(c).alias("attribute"), F.col(c).cast("string").alias("value")) for c in names])
+        shared = rows.where(F.col("tid") % t == 0).select(group.alias("g"), F.slice(held, 1, F.least(size, F.lit(len(names))).cast("int")).alias("items"))
+        told = base.where(tied).withColumn("g", _group(i, n, t, seed, F.col("pattern"))).join(shared, "g").select("pattern", F.explode("items").alias("item"))
+        out = told if out is None else out.unionByName(told)
+    return out.groupBy("pattern").agg(F.sort_array(F.collect_list("item")).alias("items"))

@@ -2,12 +2,14 @@
 
 from __future__ import annotations
 
+from itertools import permutations
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from star_itemsets.functions import tidlists
 from star_itemsets.operators import fact as facts
-from star_itemsets.operators.binding import bind_pairs, reach
+from star_itemsets.operators.binding import bind, bind_pairs, reach
 from star_itemsets.operators.items import item_dictionary
 from star_itemsets.operators.local import mine_local
 from star_itemsets.plans import baselines, explore, measures, rules
@@ -184,9 +186,28 @@ def families_split(spark, sf_dir):
     return store.groupBy(*n).agg(F.count("*").alias("sets"))
 
 
-def snowflake(spark, sf_dir):
-    star = w.snowflake_star(spark, sf_dir)
-    return mine_star(star, max(2, star.fact.count() // 100)).itemsets()
+def snowflake(**options):
+    def run(spark, sf_dir):
+        star = w.snowflake_star(spark, sf_dir)
+        return mine_star(star, max(2, star.fact.count() // 100), **options).itemsets()
+
+    return run
+
+
+def fact_only(spark, sf_dir):
+    """No dimension but the fact's own attributes."""
+    star = w.FACT_ONLY.star(spark, sf_dir)
+    return mine_star(star, w.FACT_ONLY.minsup(star, 10)).itemsets()
+
+
+def binding_orders(spark, sf_dir):
+    """The real star bound in each order: (binding_order, sets, supports) with the number of sets and the sum of their supports."""
+    star, out = w.REAL.star(spark, sf_dir), None
+    for order in permutations([d.name for d in star.dimensions]):
+        sets = mine_star(star, w.REAL.minsup(star, 30), order=list(order), strategy="one_shot").sets
+        rows = sets.agg(F.count("*").alias("sets"), F.sum("support").alias("supports")).withColumn("binding_order", F.lit(" ".join(order)))
+        out = rows if out is None else out.unionByName(rows)
+    return out
 
 
 def _planted_result(mode, per_mille):
@@ -214,6 +235,14 @@ def rules_cross(spark, sf_dir):
     return rules.rules_text(rules.cross_only(rules.association_rules(r.sets, 0.4), r.dictionary, len(r.names)), r.dictionary)
 
 
+def rules_lift(spark, sf_dir):
+    """Rules of one consequent with the factor by which the antecedent raises the consequent's share."""
+    star = w.REAL.star(spark, sf_dir)
+    r = mine_star(star, w.REAL.minsup(star, 10))
+    told = rules.with_lift(rules.association_rules(r.sets, 0.4, 1), r.sets, star.fact.count())
+    return rules.rules_text(told, r.dictionary, "lift")
+
+
 def _baseline(mine):
     def run(spark, sf_dir):
         star = w.SMALL.star(spark, sf_dir)
@@ -231,10 +260,16 @@ def word_pairs(spark, sf_dir):
     return mine_star(star, minsup, max_len=2, local="vertical").itemsets()
 
 
+def part_names(spark, sf_dir):
+    """Words of part names as a multi-valued attribute, beside a single-valued one, counted over the fact."""
+    star = w.PART_NAMES.star(spark, sf_dir)
+    return mine_star(star, w.PART_NAMES.minsup(star, 10), max_len=3, strategy="levelwise").itemsets()
+
+
 def dangling_drop(spark, sf_dir):
     star = w.SMALL.star(spark, sf_dir)
-    star = StarSchema(star.fact, star.links, [star.dimensions[0].where("p_partkey < 100"), star.dimensions[1]], star.fact_attributes)
-    return mine_star(star, 20).itemsets()
+    star = StarSchema(star.fact, star.links, [star.dimensions[0].where("p_size <= 25"), star.dimensions[1]], star.fact_attributes)
+    return mine_star(star, w.SMALL.minsup(star, 10)).itemsets()
 
 
 def toy_example(spark, sf_dir):
@@ -289,6 +324,28 @@ def list_and_bitmap_bytes(spark, sf_dir):
     return a.join(b, "one").select("list_bytes", "bitmap_bytes")
 
 
+def mixed_list_bytes(spark, sf_dir):
+    """Bytes of the lists of all sets over parts and suppliers in both forms, on pairs of keys: the derived dimension."""
+    star = w.PART_SUPPLIER.star(spark, sf_dir)
+    minsup = w.PART_SUPPLIER.minsup(star, 20)
+    p = prepare(star, minsup, collapse="tid")
+    left, right = (mine_local(c, minsup) for c in p.classes)
+    members = bind(p.compact, "k0", "k1", left, right, minsup, p.span(1)).members
+    a, b = measures.list_bytes(members).withColumn("one", F.lit(1)), measures.bitmap_bytes(members, p.compact.count()).withColumn("one", F.lit(1))
+    return a.join(b, "one").select("list_bytes", "bitmap_bytes")
+
+
+def joined_bytes(spark, sf_dir):
+    return baselines.joined_bytes(w.REAL.star(spark, sf_dir))
+
+
+def mixed_by_level(spark, sf_dir):
+    """Number of mixed sets by size that binding parts and suppliers level by level finds."""
+    star = w.PART_SUPPLIER.star(spark, sf_dir)
+    levels = mine_star(star, w.PART_SUPPLIER.minsup(star, 10), strategy="levelwise").trace[0]["levels"]
+    return spark.createDataFrame([(x["size"], x["mixed"]) for x in levels if x["mixed"]], "k int, mixed long")
+
+
 def queries() -> dict:
     return {
         "star3_real": _mined(w.REAL, 10),
@@ -297,18 +354,18 @@ def queries() -> dict:
         "pair_keys": pair_keys, "reach_of_item": reach_of_item, "cross_support_pairs": cross_support_pairs,
         "local_part": _local(0, "vertical"), "local_supplier": _local(1, "levelwise"), "local_orders": _local(2, "cube"),
         "bind_part_supplier": _mined(w.PART_SUPPLIER, 10),
-        "star3_real_tidlist": _mined(w.REAL, 10, engine="tidlist"), "star3_real_bitmap": _mined(w.REAL, 20, engine="bitmap"), "star3_real_bitmap_all": _mined(w.REAL, 10, engine="bitmap"), "star3_real_tids": _mined(w.REAL, 20, collapse="tid"),
+        "star3_real_tidlist": _mined(w.REAL, 10, engine="tidlist"), "star3_real_bitmap": _mined(w.REAL, 10, engine="bitmap"), "star3_real_tids": _mined(w.REAL, 20, collapse="tid"),
         "star3_levelwise": _mined(w.REAL, 10, strategy="levelwise"), "star3_unpruned": _mined(w.REAL, 20, strategy="levelwise", prune_subsets=False), "star3_max_len2": _mined(w.REAL, 10, max_len=2),
-        "star3_order_reversed": star3_order_reversed, "star3_one_shot": _mined(w.REAL, 10, strategy="one_shot"),
+        "star3_order_reversed": star3_order_reversed, "star3_one_shot": _mined(w.REAL, 10, strategy="one_shot"), "star3_depth_first": _mined(w.REAL, 10, strategy="depth_first"), "binding_orders": binding_orders,
         "derived_tids": derived_tids, "rekeyed_list": rekeyed_list, "tree_profile": tree_profile, "children_of_supplier": children_of_supplier, "families_split": families_split,
-        "star_fact_attrs": _mined(w.FACT_ATTRS, 10), "snowflake": snowflake, "many_dims": _mined(w.MANY, 10), "star_events": _mined(w.EVENTS, 10), "star_labels": _mined(w.LABELS, 50),
+        "star_fact_attrs": _mined(w.FACT_ATTRS, 10), "snowflake": snowflake(), "snowflake_from_leaves": snowflake(strategy="levelwise"), "snowflake_flat": snowflake(strategy="one_shot", snowflake="flat"), "fact_only": fact_only, "many_dims": _mined(w.MANY, 10), "star_events": _mined(w.EVENTS, 10), "star_labels": _mined(w.LABELS, 50),
         "planted_ab": _mined(w.planted("pair"), 40), "planted_abc": _mined(w.planted("all"), 40), "planted_mix": _mined(w.planted("mixture"), 10),
-        "planted_ab_noise30": _mined(w.planted("pair", noise=30), 40), "planted_ab_br500": _mined(w.planted("pair", b_r=500), 40),
-        "maximal_ab": maximal_ab, "rules_ab": rules_ab, "rules_cross": rules_cross,
+        "planted_ab_noise30": _mined(w.planted("pair", noise=30), 40), "planted_ab_br500": _mined(w.planted("pair", b_r=500), 40), "planted_ab10": _mined(w.planted("pair", m=10), 60), "planted_mix10": _mined(w.planted("mixture", m=10), 40),
+        "maximal_ab": maximal_ab, "rules_ab": rules_ab, "rules_cross": rules_cross, "rules_lift": rules_lift,
         "base_fpgrowth": _baseline(baselines.join_then_fpgrowth), "base_levelwise": _baseline(baselines.join_then_levelwise), "base_cube": _baseline(baselines.join_then_cube),
-        "word_pairs": word_pairs, "dangling_drop": dangling_drop, "toy_example": toy_example, "topk_itemsets": topk_itemsets, "events_window_counts": events_window_counts,
+        "word_pairs": word_pairs, "part_names": part_names, "dangling_drop": dangling_drop, "toy_example": toy_example, "topk_itemsets": topk_itemsets, "events_window_counts": events_window_counts,
         "itemsets_about_reserved_parts": itemsets_about_reserved_parts, "support_share": support_share, "estimated_sizes": estimated_sizes,
-        "engines_agree": engines_agree, "list_and_bitmap_bytes": list_and_bitmap_bytes,
+        "engines_agree": engines_agree, "list_and_bitmap_bytes": list_and_bitmap_bytes, "mixed_list_bytes": mixed_list_bytes, "joined_bytes": joined_bytes, "mixed_by_level": mixed_by_level,
     }
 
 
@@ -331,8 +388,26 @@ def _rules_sql(spec: w.Spec, per_mille: int, conf: float, cross: bool = False) -
   z.support / x.support AS confidence FROM z JOIN z x ON x.k < z.k AND list_has_all(z.s, x.s) WHERE z.support / x.support >= {conf}{crossing}"""
 
 
+def _keyed_sql() -> str:
+    """The join of parts and suppliers to the fact, with its keys."""
+    a, b = w.PART_SUPPLIER.dims
+    columns = ", ".join(f"({d}) AS {n}" for x in (a, b) for n, _, d in x.attrs)
+    return f"SELECT {columns}, l_partkey, l_suppkey FROM lineitem JOIN part ON p_partkey = l_partkey JOIN ({w.duck_sql(b.table)}) ON s_suppkey = l_suppkey"
+
+
+def _names_sql() -> str:
+    """Sets of up to three items: words of a part's name, and its size bin."""
+    items = "SELECT p_partkey AS t, unnest(list_distinct(list_transform(string_split(p_name, ' '), lambda x: 'word=' || x))) AS i, 0 AS a FROM part UNION ALL SELECT p_partkey, 'p_size_bin=' || ((p_size - 1) // 10)::INT, 1 FROM part"
+    least = "(SELECT greatest(2, count(*) * 10 // 1000) FROM lineitem)"
+    one = f"SELECT x.i AS itemset, 1 AS k, sum(cnt)::BIGINT AS support FROM v x JOIN f ON l_partkey = x.t GROUP BY x.i HAVING sum(cnt) >= {least}"
+    after = "({1}.a > {0}.a OR ({1}.a = {0}.a AND {1}.i > {0}.i))"
+    two = f"SELECT x.i || '&' || y.i, 2, sum(cnt)::BIGINT FROM v x JOIN v y ON y.t = x.t AND {after.format('x', 'y')} JOIN f ON l_partkey = x.t GROUP BY x.i, y.i HAVING sum(cnt) >= {least}"
+    three = f"SELECT x.i || '&' || y.i || '&' || z.i, 3, sum(cnt)::BIGINT FROM v x JOIN v y ON y.t = x.t AND {after.format('x', 'y')} JOIN v z ON z.t = x.t AND {after.format('y', 'z')} JOIN f ON l_partkey = x.t GROUP BY x.i, y.i, z.i HAVING sum(cnt) >= {least}"
+    return f"WITH v AS ({items}), f AS (SELECT l_partkey, count(*) AS cnt FROM lineitem GROUP BY 1) {one} UNION ALL {two} UNION ALL {three}"
+
+
 def oracle_sql() -> dict[str, str]:
-    real, real20 = w.REAL.cube_sql(10), w.REAL.cube_sql(20)
+    real, real20, ps = w.REAL.cube_sql(10), w.REAL.cube_sql(20), w.PART_SUPPLIER
     cross = " UNION ALL ".join(
         f"SELECT '{a[0]}=' || {a[0]} AS x, '{b[0]}=' || {b[0]} AS y, count(*) AS support FROM ({w.PART_SUPPLIER.joined_sql()}) GROUP BY {a[0]}, {b[0]} HAVING count(*) >= {w.PART_SUPPLIER.minsup_sql(10)}"
         for a in w.PART.attrs for b in w.SUPPLIER.attrs
@@ -341,11 +416,13 @@ def oracle_sql() -> dict[str, str]:
     least = "(SELECT greatest(2, count(*) // 10) FROM documents WHERE lang = 'en')"
     dims = {d.name: [a[0] for a in d.attrs] for d in w.REAL.dims}
     part_of = lambda names: f"len(list_filter(string_split(itemset, '&'), lambda i: split_part(i, '=', 1) IN ({', '.join(map(repr, names))})))::INT"
+    orders = ", ".join(repr(" ".join(o)) for o in permutations(dims))
+    spans_both = " AND ".join(f"{part_of([a[0] for a in d.attrs])} > 0" for d in ps.dims)
     toy = lambda rows: " UNION ALL ".join(f"SELECT '{t}' AS tid, '{i}' AS items" for t, i in rows)
     toy_sets = "SELECT list_filter(t, lambda x, i: (m >> (i - 1)) & 1 = 1) AS s, count(*) AS support FROM t, range(1, 64) r(m) GROUP BY 1"
     toy_text = "array_to_string(list_transform(s, lambda i: i[1] || '=' || i), '&')"
     signature = ", ".join(f"'{n}=' || {n}" for n in w.PART_SUPPLIER.names)
-    small_dangling = w.Spec(w.SMALL.fact, (w.replace(w.SMALL.dims[0], table="SELECT * FROM {part} WHERE p_partkey < 100"), w.SMALL.dims[1]), w.SMALL.fact_attrs)
+    small_dangling = w.Spec(w.SMALL.fact, (w.replace(w.SMALL.dims[0], table="SELECT * FROM {part} WHERE p_size <= 25"), w.SMALL.dims[1]), w.SMALL.fact_attrs)
     ab60 = w.planted("pair").cube_sql(60)
     return {
         "item_dictionary": _dictionary_sql([(d.table, n, e) for d in w.REAL.dims for n, _, e in d.attrs]),
@@ -359,21 +436,25 @@ def oracle_sql() -> dict[str, str]:
         "cross_support_pairs": cross,
         **{f"local_{n}": w.REAL.cube_sql(10, dims[n]) for n in dims},
         "bind_part_supplier": w.PART_SUPPLIER.cube_sql(10),
-        "star3_real": real, "star3_real_tidlist": real, "star3_real_bitmap_all": real, "star3_levelwise": real, "star3_order_reversed": real, "star3_one_shot": real,
-        "star3_real_bitmap": real20, "star3_real_tids": real20, "star3_unpruned": real20, "star3_max_len2": f"SELECT * FROM ({real}) WHERE k <= 2",
+        "star3_real": real, "star3_real_tidlist": real, "star3_real_bitmap": real, "star3_depth_first": real, "star3_levelwise": real, "star3_order_reversed": real, "star3_one_shot": real,
+        "binding_orders": f"SELECT count(*) AS sets, sum(support)::BIGINT AS supports, o AS binding_order FROM ({w.REAL.cube_sql(30)}), (SELECT unnest([{orders}]) AS o) GROUP BY o",
+        "star3_real_tids": real20, "star3_unpruned": real20, "star3_max_len2": f"SELECT * FROM ({real}) WHERE k <= 2",
         "derived_tids": f"SELECT concat_ws('&', {signature}) AS signature, count(*) AS cnt FROM ({w.PART_SUPPLIER.joined_sql()}) GROUP BY 1",
         "rekeyed_list": f"SELECT part AS tid_a, supplier AS tid_b, cnt FROM ({_PAIRS}) JOIN part ON p_partkey = part WHERE {_TYPE}",
         "tree_profile": "WITH r AS (SELECT 3 - grouping(l_suppkey) - grouping(l_partkey) - grouping(l_orderkey) AS level, count(*) AS c FROM lineitem GROUP BY ROLLUP (l_suppkey, l_partkey, l_orderkey)) SELECT level::INT AS level, count(*) AS nodes, sum(c)::BIGINT AS cnt FROM r WHERE level > 0 GROUP BY 1",
         "children_of_supplier": "SELECT l_partkey AS tid, count(*) AS cnt FROM lineitem WHERE l_suppkey = 3 GROUP BY 1",
         "families_split": f"SELECT {', '.join(f'{part_of(v)} AS n_{n}' for n, v in dims.items())}, count(*) AS sets FROM ({real}) GROUP BY 1, 2, 3",
-        "star_fact_attrs": w.FACT_ATTRS.cube_sql(10), "snowflake": w.SNOWFLAKE.cube_sql(10), "many_dims": w.MANY.cube_sql(10), "star_events": w.EVENTS.cube_sql(10), "star_labels": w.LABELS.cube_sql(50),
+        "star_fact_attrs": w.FACT_ATTRS.cube_sql(10), **dict.fromkeys(("snowflake", "snowflake_from_leaves", "snowflake_flat"), w.SNOWFLAKE.cube_sql(10)), "fact_only": w.FACT_ONLY.cube_sql(10), "many_dims": w.MANY.cube_sql(10), "star_events": w.EVENTS.cube_sql(10), "star_labels": w.LABELS.cube_sql(50),
         "planted_ab": w.planted("pair").cube_sql(40), "planted_abc": w.planted("all").cube_sql(40), "planted_mix": w.planted("mixture").cube_sql(10),
         "planted_ab_noise30": w.planted("pair", noise=30).cube_sql(40), "planted_ab_br500": w.planted("pair", b_r=500).cube_sql(40),
+        "planted_ab10": w.planted("pair", m=10).levels_sql(60, 9), "planted_mix10": w.planted("mixture", m=10).levels_sql(40, 9),
         "maximal_ab": f"WITH z AS (SELECT *, string_split(itemset, '&') AS s FROM ({ab60})) SELECT itemset, k, support FROM z WHERE NOT EXISTS (SELECT 1 FROM z y WHERE y.k = z.k + 1 AND list_has_all(y.s, z.s))",
         "rules_ab": _rules_sql(w.planted("pair"), 40, 0.8), "rules_cross": _rules_sql(w.REAL, 10, 0.4, cross=True),
+        "rules_lift": f"SELECT r.*, confidence * (SELECT count(*) FROM lineitem) / y.support AS lift FROM ({_rules_sql(w.REAL, 10, 0.4)}) r JOIN ({real}) y ON y.itemset = r.consequent WHERE y.k = 1",
         **{f"base_{n}": w.SMALL.cube_sql(10) for n in ("fpgrowth", "levelwise", "cube")},
         "word_pairs": f"WITH v AS ({words}) SELECT 'word=' || w AS itemset, 1 AS k, count(*) AS support FROM v GROUP BY w HAVING count(*) >= {least} UNION ALL SELECT 'word=' || a.w || '&word=' || b.w, 2, count(*) FROM v a JOIN v b ON a.doc_id = b.doc_id AND a.w < b.w GROUP BY a.w, b.w HAVING count(*) >= {least}",
-        "dangling_drop": small_dangling.cube_sql(10).replace(small_dangling.minsup_sql(10), "20"),
+        "dangling_drop": small_dangling.cube_sql(10),
+        "part_names": _names_sql(),
         "toy_example": f"WITH t AS (SELECT string_split(a.items || ' ' || b.items, ' ') AS t FROM (VALUES {', '.join(map(str, TOY_FACT))}) f(x, y) JOIN ({toy(TOY_A)}) a ON a.tid = x JOIN ({toy(TOY_B)}) b ON b.tid = y), s AS ({toy_sets}) SELECT {toy_text} AS itemset, len(s)::INT AS k, support FROM s WHERE support >= 5",
         "topk_itemsets": f"SELECT * FROM (SELECT *, row_number() OVER (PARTITION BY k ORDER BY support DESC, itemset)::INT AS rank FROM ({real})) WHERE rank <= 5",
         "events_window_counts": "SELECT strftime(time_bucket(INTERVAL 7 DAY, ts, TIMESTAMP '1970-01-01'), '%Y-%m-%d') AS window_start, event_type, count(*) AS cnt FROM events GROUP BY 1, 2",
@@ -381,5 +462,8 @@ def oracle_sql() -> dict[str, str]:
         "support_share": f"SELECT *, support / sum(support) OVER (PARTITION BY k) AS level_share, (sum(support) OVER (PARTITION BY k ORDER BY support DESC, itemset ROWS UNBOUNDED PRECEDING))::BIGINT AS running, coalesce(lag(support) OVER (PARTITION BY k ORDER BY support DESC, itemset), 0) AS above FROM ({w.SMALL.cube_sql(20)})",
         "estimated_sizes": "SELECT 'part' AS dimension, count(DISTINCT l_partkey) AS tids, true AS near FROM lineitem UNION ALL SELECT 'supplier', count(DISTINCT l_suppkey), true FROM lineitem UNION ALL SELECT 'orders', count(DISTINCT l_orderkey), true FROM lineitem",
         "engines_agree": "SELECT 0::BIGINT AS only_ours, 0::BIGINT AS only_other, unnest(['tidlist', 'bitmap', 'levelwise', 'tids', 'vertical']) AS other",
+        "mixed_list_bytes": f"WITH z AS (SELECT count(DISTINCT (l_partkey, l_suppkey)) AS n FROM ({_keyed_sql()}) GROUP BY CUBE ({', '.join(ps.names)}) HAVING {' + '.join(f'1 - grouping({n})' for n in ps.names)} > 0 AND count(*) >= {ps.minsup_sql(20)}), p AS (SELECT count(DISTINCT (l_partkey, l_suppkey)) AS n FROM lineitem) SELECT (sum(z.n) * 16)::BIGINT AS list_bytes, (count(*) * ((any_value(p.n) + 7) // 8) + 8 * any_value(p.n))::BIGINT AS bitmap_bytes FROM z, p",
+        "joined_bytes": f"SELECT sum({' + '.join(f'strlen({n}::VARCHAR)' for n in w.REAL.names)})::BIGINT AS joined_bytes, count(*) AS joined_rows FROM ({w.REAL.joined_sql()})",
+        "mixed_by_level": f"SELECT k, count(*) AS mixed FROM ({ps.cube_sql(10)}) WHERE {spans_both} GROUP BY k",
         "list_and_bitmap_bytes": f"WITH q AS (SELECT len(s) AS n FROM (SELECT * FROM (SELECT itemset, support, string_split(itemset, '&') AS s FROM ({w.REAL.cube_sql(10, dims['part'])})))), z AS (SELECT string_split(itemset, '&') AS s FROM ({w.REAL.cube_sql(10, dims['part'])})), p AS (SELECT DISTINCT l_partkey FROM lineitem), t AS (SELECT p_partkey, [{', '.join(f'''{n!r} || '=' || ({d})''' for n, _, d in w.PART.attrs)}] AS items FROM part WHERE p_partkey IN (SELECT l_partkey FROM p)) SELECT ((SELECT count(*) FROM t JOIN z ON list_has_all(t.items, z.s)) * 16)::BIGINT AS list_bytes, ((SELECT count(*) FROM z) * (((SELECT count(*) FROM part) + 7) // 8) + 8 * (SELECT count(*) FROM part))::BIGINT AS bitmap_bytes",
     }

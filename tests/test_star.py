@@ -249,7 +249,7 @@ def test_bitmap_engine_mines_the_real_star_at_one_percent(spark):
     for t in TABLES:
         con.execute(f"CREATE VIEW {t} AS SELECT * FROM read_parquet('{sf}/{t}.parquet')")
     want = con.execute(q.oracle_sql()["star3_real"]).fetchall()
-    got = q.queries()["star3_real_bitmap_all"](spark, sf).select("itemset", "k", "support").collect()
+    got = q.queries()["star3_real_bitmap"](spark, sf).select("itemset", "k", "support").collect()
     assert sorted(map(tuple, got)) == sorted(want) and len(got) == 2319
 
 
