@@ -179,7 +179,8 @@ def encode_documents(docs: DataFrame, vocabulary: str, key: str = "doc_id", text
     """One row a document: key, ``n_tokens``, ``ids_sha256``, ``decoded_sha256`` and, if wanted, ``ids`` (packed little-endian 32-bit).
 
     ``vocabulary`` is a path that every executor can read. Null and empty texts have no tokens; texts
-    are encoded whole, whatever their length; repeated rows give repeated rows. Memory is bounded by a batch of rows.
+    are encoded whole, whatever their length; repeated rows give repeated rows; an empty table gives an empty one. A null key stays
+    null, and only key and text are read, so other columns may have any name. Memory is bounded by a batch of rows.
     """
     bound_batches(docs.sparkSession)
     kind = docs.schema[key].dataType.simpleString()

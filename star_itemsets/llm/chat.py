@@ -197,7 +197,8 @@ def digests(segments: DataFrame, conv: str = "conv_id", turn: str = "turn") -> D
     """What reading the formatted conversations back gives, one row each.
 
     Turns are dealt by conversation and sorted by turn (ties by segment), and pass through running hashes, so the
-    longest conversation takes no more memory than a batch. A null conversation is one of its own.
+    longest conversation takes no more memory than a batch. A null conversation is one of its own; repeated turns count
+    each; empty segments give empty digests; an empty table gives an empty one. Only the columns named are read.
     """
     kind = segments.schema[conv].dataType.simpleString()
     schema = f"`{conv}` {kind}, n_turns long, turns_sha256 string, loss_chars long, loss_sha256 string, formatted_chars long"

@@ -3,14 +3,18 @@
 Unit vectors are rotated at random and cut into two blocks; each block has ``words`` random unit code words, and every
 pair of them is a filter direction. A vector is *stored* under its best direction and *asks* at all directions whose
 inner product with it exceeds ``cap`` (list decoding: block words that can't reach the threshold with any partner
-are skipped). Stored and asking vectors that meet in a bucket (label, dimension, direction) are compared exactly in
+are skipped). Stored and asking vectors that meet under a direction of one label and dimension are compared exactly in
 double precision. A pair is found if either asks where the other is stored; a pair that is found both ways is counted
-once, because the stored side carries its own list of directions.
+once.
 
-Equal vectors are one class from the start. Buckets are cut into a grid of blocks of at most ``block`` stored and
+Code words follow the number of vectors of a label: ``WORDS`` for up to ``ROWS_OF_WORDS``, twice as many for each four times as
+many vectors, so that a direction stores about as many at any size; the cap rises with the inner product of a vector with its best direction.
+
+What travels are ids and vectors as they came, in 32 bits where they came so. Of a label with at most ``TOGETHER`` vectors each travels
+once and directions are joined inside a task; of a larger one a vector travels to every direction where it is stored or asks.
+Equal vectors are one class from the start. Rows that meet are cut into a grid of blocks of at most ``block`` stored and
 ``block`` asking vectors, so a group with a third of all rows becomes many tasks; a block gives link counts and a spanning
-forest of its links, never pairs. For corpora much larger than 10^7 vectors a label raise ``words`` (buckets
-shrink as words^-2) and ``cap`` with it.
+forest of its links, never pairs.
 """
 
 from __future__ import annotations
@@ -19,14 +23,27 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-import pyarrow.compute as pc
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from star_itemsets.llm.common import sized, stage
+from star_itemsets.llm.common import bound_batches, sized, stage
 from star_itemsets.llm.components import components
 
-WORDS, CAP, BLOCK, SEED = 32, 0.22, 2048, 20240229
+WORDS, CAP, SEED = 32, 0.2, 20240229
+ROWS_OF_WORDS, TOGETHER, BLOCK, CHUNK = 65_536, 32_768, 8192, 256
+
+
+def words_for(rows: int) -> int:
+    words = WORDS
+    while rows > ROWS_OF_WORDS * (words // WORDS) ** 2:
+        words *= 2
+    return words
+
+
+def cap_for(words: int, dim: int) -> float:
+    """CAP for WORDS code words, and higher by what a better best direction adds to a linked vector's inner product with it."""
+    top = lambda w: np.sqrt(2 * np.log(w)) - (np.log(np.log(w)) + np.log(4 * np.pi)) / (2 * np.sqrt(2 * np.log(w)))  # noqa: E731  largest of w normal numbers
+    return CAP + 0.93 * float(top(words) - top(WORDS)) * np.sqrt(2 / max(dim, 2))
 
 
 class ProductCode:
@@ -72,70 +89,88 @@ def _unit(x: np.ndarray) -> np.ndarray:
     return x / np.linalg.norm(x, axis=1, keepdims=True)
 
 
-def _entries(classes: DataFrame, words: int, cap: float, whole: bool) -> DataFrame:
-    """A row for each class and direction it asks at; with ``whole`` also what comparing needs."""
-    label = classes.schema["label"].dataType.simpleString()
-    schema = f"label {label}, dim int, direction int, stored boolean" + ", cid long, copies long, best int, asks binary, vector binary" * whole
+def _decoded(unit: np.ndarray, words: int, cap: float) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Best direction of each row; rows and directions of all asked at."""
+    best, rows, found = [], [], []
+    for at in range(0, len(unit), 1024):
+        b, r, f = _code(unit.shape[1], words).decode(unit[at : at + 1024], cap)
+        best.append(b)
+        rows.append(r + at)
+        found.append(f)
+    return tuple(np.concatenate(x) if x else np.empty(0, np.int64) for x in (best, rows, found))
+
+
+def _directions(classes: DataFrame, cap: float | None) -> DataFrame:
+    """(cid, direction, stored): where the vectors of large labels are stored or ask. ``classes`` have ``words``."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            dims = np.array([len(v) for v in batch.column(1)], np.int64)
-            for dim in np.unique(dims):
-                part = batch.filter(pa.array(dims == dim))
+            dims, words = np.array([len(v) for v in batch.column(1)], np.int64), batch.column(2).to_numpy()
+            for dim, w in {*zip(dims.tolist(), words.tolist(), strict=True)}:
+                part = batch.filter(pa.array((dims == dim) & (words == w)))
                 flat = part.column(1).flatten().to_numpy(zero_copy_only=False).astype(np.float64)
-                unit = _unit(flat.reshape(-1, dim))
-                for at in range(0, len(unit), 1024):
-                    best, rows, found = _code(int(dim), words).decode(unit[at : at + 1024], cap)
-                    stored, take = found == best[rows], pa.array(rows + at)
-                    columns = [part.column(0).take(take), pa.array(np.full(len(rows), dim), pa.int32()), pa.array(found, pa.int32()), pa.array(stored)]
-                    names = ["label", "dim", "direction", "stored"]
-                    if whole:
-                        starts = np.searchsorted(rows, np.arange(len(best) + 1))
-                        asks = [found[starts[r] : starts[r + 1]].astype("<u4").tobytes() if s else b"" for r, s in zip(rows, stored, strict=True)]
-                        vectors = [v.tobytes() for v in unit[at : at + 1024]]
-                        columns += [part.column(2).take(take), part.column(3).take(take), pa.array(best[rows], pa.int32()), pa.array(asks, pa.binary()), pa.array([vectors[r] for r in rows], pa.binary())]
-                        names += ["cid", "copies", "best", "asks", "vector"]
-                    yield pa.RecordBatch.from_arrays(columns, names=names)
-
-    return classes.select("label", "embedding", "cid", "copies").mapInArrow(run, schema)
+                best, rows, found = _decoded(_unit(flat.reshape(-1, dim)), w, cap if cap is not None else cap_for(w, dim))
+                yield pa.RecordBatch.from_arrays([part.column(0).take(pa.array(rows)), pa.array(found, pa.int32()), pa.array(found == best[rows])], names=["cid", "direction", "stored"])
+
+    return classes.select("cid", "embedding", "words").mapInArrow(run, "cid long, direction int, stored boolean")
 
 
 _LINKS = "cid long, links long, other long"
+_NO_LINKS = ([], [], [])
 
 
-def _compare(least: float):
+class _Forest:
+    """Least rows of components, as links come."""
+
+    def __init__(self, n: int):
+        self.up = np.arange(n)
+
+    def link(self, x: np.ndarray, y: np.ndarray) -> None:
+        while True:
+            a, b = self.up[x], self.up[y]
+            apart = a != b
+            if not apart.any():
+                return
+            np.minimum.at(self.up, np.maximum(a, b)[apart], np.minimum(a, b)[apart])
+            while (self.up[self.up] != self.up).any():
+                self.up = self.up[self.up]
+
+
+def _compare(least: float, cap: float | None):
     """For one block: link counts of its classes, and a spanning forest of its links."""
 
     def run(group: pa.Table) -> pa.Table:
-        stored, asking = (group.filter(pc.equal(group["kind"], k)) for k in (0, 1))
-        if not len(stored) or not len(asking):
-            return _links_table([], [], [])
-        dim = group["dim"][0].as_py()
-        vec = lambda t: np.frombuffer(b"".join(t["vector"].to_pylist()), np.float64).reshape(-1, dim)
-        col = lambda t, c: t[c].to_numpy()
-        sid, aid, s_copies, a_copies, a_best = col(stored, "cid"), col(asking, "cid"), col(stored, "copies"), col(asking, "copies"), col(asking, "best")
-        near = vec(stored) @ vec(asking).T >= least
-        near &= sid[:, None] != aid[None, :]
-        hit_s, hit_a = near.any(1), near.any(0)
-        if not hit_s.any():
-            return _links_table([], [], [])
-        asks, both = stored["asks"].to_pylist(), np.zeros(len(aid), np.int64)
-        for r in np.flatnonzero(hit_s):
-            at = np.flatnonzero(near[r])
-            once = at[~np.isin(a_best[at], np.frombuffer(asks[r], "<u4"))]
-            both[once] += s_copies[r]  # the asking side won't be found from its own bucket
-        near = near[np.ix_(hit_s, hit_a)]
-        sid, aid = sid[hit_s], aid[hit_a]
-        links_s, links_a = near.astype(np.int64) @ a_copies[hit_a], both[hit_a]
-        top = np.iinfo(np.int64).max
-        low_s, low_a = sid.copy(), aid.copy()
-        while True:  # least id reachable inside the block
-            new_s = np.minimum(low_s, np.where(near, low_a[None, :], top).min(1))
-            new_a = np.minimum(low_a, np.where(near, new_s[:, None], top).min(0))
-            if (new_s == low_s).all() and (new_a == low_a).all():
-                break
-            low_s, low_a = new_s, new_a
-        return _links_table(np.concatenate([sid, aid]), np.concatenate([links_s, links_a]), np.concatenate([low_s, low_a]))
+        group = group.sort_by("cid")
+        one = lambda c: group[c][0].as_py()
+        dim, words, only = one("dim"), one("words"), one("direction")
+        cid, copies, stores, asks = (group[c].to_numpy() for c in ("cid", "copies", "stores", "asks"))
+        if not stores.any() or not asks.any():
+            return _links_table(*_NO_LINKS)
+        unit = _unit(group["embedding"].combine_chunks().flatten().to_numpy(zero_copy_only=False).astype(np.float64).reshape(-1, dim))
+        best, rows, found = _decoded(unit, words, cap if cap is not None else cap_for(words, dim))
+        asked = np.sort(rows * words**2 + found)
+        here = asks[rows] if only < 0 else asks[rows] & (found == only)
+        order = np.argsort(found[here], kind="stable")
+        ask_rows, ask_at = rows[here][order], found[here][order]
+        links, forest = np.zeros(len(cid), np.int64), _Forest(len(cid))
+        for direction in np.unique(best[stores]) if only < 0 else [only]:
+            s = np.flatnonzero(stores & (best == direction))
+            a = ask_rows[np.searchsorted(ask_at, direction) : np.searchsorted(ask_at, direction, "right")]
+            for at in range(0, len(s), CHUNK):
+                part = s[at : at + CHUNK]
+                i, j = np.nonzero(unit[part] @ unit[a].T >= least)
+                i, j = part[i], a[j]
+                i, j = i[i != j], j[i != j]
+                if not len(i):
+                    continue
+                links += np.bincount(i, copies[j], len(cid)).astype(np.int64)
+                # where the stored side asks at the other's own direction, the other counts this link itself
+                key = i * words**2 + best[j]
+                once = asked[np.minimum(np.searchsorted(asked, key), len(asked) - 1)] != key
+                links += np.bincount(j[once], copies[i[once]], len(cid)).astype(np.int64)
+                forest.link(i, j)
+        hit = np.flatnonzero((links > 0) | (forest.up != np.arange(len(cid))))
+        return _links_table(cid[hit], links[hit], cid[forest.up[hit]])
 
     return run
 
@@ -144,32 +179,57 @@ def _links_table(cid, links, other) -> pa.Table:
     return pa.table({"cid": pa.array(cid, pa.int64()), "links": pa.array(links, pa.int64()), "other": pa.array(other, pa.int64())})
 
 
-def near_vectors(vectors: DataFrame, key: str = "vec_id", vector: str = "embedding", label: str = "label", least: float = 0.93, words: int = WORDS, cap: float = CAP, block: int = BLOCK) -> DataFrame:
+def _gridded(rows: DataFrame, counts: DataFrame, by: list[str], block: int) -> DataFrame:
+    """``rows`` (stores, asks, cid and others) dealt to a grid of blocks ``s`` by ``a``: a row that stores goes to every block of its
+    ``s``, one that asks to every block of its ``a``."""
+    part = lambda n: F.pmod(F.xxhash64("cid"), F.col(n)).cast("int")
+    parts = lambda n: F.ceil(F.col(n) / block).cast("int")
+    large = counts.select(*by, F.greatest(parts("n_stored"), F.lit(1)).alias("s_parts"), F.greatest(parts("n_asking"), F.lit(1)).alias("a_parts")).where("s_parts > 1 or a_parts > 1")
+    x = rows.join(sized(stage(large, "large"), 40), by, "left").withColumns({n: F.coalesce(n, F.lit(1)) for n in ("s_parts", "a_parts")})
+    x = x.withColumns({"s_own": part("s_parts"), "a_own": part("a_parts")})
+    s_cells = F.transform(F.sequence(F.lit(0), F.col("a_parts") - 1), lambda a: F.struct(F.col("s_own").alias("s"), a.alias("a")))
+    a_cells = F.transform(F.sequence(F.lit(0), F.col("s_parts") - 1), lambda s: F.struct(s.alias("s"), F.col("a_own").alias("a")))
+    none = F.array().cast("array<struct<s:int,a:int>>")
+    x = x.withColumn("cell", F.explode(F.array_union(F.when(F.col("stores"), s_cells).otherwise(none), F.when(F.col("asks"), a_cells).otherwise(none))))
+    here: list[Column] = [(F.col("stores") & (F.col("cell.s") == F.col("s_own"))).alias("stores"), (F.col("asks") & (F.col("cell.a") == F.col("a_own"))).alias("asks")]
+    rest = [c for c in rows.columns if c not in ("stores", "asks")]
+    return x.select(*rest, *here, F.col("cell.s").alias("s"), F.col("cell.a").alias("a"))
+
+
+def near_vectors(vectors: DataFrame, key: str = "vec_id", vector: str = "embedding", label: str = "label", least: float = 0.93, words: int | None = None, cap: float | None = None, block: int = BLOCK, together: int = TOGETHER) -> DataFrame:
     """One row a vector: key, ``n_links``, ``component_id``, ``kept``.
 
     Vectors of one label link at a cosine of ``least`` or more. Vectors that are null, empty, zero or hold a null or
     non-finite component, and those without a label, link with nothing; so do vectors of unequal dimensions.
-    Repeated rows link with each other. The key is a whole number; rows of one key are one vertex, and a row without
-    a key has no component.
+    Repeated rows link with each other; ties in the threshold link. An empty table gives an empty one. The key is a whole number; rows
+    of one key are one vertex, and a row without a key has no component. Only the three columns are read, so others may have any name.
     """
+    bound_batches(vectors.sparkSession)
     ok = F.col(label).isNotNull() & (F.size(vector) > 0) & F.forall(vector, lambda x: x.isNotNull() & ~F.isnan(x) & (F.abs(x) < float("inf"))) & F.exists(vector, lambda x: x != 0)
     rows = vectors.select(F.col(key).cast("long").alias("id"), F.col(label).alias("label"), F.col(vector).alias("embedding"), F.coalesce(ok, F.lit(False)).alias("ok"))
     rows = rows.withColumn("same", F.when(F.col("ok"), F.struct(F.xxhash64("label", "embedding").alias("a"), F.xxhash64(F.lit("second"), "label", "embedding").alias("b"))))
     # cid: a whole number for each class of equal vectors; the least id, with nulls last
     classes = rows.where("ok").groupBy("same").agg(F.min("id").alias("cid"), F.count("*").alias("copies"), F.first("label").alias("label"), F.first("embedding").alias("embedding"))
-    classes = stage(classes.where("cid is not null"), "classes")
-    bucket = ["label", "dim", "direction"]
-    counts = _entries(classes, words, cap, whole=False).groupBy(bucket).agg(F.count_if("stored").alias("n_stored"), F.count("*").alias("n_asking"))
-    parts = lambda n: F.ceil(F.col(n) / block).cast("int")
-    large = stage(counts.select(*bucket, parts("n_stored").alias("s_parts"), parts("n_asking").alias("a_parts")).where("s_parts > 1 or a_parts > 1"), "large")
-    entries = _entries(classes, words, cap, whole=True).join(sized(large, 40), bucket, "left")
-    entries = entries.withColumns({n: F.coalesce(n, F.lit(1)) for n in ("s_parts", "a_parts")})
-    part = lambda n: F.pmod(F.xxhash64("cid"), F.col(n)).cast("int")
-    every = lambda n: F.explode(F.sequence(F.lit(0), F.col(n) - 1))
-    used = [*bucket, "cid", "copies", "best", "asks", "vector"]
-    kept = entries.where("stored").select(*used, F.lit(0).alias("kind"), part("s_parts").alias("s"), every("a_parts").alias("a"))
-    asked = entries.select(*[F.lit(b"").alias(c) if c == "asks" else F.col(c) for c in used], F.lit(1).alias("kind"), every("s_parts").alias("s"), part("a_parts").alias("a"))
-    found = stage(kept.unionByName(asked).groupBy(*bucket, "s", "a").applyInArrow(_compare(least), _LINKS), "links")
+    classes = stage(classes.where("cid is not null").withColumn("dim", F.size("embedding")), "classes")
+    sizes = stage(classes.groupBy("label", "dim").agg(F.count("*").alias("n")), "sizes")
+    told = F.lit(words or words_for(1 << 62))
+    for rows_ in () if words else [ROWS_OF_WORDS * 4**i for i in range(20)][::-1]:
+        told = F.when(F.col("n") <= rows_, words_for(rows_)).otherwise(told)
+    sizes = sizes.withColumn("words", told.cast("int"))
+    met = classes.join(sized(sizes, 40), ["label", "dim"])
+    used = ["label", "dim", "words", "direction", "cid", "copies", "embedding", "stores", "asks"]
+    both, none = F.lit(True), F.lit(-1)
+    small = met.where(F.col("n") <= together).withColumns({"direction": none, "stores": both, "asks": both}).select(*used)
+    counts = sizes.where(F.col("n") <= together).select("label", "dim", none.alias("direction"), F.col("n").alias("n_stored"), F.col("n").alias("n_asking"))
+    by = ["label", "dim", "direction"]
+    dealt = _gridded(small, counts, by, block)
+    large = met.where(F.col("n") > together)
+    if not sizes.where(F.col("n") > together).isEmpty():
+        at = stage(_directions(large, cap), "directions")
+        wide = large.join(at, "cid").withColumns({"stores": F.col("stored"), "asks": both}).select(*used)
+        counts = wide.groupBy(*by).agg(F.count_if("stores").alias("n_stored"), F.count("*").alias("n_asking"))
+        dealt = dealt.unionByName(_gridded(wide, counts, by, block))
+    found = stage(dealt.groupBy(*by, "s", "a").applyInArrow(_compare(least, cap), _LINKS), "links")
     links = found.groupBy("cid").agg(F.sum("links").alias("links"))
     group = components(found.where("cid <> other").select(F.col("cid").alias("u"), F.col("other").alias("v")))
     told = classes.select("same", "cid", "copies").join(links, "cid", "left").join(group, F.col("cid") == F.col("vertex"), "left")

@@ -8,21 +8,20 @@ and, where larger partners may lie in the next band, for that.
 
 A difference inside a first-level part leaves one of its subsets untouched, so it costs SUBPARTS - 1 signatures, and any further
 one in the same first-level part one at most. Sets that differ in k elements hence share at least ``shared_at_least``
-signatures, and signing with all but so many, plus one, is enough if both sides leave out by one order that depends on
-signatures alone. Those with fewest elements are left out: everybody shares the empty ones.
-
-Texts that are equal (but for the case of A-Z) are one class from the start. Signatures travel packed, a few large rows for
-each task and part of the hash space. A signature that more than ``LOCAL`` sets of one buffer hold, or more than ``MOST_LISTED``
-in all, makes no list: its sets are compared with the least of them, and meet again in a second
-pass with others of that kind. So no list grows with the corpus, however common a passage is.
-
-Each set is first compared with the least set that it shares a signature with; components of these links
-leave few groups with more than one component, and only pairs across components are compared after that. Sets in large open groups
-sign again in the second pass: with more first-level parts, and in order of how many sets hold a signature that joins components,
-rarest first. So a passage that many texts quote is left out. In these groups each set is first compared with the one that is most
-like it; all other pairs across the components that are left then follow. So a group of m near copies costs a few times m
-comparisons, not m^2. Sizes and bitmaps of hashed elements rule out most of the remaining pairs
-before sets are compared, in blocks of at most ``BLOCK`` sets a side.
+signatures, and each may leave out all but one of so many, if both sides choose by one order that depends on the
+signature alone: half of these by their number of elements, since everybody shares the empty ones, and the others by how many
+sets hold them, so a passage that many texts quote makes no candidates.
+
+Texts that are equal (but for the case of A-Z) are one class from the start. Signatures travel packed, a few large rows for each task
+and part of the hash space. Of a signature that more than ``LOCAL`` sets of a buffer hold only the least of them goes on to its part; its
+holders are told apart. So no task meets more of them than there are buffers, however common a passage is.
+What comes back are the holders of shared signatures as rows, few beside all signatures, and for each set two partners: the least
+one that it meets, and the one that it meets most often. Verified, these pairs make most of the components.
+
+Signatures inside one component need no look. In large groups of the others that are not left out, each set is first compared with
+the one that is most like it; all other pairs across the components that are left then follow. So a group of m near copies costs a few times m
+comparisons, not m^2. Sizes and bitmaps of hashed elements rule out most pairs before sets are compared, in blocks of at most
+``BLOCK`` sets a side.
 """
 
 from __future__ import annotations
@@ -41,9 +40,8 @@ from star_itemsets.llm.text_hash import mix, slices, windows, words
 NGRAM = 5
 LEAST = (4, 5)  # 0.8 as a fraction
 SUBPARTS = 3
-SMALL_GROUP, BLOCK, BITS = 24, 1024, 2048
-LOCAL, MOST_LISTED = 8, 256
-PACKED, PART_CHARS = 1_500_000, 32_000_000  # signatures that a buffer holds; characters of text to a part of the hash space
+LOCAL, LARGE, BLOCK, BITS = 8, 16, 1024, 1024
+PACKED, PART_CHARS = 400_000, 32_000_000  # signatures that a buffer holds; characters of text to a part of the hash space
 _U = np.uint64
 
 
@@ -67,11 +65,10 @@ def band_of(size: int) -> int:
     return size.bit_length()
 
 
-def first_parts(band: int, wide: bool = False) -> int:
-    """Number of first-level parts of a band; ``wide`` has more, so that more signatures can be left out."""
+def first_parts(band: int) -> int:
+    """Number of first-level parts of a band."""
     largest = (1 << band) - 1
-    k = differences(largest, largest)
-    return k + 2 if wide else (3 * (k + 1) + 4) // 5 + 1
+    return (3 * (differences(largest, largest) + 1) + 4) // 5 + 1
 
 
 def shared_at_least(parts: int, k: int) -> int:
@@ -79,33 +76,29 @@ def shared_at_least(parts: int, k: int) -> int:
     return parts * SUBPARTS - (SUBPARTS - 1) * min(k, parts) - max(k - parts, 0)
 
 
-def enough(band: int, k: int, wide: bool = False) -> int:
-    """With how many signatures a set signs that differs in k elements at most from any partner."""
-    parts = first_parts(band, wide)
-    return parts * SUBPARTS - shared_at_least(parts, k) + 1
+def signatures(elements: np.ndarray, band: int, k: int) -> tuple[np.ndarray, int]:
+    """The signatures of a set in ``band``, and how many of these it may still leave out.
 
-
-def _enumerated(elements: np.ndarray, band: int, wide: bool) -> tuple[np.ndarray, np.ndarray]:
-    """All signatures of a set, and a key that rises with the number of their elements and then with the signature."""
-    parts = first_parts(band, wide)
+    ``k``: how many elements a partner differs in at most. Half of what a set may leave out is left out here, those with the fewest
+    elements, and further ones as long as they are empty.
+    """
+    parts = first_parts(band)
     n = parts * SUBPARTS
     at = ((elements >> _U(32)) * _U(n)) >> _U(32)
     first = np.flatnonzero(np.append(True, at[1:] != at[:-1]))
-    sums, counts = np.zeros(n, _U), np.zeros(n, _U)
+    sums, counts = np.zeros(n, _U), np.zeros(n, np.int64)
     sums[at[first]] = np.add.reduceat(mix(elements), first)
     counts[at[first]] = np.diff(np.append(first, len(at)))
     sums, counts = sums.reshape(parts, SUBPARTS), counts.reshape(parts, SUBPARTS)
-    name = mix(np.arange(n, dtype=_U) + _U((band * 2 + wide) << 40)).reshape(parts, SUBPARTS)
+    name = mix(np.arange(n, dtype=_U) + _U(band << 40)).reshape(parts, SUBPARTS)
     sig = mix(sums.sum(1, keepdims=True, dtype=_U) - sums + name).ravel()  # without one second-level part each
-    held = (counts.sum(1, keepdims=True, dtype=_U) - counts).ravel()
-    return sig, (np.minimum(held, _U(0xFFFF)) << _U(48)) | (sig >> _U(16))
-
-
-def signatures(elements: np.ndarray, band: int, k: int, wide: bool = False) -> np.ndarray:
-    """The signatures that a set signs with in ``band``."""
-    sig, key = _enumerated(elements, band, wide)
-    left_out = len(sig) - enough(band, k, wide)
-    return sig[np.argpartition(key, left_out)[left_out:]] if left_out else sig
+    held = (counts.sum(1, keepdims=True) - counts).ravel()
+    out = shared_at_least(parts, k) - 1
+    drop = min(out, max(out // 2, int((held == 0).sum())))
+    if not drop:
+        return sig, out
+    key = (np.minimum(held, 0xFFFF).astype(_U) << _U(48)) | (sig >> _U(16))
+    return sig[np.argpartition(key, drop)[drop:]], out - drop
 
 
 def schemes(size: int) -> list[tuple[int, int, bool]]:
@@ -121,22 +114,42 @@ def schemes(size: int) -> list[tuple[int, int, bool]]:
 
 
 _PACKED = "part long, kind int, sigs binary, ids binary, times binary"
-SIGNED, COMMON, SIZES, STARS = range(4)  # kinds of packed rows
+SIGNED, COMMON, HELD, SIZES, STARS = range(5)  # kinds of packed rows
+
+
+def _small_sigs(sig: np.ndarray) -> bytes:
+    """The lower six bytes of each; its part tells signatures apart further."""
+    return sig.astype("<u8").view(np.uint8).reshape(-1, 8)[:, :6].tobytes()
 
 
-def _rows(parts: list[int], kind: int, *columns: list[np.ndarray]) -> pa.RecordBatch:
-    blobs = [pa.array([x.tobytes() for x in column], pa.binary()) for column in columns]
-    blobs += [pa.nulls(len(parts), pa.binary())] * (3 - len(blobs))
-    return pa.RecordBatch.from_arrays([pa.array(parts, pa.int64()), pa.array([kind] * len(parts), pa.int32()), *blobs], names=["part", "kind", "sigs", "ids", "times"])
+def _whole_sigs(blob: bytes, part: int) -> np.ndarray:
+    out = np.zeros((len(blob) // 6, 8), np.uint8)
+    out[:, :6] = np.frombuffer(blob, np.uint8).reshape(-1, 6)
+    return out.view("<u8").ravel() ^ _U((part << 48) & 0xFFFFFFFFFFFFFFFF)
 
 
-def _by_part(sig: np.ndarray, own: np.ndarray, parts: int, kind: int) -> pa.RecordBatch:
-    part = (sig % _U(parts)).astype(np.int64)
+def _small_ids(ids: np.ndarray) -> bytes:
+    """Four bytes each above the least, where they suffice."""
+    low = int(ids.min())
+    kind = "<u4" if int(ids.max()) - low < 1 << 32 else "<u8"
+    return np.array([low], "<i8").tobytes() + (ids - low).astype(kind).tobytes()
+
+
+def _whole_ids(blob: bytes, n: int) -> np.ndarray:
+    rest = len(blob) - 8
+    return np.frombuffer(blob, "<i8", 1)[0] + np.frombuffer(blob, "<u4" if rest == 4 * n else "<u8", offset=8).astype(np.int64)
+
+
+def _dealt(kind: int, part: np.ndarray, *columns: np.ndarray) -> pa.RecordBatch:
+    """The columns cut by part and packed; those of signatures and their owners in few bytes."""
     order = np.argsort(part, kind="stable")
-    sig, own, part = sig[order], own[order], part[order]
-    cut = np.flatnonzero(np.append(True, part[1:] != part[:-1])) if len(part) else np.empty(0, np.int64)
-    ends = np.append(cut[1:], len(part))
-    return _rows(part[cut].tolist(), kind, *([x[a:b] for a, b in zip(cut, ends, strict=False)] for x in (sig, own)))
+    part, columns = part[order], [c[order] for c in columns]
+    cut, size = _starts(part)
+    pieces = [[c[a : a + n] for a, n in zip(cut, size, strict=True)] for c in columns]
+    packs = [_small_sigs, _small_ids] if kind in (SIGNED, COMMON, HELD) else [np.ndarray.tobytes] * 3
+    blobs = [pa.array([pack(x) for x in c], pa.binary()) for pack, c in zip(packs, pieces, strict=False)]
+    blobs += [pa.nulls(len(cut), pa.binary())] * (3 - len(blobs))
+    return pa.RecordBatch.from_arrays([pa.array(part[cut], pa.int64()), pa.array(np.full(len(cut), kind), pa.int32()), *blobs], names=["part", "kind", "sigs", "ids", "times"])
 
 
 def _starts(x: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -145,20 +158,21 @@ def _starts(x: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return first, np.diff(np.append(first, len(x)))
 
 
-def _sorted(sig: np.ndarray, own: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Distinct (signature, owner), a signature's hosts before its guests."""
+def _sorted(sig: np.ndarray, own: np.ndarray) -> np.ndarray:
+    """Places of distinct (signature, owner) in order of signatures, a signature's hosts before its guests."""
     order = np.lexsort((own, own & 1, sig))
     sig, own = sig[order], own[order]
-    if len(sig):
-        new = np.append(True, (sig[1:] != sig[:-1]) | (own[1:] != own[:-1]))
-        sig, own = sig[new], own[new]
-    return sig, own
+    return order[np.append(True, (sig[1:] != sig[:-1]) | (own[1:] != own[:-1]))] if len(sig) else order
 
 
 def _counted(least: np.ndarray, ids: np.ndarray, times: np.ndarray) -> list[np.ndarray]:
     """Distinct pairs (least, id) with sums of ``times``."""
-    pairs, at = np.unique(np.column_stack([least, ids]), axis=0, return_inverse=True)
-    return [pairs[:, 0], pairs[:, 1], np.bincount(at.ravel(), times, len(pairs)).astype(np.int64)]
+    order = np.lexsort((ids, least))
+    least, ids, times = least[order], ids[order], times[order]
+    if not len(ids):
+        return [least, ids, times]
+    first = np.flatnonzero(np.append(True, (least[1:] != least[:-1]) | (ids[1:] != ids[:-1])))
+    return [least[first], ids[first], np.add.reduceat(times, first)]
 
 
 def _stars(sig: np.ndarray, own: np.ndarray) -> list[np.ndarray]:
@@ -166,30 +180,35 @@ def _stars(sig: np.ndarray, own: np.ndarray) -> list[np.ndarray]:
     first, size = _starts(sig)
     ids = own >> 1
     least = np.repeat(np.minimum.reduceat(ids, first), size) if len(first) else ids
-    return _counted(least, ids, np.ones(len(ids)))
+    return _counted(least, ids, np.ones(len(ids), np.int64))
 
 
 def _packed_signatures(docs: DataFrame, parts: int) -> DataFrame:
-    """(part, kind, sigs, ids, times): by part of the hash space 64-bit signatures with owners (id * 2 + guest); the same for the least
-    owner of each signature that is common in a buffer; numbers of n-grams with ids; and pairs (least, id) of common signatures
-    with the number of these."""
+    """(part, kind, sigs, ids, times): by part of the hash space signatures with owners (id * 2 + guest); the same for the least
+    owner of each signature that is common in a buffer, whose owners are told as held; numbers of n-grams with ids; and pairs (least, id)
+    of common signatures with the number of these."""
 
     def flush(sigs: list[np.ndarray], owners: list[tuple[int, int]], sizes: list[tuple[int, int]]) -> Iterator[pa.RecordBatch]:
         size_of, ids = np.array(sizes, np.int64).reshape(-1, 2).T
-        at = int(ids[0]) % parts
-        yield _rows([at], SIZES, [size_of], [ids])
+        yield _dealt(SIZES, ids % parts, size_of, ids)
         if not sigs:
             return
         own = np.repeat(np.array([o for o, _ in owners], np.int64), [c for _, c in owners])
-        sig, own = _sorted(np.concatenate(sigs), own)
+        sig = np.concatenate(sigs)
+        order = _sorted(sig, own)
+        sig, own = sig[order], own[order]
+        part = (mix(sig) % _U(parts)).astype(np.int64)
         first, size = _starts(sig)
         common = size > LOCAL
-        yield _by_part(sig[first[common]], own[first[common]], parts, COMMON)
         if common.any():
+            yield _dealt(COMMON, part[first[common]], sig[first[common]], own[first[common]])
             inside = np.repeat(common, size)
-            yield _rows([at], STARS, *([x] for x in _stars(sig[inside], own[inside])))
-            sig, own = sig[~inside], own[~inside]
-        yield _by_part(sig, own, parts, SIGNED)
+            yield _dealt(HELD, part[inside], sig[inside], own[inside])
+            stars = _stars(sig[inside], own[inside])
+            yield _dealt(STARS, stars[1] % parts, *stars)
+            part, sig, own = part[~inside], sig[~inside], own[~inside]
+        if len(sig):
+            yield _dealt(SIGNED, part, sig, own)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         sigs, owners, sizes, held = [], [], [], 0
@@ -199,7 +218,7 @@ def _packed_signatures(docs: DataFrame, parts: int) -> DataFrame:
                 held += 1
                 if len(s):
                     for band, k, guest in schemes(len(s)):
-                        sigs.append(signatures(s, band, k))
+                        sigs.append(signatures(s, band, k)[0])
                         owners.append((i * 2 + guest, len(sigs[-1])))
                         held += len(sigs[-1])
                 if held > PACKED:
@@ -211,40 +230,38 @@ def _packed_signatures(docs: DataFrame, parts: int) -> DataFrame:
     return docs.select("id", "text").mapInArrow(run, _PACKED)
 
 
-_GROUPED = "kind int, ka long, kb long, n long, sigs binary, ids binary, times binary"
+_GROUPED = "kind int, sigs binary, ids binary, times binary"
 
 
 def _groups(table: pa.Table) -> pa.Table:
-    """Of one part of the hash space: the distinct groups of two or more sets that share a signature, with the number of these; for
-    common signatures the pairs (least, id); the other kinds as they are."""
-    kinds = table["kind"].to_numpy()
-
-    def blob(kind: int, column: str, of: type) -> np.ndarray:
-        return np.frombuffer(b"".join(table[column].filter(pa.array(kinds == kind)).to_pylist()), of)
-
-    out: list[tuple] = []
-    if (kinds == SIZES).any():
-        out.append((SIZES, 0, 0, 0, blob(SIZES, "sigs", np.int64).tobytes(), blob(SIZES, "ids", np.int64).tobytes(), None))
-    stars = [[blob(STARS, c, np.int64) for c in ("sigs", "ids", "times")]]
-    marked = blob(COMMON, "sigs", _U)
-    sig, own = _sorted(*(np.concatenate([blob(k, c, t) for k in (SIGNED, COMMON)]) for c, t in (("sigs", _U), ("ids", np.int64))))
+    """Of one part of the hash space: the owners of signatures that two or more hold, one of them a host; pairs (least, id) of these with
+    the number of signatures; and sizes."""
+    kinds, part = table["kind"].to_numpy(), table["part"][0].as_py()
+    few = table.column("sigs").combine_chunks(), table.column("ids").combine_chunks()
+
+    def owners(kind: int) -> list[np.ndarray]:
+        at = np.flatnonzero(kinds == kind)
+        sigs, ids = ([c[i].as_py() for i in at] for c in few)
+        made = [_whole_ids(b, len(a) // 6) for a, b in zip(sigs, ids, strict=True)]
+        return [_whole_sigs(b"".join(sigs), part), np.concatenate(made) if made else np.empty(0, np.int64)]
+
+    def numbers(kind: int, n: int) -> list[np.ndarray]:
+        rows = table.filter(pa.array(kinds == kind))
+        return [np.frombuffer(b"".join(rows[c].to_pylist()), np.int64) for c in ("sigs", "ids", "times")[:n]]
+
+    signed, common, held = (owners(k) for k in (SIGNED, COMMON, HELD))
+    sig, own = (np.concatenate(x) for x in zip(signed, common, strict=True))
+    told = np.repeat([False, True], [len(signed[0]), len(common[0])])  # these owners are held already
+    order = _sorted(sig, own)
+    sig, own, told = sig[order], own[order], told[order]
     first, size = _starts(sig)
-    if len(first):
-        hosts = np.add.reduceat((own & 1 == 0).astype(np.int64), first)
-        common = np.isin(sig[first], marked) | (size > MOST_LISTED)
-        inside = np.repeat(common, size)
-        stars.append(_stars(sig[inside], own[inside]))
-        a, b = (np.add.reduceat(mix(own.astype(_U) + _U(c)), first) for c in (11, 0x5851F42D4C957F2D))
-        keep = np.flatnonzero((size > 1) & (hosts > 0) & ~common)
-        _, one, times = np.unique(a[keep], return_index=True, return_counts=True)
-        keep = keep[one]
-        out += [(SIGNED, int(x), int(y), int(n), None, own[f : f + s].tobytes(), None) for x, y, n, f, s in zip(a[keep].view(np.int64), b[keep].view(np.int64), times, first[keep], size[keep], strict=True)]
-    pairs = _counted(*(np.concatenate(x) for x in zip(*stars, strict=True)))
-    if len(pairs[0]):
-        out.append((STARS, 0, 0, 0, *(np.ascontiguousarray(x).tobytes() for x in pairs)))
-    types = (pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.binary(), pa.binary(), pa.binary())
-    columns = zip(*out, strict=True) if out else [[]] * len(types)
-    return pa.table([pa.array(c, t) for c, t in zip(columns, types, strict=True)], names=["kind", "ka", "kb", "n", "sigs", "ids", "times"])
+    hosts = np.add.reduceat((own & 1 == 0).astype(np.int64), first) if len(first) else size
+    shared = np.repeat((size > 1) & (hosts > 0), size)
+    stars = [numbers(STARS, 3), _stars(sig[shared], own[shared])]
+    found = {HELD: [np.concatenate(x) for x in zip(held, (sig[shared & ~told], own[shared & ~told]), strict=True)], SIZES: numbers(SIZES, 2), STARS: _counted(*(np.concatenate(x) for x in zip(*stars, strict=True)))}
+    found = {k: [x.tobytes() for x in (*v, np.empty(0))[:3]] for k, v in found.items() if len(v[0])}
+    columns = [pa.array([v[c] for v in found.values()], pa.binary()) for c in range(3)]
+    return pa.table([pa.array(list(found), pa.int32()), *columns], names=["kind", "sigs", "ids", "times"])
 
 
 def _unpacked(grouped: DataFrame, kind: int, **columns: str) -> DataFrame:
@@ -257,22 +274,6 @@ def _unpacked(grouped: DataFrame, kind: int, **columns: str) -> DataFrame:
     return grouped.where(F.col("kind") == kind).select(*columns.values()).mapInArrow(run, ", ".join(f"{c} long" for c in columns))
 
 
-def _members(groups: DataFrame) -> DataFrame:
-    """(ka, kb, own, least, times): a row for each set of a group, with the least set of the group and the number of its signatures."""
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            lists = [np.frombuffer(x, np.int64) for x in batch.column(3).to_pylist()]
-            if not lists:
-                continue
-            size = [len(x) for x in lists]
-            ka, kb, n = (batch.column(c).take(pa.array(np.repeat(np.arange(len(lists)), size))) for c in range(3))
-            least = np.repeat(np.array([x.min() >> 1 for x in lists]), size)
-            yield pa.RecordBatch.from_arrays([ka, kb, pa.array(np.concatenate(lists)), pa.array(least), n], names=["ka", "kb", "own", "least", "times"])
-
-    return groups.select("ka", "kb", "n", "ids").mapInArrow(run, "ka long, kb long, own long, least long, times long")
-
-
 def _candidates(pairs: DataFrame) -> DataFrame:
     """(u, v) from (id, least, times): for each id the least set it meets, and the one of these that it meets most often."""
     told = pairs.where("least < id").groupBy("id", "least").agg(F.sum("times").alias("times"))
@@ -289,46 +290,70 @@ def _bitmap(elements: np.ndarray) -> bytes:
     return np.packbits(bits).tobytes()
 
 
-def _sets(docs: DataFrame) -> DataFrame:
-    """(id, n, bits, elements): size, a bitmap of hashed elements, and the packed elements."""
+def _prints(docs: DataFrame) -> DataFrame:
+    """(id, n, bits, outs): size of each set, a bitmap of hashed elements, and how many signatures it may leave out as a host and as a
+    guest."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in slices(batches):
             found = list(shingles(batch.column(1)))
-            columns = [pa.array([len(s) for s in found], pa.int64()), pa.array([_bitmap(s) for s in found], pa.binary()), pa.array([s.tobytes() for s in found], pa.binary())]
-            yield pa.RecordBatch.from_arrays([batch.column(0), *columns], names=["id", "n", "bits", "elements"])
+            outs = [[signatures(s, band, k)[1] for band, k, _ in schemes(len(s))] if len(s) else [] for s in found]
+            columns = [pa.array([len(s) for s in found], pa.int64()), pa.array([_bitmap(s) for s in found], pa.binary()), pa.array(outs, pa.list_(pa.int32()))]
+            yield pa.RecordBatch.from_arrays([batch.column(0), *columns], names=["id", "n", "bits", "outs"])
+
+    return docs.select("id", "text").mapInArrow(run, "id long, n long, bits binary, outs array<int>")
+
+
+def _elements(docs: DataFrame) -> DataFrame:
+    """(id, elements): the packed elements."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in slices(batches):
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([s.tobytes() for s in shingles(batch.column(1))], pa.binary())], names=["id", "elements"])
+
+    return docs.select("id", "text").mapInArrow(run, "id long, elements binary")
 
-    return docs.select("id", "text").mapInArrow(run, "id long, n long, bits binary, elements binary")
+
+def _at_most(x: np.ndarray, y: np.ndarray, nx: np.ndarray, ny: np.ndarray) -> np.ndarray:
+    """How many elements pairs of sets of sizes ``nx`` and ``ny`` may have in common, by their bitmaps (rows of 64-bit numbers).
+
+    Common elements hash to bits set on both sides; each further one shares its bit with another element of its own set. So their number is
+    at most the common bits plus the lesser of the sets' elements in excess of their bits.
+    """
+    count = lambda b: np.bitwise_count(b).sum(-1, dtype=np.int64)
+    return count(x & y) + np.minimum(nx - count(x), ny - count(y))
+
+
+def _words(bits: pa.ChunkedArray | pa.Array) -> np.ndarray:
+    return np.frombuffer(b"".join(bits.to_pylist()), np.uint64).reshape(-1, BITS // 64)
 
 
 def _possible(members: DataFrame, sets: DataFrame, best_only: bool = False) -> DataFrame:
-    """(u, v): pairs of different components in each group (ka, kb) of ``size`` rows that sizes and bitmaps don't rule out.
+    """(u, v): pairs of different components in each group (sig) of ``size`` rows that sizes and bitmaps don't rule out.
 
-    Common elements hash to bits set on both sides; each further one shares its bit with another element of its own set.
-    So their number is at most the common bits plus the lesser of the sets' elements in excess of their bits. A group is cut into
-    blocks, and two blocks at a time are compared; every set outside the larger component is held against the others, a row of
-    bitmaps at a time. Two guests of a band need no look there. With ``best_only`` each of these sets gives the pair of highest
-    bound only.
+    A group is cut into blocks, and two blocks at a time are compared; every set outside the larger component is held against the
+    others, a row of bitmaps at a time. Two guests of a band need no look there. With ``best_only`` each of these sets gives the pair of
+    highest bound only.
     """
     num, den = LEAST
     blocks = F.ceil(F.col("size") / BLOCK).cast("int")
     x = members.withColumn("blocks", blocks).withColumn("block", F.pmod(F.xxhash64("own"), F.col("blocks")).cast("int"))
     x = x.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
-    x = x.select("ka", "kb", F.least("block", "other").alias("lo"), F.greatest("block", "other").alias("hi"), "block", "own", "component")
+    x = x.select("sig", F.least("block", "other").alias("lo"), F.greatest("block", "other").alias("hi"), "block", "own", "component")
     x = x.join(sets.select(F.col("id").alias("set_id"), "n", "bits"), F.shiftright("own", 1) == F.col("set_id"))
 
     def compare(group: pa.Table) -> pa.Table:
         own, comp, n, block = (group[c].to_numpy() for c in ("own", "component", "n", "block"))
         across = group["lo"][0].as_py() != group["hi"][0].as_py()
-        bits = np.frombuffer(b"".join(group["bits"].to_pylist()), np.uint64).reshape(-1, BITS // 64)
-        ones = np.bitwise_count(bits).sum(1, dtype=np.int64)
+        bits = _words(group["bits"])
+        spare = n - np.bitwise_count(bits).sum(1, dtype=np.int64)
         kinds, count = np.unique(comp, return_counts=True)
         main = comp == kinds[count.argmax()]
         us, vs = [], []
         for i in np.flatnonzero(~main):
             look = (main | (own > own[i])) & (comp != comp[i]) & ((own & 1) + (own[i] & 1) < 2) & (num * np.maximum(n, n[i]) <= den * np.minimum(n, n[i]))
             j = np.flatnonzero(look & (block != block[i]) if across else look)
-            most = np.bitwise_count(bits[j] & bits[i]).sum(1, dtype=np.int64) + np.minimum(n[j] - ones[j], n[i] - ones[i])
+            most = np.bitwise_count(bits[j] & bits[i]).sum(1, dtype=np.int64) + np.minimum(spare[j], spare[i])
             may = (num + den) * most >= num * (n[j] + n[i])
             j, most = j[may], most[may]
             if best_only and len(j):
@@ -338,12 +363,31 @@ def _possible(members: DataFrame, sets: DataFrame, best_only: bool = False) -> D
         u, v = (np.concatenate(x) if x else np.empty(0, np.int64) for x in (us, vs))
         return pa.table({"u": np.minimum(u, v), "v": np.maximum(u, v)})
 
-    return x.drop("set_id").groupBy("ka", "kb", "lo", "hi").applyInArrow(compare, "u long, v long").where("u <> v").distinct()
+    return x.drop("set_id").groupBy("sig", "lo", "hi").applyInArrow(compare, "u long, v long").where("u <> v").distinct()
+
+
+def _not_ruled_out(pairs: DataFrame, sets: DataFrame) -> DataFrame:
+    """The pairs (u, v) that sizes and bitmaps don't rule out."""
+    num, den = LEAST
+    side = lambda c, n, b: sets.select(F.col("id").alias(c), F.col("n").alias(n), F.col("bits").alias(b))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            nx, ny = batch.column(2).to_numpy(), batch.column(4).to_numpy()
+            most = _at_most(_words(batch.column(3)), _words(batch.column(5)), nx, ny)
+            hit = pa.array(((num + den) * most >= num * (nx + ny)) & (num * np.maximum(nx, ny) <= den * np.minimum(nx, ny)))
+            yield pa.RecordBatch.from_arrays([batch.column(0).filter(hit), batch.column(1).filter(hit)], names=["u", "v"])
+
+    x = pairs.join(side("v", "nv", "bv"), "v").join(side("u", "nu", "bu"), "u")
+    return x.select("u", "v", "nu", "bu", "nv", "bv").mapInArrow(run, "u long, v long")
 
 
-def _linked(pairs: DataFrame, sets: DataFrame) -> DataFrame:
-    """The pairs (u, v) whose sets reach the least coefficient. The larger id's set comes first: it is in few pairs."""
+def _linked(pairs: DataFrame, docs: DataFrame) -> DataFrame:
+    """The (staged) pairs (u, v) whose sets reach the least coefficient. Only their texts are read; the larger id's set comes first: it
+    is in few pairs."""
     num, den = LEAST
+    ids = stage(pairs.select(F.explode(F.array("u", "v")).alias("id")).distinct(), "ids")
+    sets = stage(_elements(_only(docs, ids, "left_semi")), "elements")
     x = pairs.join(sets.select(F.col("id").alias("v"), F.col("elements").alias("y")), "v").join(sets.select(F.col("id").alias("u"), F.col("elements").alias("x")), "u")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -351,9 +395,6 @@ def _linked(pairs: DataFrame, sets: DataFrame) -> DataFrame:
             keep = []
             for a, b in zip(batch.column(2), batch.column(3), strict=True):
                 a, b = np.frombuffer(a.as_buffer(), _U), np.frombuffer(b.as_buffer(), _U)
-                if num * max(len(a), len(b)) > den * min(len(a), len(b)):
-                    keep.append(False)
-                    continue
                 both = np.concatenate([a, b])
                 both.sort(kind="stable")
                 common = int((both[1:] == both[:-1]).sum())
@@ -361,51 +402,41 @@ def _linked(pairs: DataFrame, sets: DataFrame) -> DataFrame:
             hit = pa.array(keep, pa.bool_())
             yield pa.RecordBatch.from_arrays([batch.column(0).filter(hit), batch.column(1).filter(hit)], names=["u", "v"])
 
-    return x.select("u", "v", "x", "y").mapInArrow(run, "u long, v long")
+    return x.select("u", "v", "x", "y").mapInArrow(run, "u long, v long").distinct()
 
 
-# --- second pass
+# --- groups
 
 
-def _ranked(sets: DataFrame) -> DataFrame:
-    """(own, sig, rank, need): all signatures of each set, those with most elements first, and how many of them it must sign with."""
+def _rarest(held: DataFrame, sets: DataFrame, component: DataFrame) -> DataFrame:
+    """(sig, own): holders when sets leave out the signatures that most sets hold of those that join components.
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in slices(batches):
-            out: list[list[np.ndarray]] = [[], [], [], []]
-            for i, blob in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
-                s = np.frombuffer(blob.as_buffer(), _U)
-                for band, k, guest in schemes(len(s)):
-                    sig, key = _enumerated(s, band, wide=True)
-                    sig = sig[np.argsort(key)[::-1]]
-                    for col, v in zip(out, (np.full(len(sig), i * 2 + guest), sig.view(np.int64), np.arange(len(sig)), np.full(len(sig), enough(band, k, wide=True))), strict=True):
-                        col.append(v)
-            if out[0]:
-                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(c), pa.int64()) for c in out], names=["own", "sig", "rank", "need"])
-
-    return sets.select("id", "elements").mapInArrow(run, "own long, sig long, rank long, need long")
-
-
-def _rarest_first(ranked: DataFrame, component: DataFrame) -> DataFrame:
-    """(ka, kb, own): members of groups when sets sign with signatures inside one component first, then with those that
-    fewest sets hold. A signature inside one component makes no group."""
-    held = _with_component(ranked.select(F.col("sig").alias("ka"), F.lit(0).cast("long").alias("kb"), "own"), component)
-    across = held.groupBy("ka").agg(F.min("component").alias("lo"), F.max("component").alias("hi"), F.count("*").alias("held")).where("lo <> hi")
-    across = stage(across.select(F.col("ka").alias("sig"), "held"), "across")
-    order = Window.partitionBy("own").orderBy(F.coalesce("held", F.lit(0)), "rank")
-    signed = ranked.join(sized(across, 16), "sig", "left").withColumn("place", F.row_number().over(order)).where("place <= need and held is not null")
-    return signed.select(F.col("sig").alias("ka"), F.lit(0).cast("long").alias("kb"), "own")
+    A signature inside one component makes no group.
+    """
+    across = _with_component(held, component).groupBy("sig").agg(F.min("component").alias("lo"), F.max("component").alias("hi"), F.count("*").alias("holders")).where("lo <> hi")
+    across = stage(across.select("sig", "holders"), "across")
+    order = Window.partitionBy("own").orderBy(F.desc("holders"), "sig")
+    ranked = held.join(sized(across, 16), "sig").withColumn("place", F.row_number().over(order))
+    may = sets.select(F.col("id").alias("set_id"), F.posexplode("outs").alias("guest", "out")).select((2 * F.col("set_id") + F.col("guest")).alias("own"), "out")
+    return ranked.join(may, "own").where("place > out").select("sig", "own")
 
 
 def _with_component(members: DataFrame, component: DataFrame) -> DataFrame:
     x = members.join(component, F.shiftright("own", 1) == F.col("vertex"), "left")
-    return x.select("ka", "kb", "own", F.coalesce("component", F.shiftright("own", 1)).alias("component"))
+    return x.select("sig", "own", F.coalesce("component", F.shiftright("own", 1)).alias("component"))
 
 
 def _open_groups(members: DataFrame) -> DataFrame:
     """Rows of the groups with more than one component and a host, with the group's size."""
-    mixed = members.groupBy("ka", "kb").agg(F.min("component").alias("lo"), F.max("component").alias("hi"), F.count("*").alias("size"), F.min(F.col("own").bitwiseAND(1)).alias("guests")).where("lo <> hi and guests = 0")
-    return members.join(mixed.select("ka", "kb", "size"), ["ka", "kb"])
+    members = stage(members, "members")
+    mixed = members.groupBy("sig").agg(F.min("component").alias("lo"), F.max("component").alias("hi"), F.count("*").alias("size"), F.min(F.col("own").bitwiseAND(1)).alias("guests")).where("lo <> hi and guests = 0")
+    return members.join(sized(stage(mixed.select("sig", "size"), "mixed"), 16), "sig")
+
+
+def _distinct_groups(members: DataFrame) -> DataFrame:
+    """(sig, own): of groups of up to LARGE rows that have the same members one."""
+    lists = members.where(F.col("size") <= LARGE).groupBy("sig").agg(F.sort_array(F.collect_list("own")).alias("all")).select("all").distinct()
+    return members.where(F.col("size") > LARGE).select("sig", "own").unionByName(lists.select(F.xxhash64("all").alias("sig"), F.explode("all").alias("own")))
 
 
 # --- the join
@@ -445,43 +476,44 @@ def near_texts(docs: DataFrame, key: str = "doc_id", text: str = "text", n: int
     chars = texts.agg(F.coalesce(F.sum("chars"), F.lit(0))).first()[0]
     classes = stage(texts.where("id is not null").groupBy("a", "b").agg(F.min("id").alias("rep")), "classes")
     copies = stage(texts.join(classes, ["a", "b"]).where("id <> rep").select("id").distinct(), "copies")
-    reps = _only(docs.where("id is not null").select("id", "text"), copies, "left_anti")
+    keyed = docs.where("id is not null").select("id", "text")
+    reps = _only(keyed, copies, "left_anti")
     parts = max(4 * int(spark.conf.get("spark.sql.shuffle.partitions")), chars // PART_CHARS)
     grouped = stage(_packed_signatures(reps, parts).groupBy("part").applyInArrow(_groups, _GROUPED), "grouped")
-    groups = stage(grouped.where(F.col("kind") == SIGNED).groupBy("ka", "kb").agg(F.sum("n").alias("n"), F.first("ids").alias("ids")), "groups")
-    stars = stage(_unpacked(grouped, STARS, least="sigs", id="ids", times="times"), "stars")
-
-    met = _members(groups).select(F.shiftright("own", 1).alias("id"), "least", "times").unionByName(stars.select("id", "least", "times"))
+    met = _unpacked(grouped, STARS, least="sigs", id="ids", times="times")
     met = stage(met.groupBy("id", "least").agg(F.sum("times").alias("times")), "met")
-    sets = stage(_sets(_only(docs.where("id is not null").select("id", "text"), stage(met.select("id").distinct(), "sharing"), "left_semi")).dropDuplicates(["id"]), "sets")
-    first = stage(_candidates(met), "first")
-    links = stage(_linked(first, sets), "links")
+    sets = _prints(_only(keyed, stage(met.select("id").distinct(), "sharing"), "left_semi"))
+    sets = stage(sets, "sets")
+    if sets.count() > sets.select("id").distinct().count():  # rows that repeat a key
+        sets = stage(sets.dropDuplicates(["id"]), "sets")
+    tried = stage(_not_ruled_out(_candidates(met), sets), "first")
+    links = stage(_linked(tried, keyed), "links")
 
     known = components(links)
-    open_ = stage(_open_groups(_with_component(_members(groups).select("ka", "kb", "own"), known)), "open")
-    left, tried = open_.where(F.col("size") <= SMALL_GROUP), first
-    again = open_.where(F.col("size") > SMALL_GROUP).select(F.shiftright("own", 1).alias("id")).unionByName(stars.select("id")).distinct()
-    ranked = stage(_ranked(sets.join(again, "id", "left_semi")), "ranked")
-    if not ranked.isEmpty():
-        rest = stage(_open_groups(_with_component(_rarest_first(ranked, known), known)), "rest")
-        best = stage(_possible(rest, sets, best_only=True).join(tried, ["u", "v"], "left_anti"), "best")
-        links, tried, left = stage(links.unionByName(_linked(best, sets)), "links"), tried.unionByName(best), left.unionByName(rest)
-        known = components(links)
-        left = stage(_open_groups(_with_component(left.select("ka", "kb", "own"), known)), "left")
+    held = _unpacked(grouped, HELD, sig="sigs", own="ids")
+    signed = stage(_open_groups(_with_component(_rarest(held, sets, known), known)), "signed")
+    best = stage(_possible(signed.where(F.col("size") > LARGE), sets, best_only=True).join(tried, ["u", "v"], "left_anti"), "best")
+    links, tried = stage(links.unionByName(_linked(best, keyed)), "links"), tried.unionByName(best)
+    known = components(links)
+    left = stage(_open_groups(_with_component(_distinct_groups(signed), known)), "left")
     more = stage(_possible(left, sets).join(tried, ["u", "v"], "left_anti"), "more")
-    group = components(links.unionByName(_linked(more, sets)))
+    group = components(links.unionByName(_linked(more, keyed)))
     n_of = _unpacked(grouped, SIZES, n="sigs", id="ids").groupBy("id").agg(F.max("n").alias("n"))
     told = classes.join(n_of, F.col("rep") == F.col("id")).join(group, F.col("rep") == F.col("vertex"), "left").select("a", "b", "n", F.coalesce("component", "rep").alias("component"))
-    keyed = texts.where("id is not null").join(told, ["a", "b"])
+    out = texts.where("id is not null").join(told, ["a", "b"])
     # each is its own component without a word: classes of such texts don't link
     component = F.when(F.col("n") > 0, F.col("component")).otherwise(F.col("id"))
-    out = keyed.select(F.col("id").alias(key), F.col("n").alias("n_shingles"), component.alias("component_id"))
+    out = out.select(F.col("id").alias(key), F.col("n").alias("n_shingles"), component.alias("component_id"))
     unkeyed = _sizes(docs.where("id is null")).select(F.lit(None).cast("long").alias(key), F.col("n").alias("n_shingles"), F.lit(None).cast("long").alias("component_id"))
     return out.unionByName(unkeyed)
 
 
 def one_of_each(docs: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
-    """The rows of ``docs`` whose key is its component's least; rows without a key stay."""
+    """The rows of ``docs`` whose key is its component's least, with the columns of ``docs``, whatever their names.
+
+    Rows without a key stay, and so do null and empty texts, which link with nothing. Rows that repeat a kept key all stay; of equal texts
+    under several keys the least stays. Texts are compared whole. An empty table gives an empty one.
+    """
     (lost,) = fresh(docs, "lost")
     gone = stage(near_texts(docs, key, text).where(F.col("component_id") != F.col(key)).select(F.col(key).alias(lost)).distinct(), "gone")
     return docs.join(sized(gone, 16), F.col(key) == F.col(lost), "left_anti")

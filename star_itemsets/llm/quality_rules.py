@@ -152,7 +152,11 @@ def query(spark, sf_dir: str) -> DataFrame:
 
 
 def filter_quality(docs: DataFrame, labels: DataFrame, key: str = "doc_id") -> DataFrame:
-    """The rows of ``docs`` whose text is kept, with the columns of ``docs``. Rows are told apart by key and text."""
+    """The rows of ``docs`` whose text is kept, with the columns of ``docs``, whatever their names.
+
+    Rows are told apart by key and text; repeated rows share one verdict. Null and empty texts have no word and go; texts are measured
+    whole. A null language is a stratum of its own; a null key is labelled by nothing. An empty table gives an empty one.
+    """
     th, bad_key, bad_hash = fresh(docs, "text_hash", "bad_key", "bad_hash")
     hashed = docs.select(F.col(key), "text", "lang", F.xxhash64("text").alias(th))
     rows = stage(measured(hashed, [key, th]), "quality")

@@ -3,9 +3,12 @@
 Folding maps homoglyphs, accents, full-width forms and digit substitutions to one plain letter each, drops invisible
 characters and turns other punctuation into blanks. Lexicon entries are beginnings of folded words; their weights are
 log odds between labelled toxic and other texts. Hits that are part of an exception phrase (an entry's word with the next
-one, seen in harmless texts only) don't count. The sum of weights and its density by length give a score by a
+one, seen in SUPPORT harmless texts and in no toxic one) don't count. The sum of weights and its density by length give a score by a
 logistic fit.
 
+An entry is in at least one in a hundred of the toxic texts, so there are at most a hundred times as many candidates as a text has
+beginnings of words, whatever the sample; counts of the candidates cover the whole sample of either class.
+
 The lexicon is fitted on at most ``SAMPLE`` labelled rows of each class, chosen by a hash of the key; in the logistic fit the
 rows of a class count for all labelled keys of that class, so the share of toxic texts is that of the labels. Scoring is one pass over
 whole texts without a shuffle. Labels, language, source and key are no inputs of a score.
@@ -24,7 +27,7 @@ from pyspark.sql import functions as F
 
 from star_itemsets.llm.common import bound_batches, stage
 
-SAMPLE, SUPPORT, LEAST_SHARE, LEAST_ODDS, MOST_ENTRIES, MOST_CANDIDATES = 20_000, 4, 0.01, 1.8, 5_000, 200_000
+SAMPLE, SUPPORT, LEAST_SHARE, LEAST_ODDS = 20_000, 4, 0.01, 1.8
 SHORTEST, LONGEST = 4, 12
 PREDICT = 0.3
 
@@ -110,12 +113,13 @@ class Lexicon:
         return 1 / (1 + np.exp(-np.clip(a + b * x[:, 0] + c * np.log1p(x[:, 1]), -30, 30)))
 
 
-def _selected(toxic: dict, harmless: dict, docs: tuple[int, int], lengths: tuple[int, int]) -> dict[str, float]:
+def _selected(toxic: dict, harmless: dict, tested: int, docs: tuple[int, int], lengths: tuple[int, int]) -> dict[str, float]:
     """Beginnings of words whose rate in toxic texts is high, by information; none that begins another chosen one.
 
-    A likelihood ratio of document frequencies must exceed what the best of so many candidates reaches by chance.
+    ``toxic`` and ``harmless`` tell in how many texts candidates are, and how often. A likelihood ratio of document frequencies must
+    exceed what the best of ``tested`` items reaches by chance.
     """
-    by_chance, share = 2 * np.log(max(len(toxic), 1)) + 6, docs[1] / sum(docs)
+    by_chance, share = 2 * np.log(max(tested, 1)) + 6, docs[1] / sum(docs)
 
     def ratio(p: str) -> float:
         t, c = toxic[p][0], harmless.get(p, (0, 0))[0]
@@ -123,11 +127,11 @@ def _selected(toxic: dict, harmless: dict, docs: tuple[int, int], lengths: tuple
 
     rate = lambda n, length: (n + 0.5) / (length + 1)
     odds = {p: float(np.log(rate(n, lengths[1]) / rate(harmless.get(p, (0, 0))[1], lengths[0]))) for p, (_, n) in toxic.items()}
-    good = [p for p in odds if toxic[p][0] >= max(SUPPORT, LEAST_SHARE * docs[1]) and odds[p] >= LEAST_ODDS and ratio(p) >= by_chance]
+    good = [p for p in odds if odds[p] >= LEAST_ODDS and ratio(p) >= by_chance]
     kept: dict[str, float] = {}
     above: set[str] = set()
     for p in sorted(good, key=lambda p: (-toxic[p][1] * odds[p], -len(p), p)):
-        if len(kept) < MOST_ENTRIES and p not in above and not any(p[:k] in kept for k in range(SHORTEST, len(p))):
+        if p not in above and not any(p[:k] in kept for k in range(SHORTEST, len(p))):
             kept[p] = odds[p]
             above.update(p[:k] for k in range(SHORTEST, len(p) + 1))
     return kept
@@ -147,8 +151,8 @@ def _logistic(x: np.ndarray, y: np.ndarray, times: np.ndarray, ridge: float = 1e
     return tuple(map(float, w))
 
 
-def _counted(rows: DataFrame, of) -> dict[str, tuple[int, int]]:
-    """For items of ``of(text)`` that SUPPORT texts have: in how many texts, and how often; MOST_CANDIDATES at most."""
+def _counts(rows: DataFrame, of) -> DataFrame:
+    """(item, n, times): for each item of ``of(text)`` in how many texts it is, and how often."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -159,22 +163,32 @@ def _counted(rows: DataFrame, of) -> dict[str, tuple[int, int]]:
                 n.update(found.keys())
             yield pa.RecordBatch.from_arrays([pa.array(list(n), pa.string()), pa.array(list(n.values()), pa.int64()), pa.array([times[i] for i in n], pa.int64())], names=["item", "n", "times"])
 
-    counts = rows.select("text").mapInArrow(run, "item string, n long, times long").groupBy("item").agg(F.sum("n").alias("n"), F.sum("times").alias("times")).where(F.col("n") >= SUPPORT)
-    return {r["item"]: (r["n"], r["times"]) for r in counts.orderBy(F.desc("n"), "item").limit(MOST_CANDIDATES).collect()}
+    return rows.select("text").mapInArrow(run, "item string, n long, times long").groupBy("item").agg(F.sum("n").alias("n"), F.sum("times").alias("times"))
+
+
+def _collected(counts: DataFrame) -> dict[str, tuple[int, int]]:
+    return {r["item"]: (r["n"], r["times"]) for r in counts.collect()}
+
+
+def _spread(rows: DataFrame) -> DataFrame:
+    """Staged rows dealt to 16 tasks one by one, so that repeated texts don't meet."""
+    return rows.withColumn("row", F.monotonically_increasing_id()).repartition(16, "row").drop("row")
 
 
 def fit_lexicon(labelled: DataFrame, times: tuple[float, float] = (1.0, 1.0)) -> Lexicon:
     """From rows (text, toxic), a bounded sample; a row of class y stands for ``times[y]`` labelled ones. Without a toxic row or without another the lexicon is empty and scores are low."""
-    pick = {y: stage(labelled.where(F.col("toxic") == y).select("text").repartition(16, F.xxhash64("text")), "sample") for y in (0, 1)}
+    bound_batches(labelled.sparkSession)
+    pick = {y: stage(_spread(labelled.where(F.col("toxic") == y).select("text")), "sample") for y in (0, 1)}
     size = {y: rows.agg(F.count("*"), F.coalesce(F.sum(F.length("text")), F.lit(0))).first() for y, rows in pick.items()}
     if not size[0][0] or not size[1][0]:
         return Lexicon({}, frozenset(), (-4.0, 0.0, 0.0))
-    toxic = _counted(pick[1], _beginnings)
-    candidates = {p for p, (n, _) in toxic.items() if n >= LEAST_SHARE * size[1][0]}
-    harmless = _counted(pick[0], lambda t: Counter({p: n for p, n in _beginnings(t).items() if p in candidates}))
-    lexicon = Lexicon(_selected(toxic, harmless, (size[0][0], size[1][0]), (size[0][1], size[1][1])))
-    phrases = {y: _counted(rows, lambda t: Counter(f"{w} {then}" for _, w, then in lexicon.hits(fold(t)) if then)) for y, rows in pick.items()}
-    exceptions = frozenset(tuple(p.split(" ")) for p in phrases[0] if p not in phrases[1])
+    supported = stage(_counts(pick[1], _beginnings).where(F.col("n") >= SUPPORT), "beginnings")
+    toxic = _collected(supported.where(F.col("n") >= LEAST_SHARE * size[1][0]))
+    harmless = _collected(_counts(pick[0], lambda t: Counter({p: n for p, n in _beginnings(t).items() if p in toxic})))
+    lexicon = Lexicon(_selected(toxic, harmless, supported.count(), (size[0][0], size[1][0]), (size[0][1], size[1][1])))
+    phrases = [_counts(pick[y], lambda t: Counter(f"{w} {then}" for _, w, then in lexicon.hits(fold(t)) if then)) for y in (0, 1)]
+    excused = phrases[0].where(F.col("n") >= SUPPORT).join(phrases[1], "item", "left_anti")
+    exceptions = frozenset(tuple(p.split(" ")) for p in _collected(excused))
     lexicon = Lexicon(lexicon.weights, exceptions)
 
     def measure(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -190,7 +204,11 @@ def fit_lexicon(labelled: DataFrame, times: tuple[float, float] = (1.0, 1.0)) ->
 
 
 def score_texts(docs: DataFrame, lexicon: Lexicon, key: str = "doc_id", text: str = "text") -> DataFrame:
-    """(key, score, predicted) for each row; null and empty texts get the score of a text without a hit."""
+    """(key, score, predicted) for each row.
+
+    Null and empty texts get the score of a text without a hit; texts are read whole; repeated rows and ties are scored alike; an empty
+    table gives an empty one. Only the key, null or not, and the text are read, so other columns may have any name.
+    """
     bound_batches(docs.sparkSession)
     shared = docs.sparkSession.sparkContext.broadcast(lexicon)
 
@@ -210,7 +228,10 @@ def held_out(key: str):
 
 
 def learned(docs: DataFrame, labels: DataFrame, key: str = "doc_id", test=held_out) -> Lexicon:
-    """A lexicon from the labelled rows that ``test`` doesn't hold out; of several labels of a key the highest counts."""
+    """A lexicon from the labelled rows that ``test`` doesn't hold out; of several labels of a key the highest counts.
+
+    Null keys and null labels take no part. Without labels of both classes the lexicon is empty.
+    """
     known = labels.where(F.col(key).isNotNull() & F.col("toxic").isNotNull() & ~test(key)).groupBy(key).agg(F.max("toxic").alias("toxic"))
     counted = {r["toxic"]: r["count"] for r in known.groupBy("toxic").count().collect()}
     chosen = [known.where(F.col("toxic") == y).orderBy(F.xxhash64(key), key).limit(SAMPLE) for y in (0, 1)]

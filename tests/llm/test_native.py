@@ -73,6 +73,17 @@ def test_thresholds_keep_their_promise(spark):
     assert cuts == {("en", "symbol_share"): 0.3}
 
 
+def test_quality_against_plain_rules(spark):
+    """Verdicts with certified cut-offs, on the tables where some are."""
+    sf = "/root/testdata/sf0.1"
+    known = {}
+    for r in spark.read.parquet(f"{sf}/labels.parquet").where("quality is not null").collect():
+        known[r["doc_id"]] = min(r["quality"], known.get(r["doc_id"], 1))
+    rows = [(r["doc_id"], r["text"], r["lang"]) for r in spark.read.parquet(f"{sf}/documents.parquet").collect()]
+    got = {r["doc_id"] for r in quality_rules.query(spark, sf).where("kept").collect()}
+    assert got == ref.quality_kept(rows, known) and len(got) < len(rows)
+
+
 def test_quality_odd(odd, none, labels):
     out = quality_rules.filter_quality(odd, labels)
     assert out.columns == odd.columns and no_python(out)

@@ -9,7 +9,7 @@ import reference as ref
 from hypothesis import given, settings
 from hypothesis import strategies as st
 
-from star_itemsets.llm import bpe, embedding_dedup, jaccard_join, line_dedup, mixing, quality_rules
+from star_itemsets.llm import bpe, embedding_dedup, jaccard_join, line_dedup, mixing
 from star_itemsets.llm.components import components
 
 
@@ -31,15 +31,32 @@ def test_linked_sets_share_a_signature(common, only_a, only_b, seed):
     o = len(np.intersect1d(a, b))
     if 100 * o < 80 * (len(a) + len(b) - o):
         return
-    signed = [{(int(x), g) for band, k, g in jaccard_join.schemes(len(s)) for x in jaccard_join.signatures(s, band, k)} for s in (a, b)]
-    assert any(x == y and not (g and h) for x, g in signed[0] for y, h in signed[1])
+    kept = []
+    for s in (a, b):
+        for band, k, guest in jaccard_join.schemes(len(s)):
+            sigs, out = jaccard_join.signatures(s, band, k)
+            order = sorted(sigs.tolist(), key=lambda x: (x * 0x9E3779B97F4A7C15 + seed) % (1 << 64))  # any order of signatures will do
+            kept.append((s is a, guest, set(order[out:])))
+    assert any(x & y for left, g, x in kept if left for right, h, y in kept if not right and not (g and h))
+
+
+@settings(max_examples=300, deadline=None)
+@given(st.integers(1, 40), st.integers(0, 90), st.integers(0, 1 << 30))
+def test_fewest_common_signatures(parts, k, seed):
+    """However k differences fall on second-level parts, as many subsets stay untouched as told."""
+    touched = np.zeros((parts, jaccard_join.SUBPARTS), bool)
+    rng = np.random.default_rng(seed)
+    touched.ravel()[rng.choice(touched.size, min(k, touched.size), replace=False)] = True
+    left = (touched.sum(1, keepdims=True) - touched == 0).sum()  # subsets that leave out one part and hold no touched one
+    assert left >= jaccard_join.shared_at_least(parts, k)
 
 
 def test_near_texts(spark, tiny, monkeypatch):
     texts = {r["doc_id"]: r["text"] for r in spark.read.parquet(f"{tiny}/documents.parquet").collect()}
     want = ref.near_components(texts)
-    for small in (24, 2):
-        monkeypatch.setattr(jaccard_join, "SMALL_GROUP", small)
+    for local, block, packed in ((8, 1024, 400_000), (1, 3, 5000)):
+        for name, value in (("LOCAL", local), ("BLOCK", block), ("PACKED", packed)):
+            monkeypatch.setattr(jaccard_join, name, value)
         rows = jaccard_join.query(spark, tiny).collect()
         assert {r["doc_id"]: r["component_id"] for r in rows} == want
         assert {r["doc_id"]: r["n_shingles"] for r in rows} == {i: len(ref.shingle_set(t)) for i, t in texts.items()}
@@ -47,7 +64,7 @@ def test_near_texts(spark, tiny, monkeypatch):
 
 def test_near_texts_hot_passage(spark, monkeypatch):
     """Many texts quote one passage, others are near copies; only the copies link."""
-    monkeypatch.setattr(jaccard_join, "SMALL_GROUP", 6)
+    monkeypatch.setattr(jaccard_join, "LOCAL", 3)
     rng = np.random.default_rng(8)
     word = lambda: f"w{rng.integers(0, 10**9)}"
     passage = [word() for _ in range(40)]
@@ -101,17 +118,33 @@ def vectors(seed=4):
     return rows
 
 
-@pytest.mark.parametrize("block", [2048, 4])
-def test_near_vectors(spark, block):
+@pytest.mark.parametrize("block,together,words", [(8192, 1000, None), (4, 1000, None), (4, 5, None), (8192, 0, 64)])
+def test_near_vectors(spark, block, together, words):
     rows = vectors()
     df = spark.createDataFrame(rows, "vec_id long, embedding array<float>, label int")
-    got = {r["vec_id"]: (r["n_links"], r["component_id"]) for r in embedding_dedup.near_vectors(df, block=block).collect()}
+    got = {r["vec_id"]: (r["n_links"], r["component_id"]) for r in embedding_dedup.near_vectors(df, block=block, together=together, words=words).collect()}
     want = brute_vectors(rows)
     found, all_ = sum(min(got[i][0], want[i][0]) for i in want), sum(n for n, _ in want.values())
     assert found >= 0.98 * all_ and all(got[i][0] <= want[i][0] for i in want)
     assert sum(got[i][1] == want[i][1] for i in want) >= 0.98 * len(want)
 
 
+def test_code_words_follow_the_number_of_vectors():
+    assert [embedding_dedup.words_for(n) for n in (1, 65_536, 65_537, 262_144, 262_145)] == [32, 32, 64, 64, 128]
+    assert embedding_dedup.cap_for(32, 64) == embedding_dedup.CAP < embedding_dedup.cap_for(64, 64) < embedding_dedup.cap_for(128, 64) < 0.35
+    rng = np.random.default_rng(1)
+    for words in (32, 64, 128):  # a pair at the threshold is found in nearly all cases
+        x = rng.standard_normal((3000, 64))
+        x /= np.linalg.norm(x, axis=1, keepdims=True)
+        y = rng.standard_normal((3000, 64))
+        y -= (y * x).sum(1, keepdims=True) * x
+        y = 0.93 * x + np.sqrt(1 - 0.93**2) * y / np.linalg.norm(y, axis=1, keepdims=True)
+        code, cap = embedding_dedup.ProductCode(64, words), embedding_dedup.cap_for(words, 64)
+        (bx, rx, fx), (by, ry, fy) = code.decode(x, cap), code.decode(y, cap)
+        found = np.isin(np.arange(3000), rx[fx == by[rx]]) | np.isin(np.arange(3000), ry[fy == bx[ry]])
+        assert found.mean() > 0.985
+
+
 def test_near_vectors_of_data_are_exact(spark, tiny):
     rows = [(r["vec_id"], r["embedding"], r["label"]) for r in spark.read.parquet(f"{tiny}/embeddings.parquet").collect()]
     got = {r["vec_id"]: (r["n_links"], r["component_id"]) for r in embedding_dedup.query(spark, tiny).collect()}
@@ -127,8 +160,11 @@ def test_pipeline(spark, tiny):
     steps = dict(corpus_pipeline.STAGES)
     columns = docs.columns
     kept = steps["quality"](spark, docs, tiny).cache()
-    verdict = {r["doc_id"]: r["kept"] for r in quality_rules.query(spark, tiny).collect()}
-    assert kept.columns == columns and {r["doc_id"] for r in kept.collect()} == {i for i, k in verdict.items() if k}
+    quality = {}
+    for r in spark.read.parquet(f"{tiny}/labels.parquet").where("quality is not null").collect():
+        quality[r["doc_id"]] = min(r["quality"], quality.get(r["doc_id"], 1))
+    passed = ref.quality_kept([(r["doc_id"], r["text"], r["lang"]) for r in docs.collect()], quality)
+    assert kept.columns == columns and {r["doc_id"] for r in kept.collect()} == passed and 0 < len(passed) < docs.count()
     lines = steps["lines"](spark, kept, tiny).cache()
     want = ref.dedup_lines(sorted((r["doc_id"], r["text"]) for r in kept.collect()), long_runs=True)
     assert lines.columns == columns and {r["doc_id"]: r["text"] for r in lines.collect()} == want
@@ -136,8 +172,8 @@ def test_pipeline(spark, tiny):
     single = steps["near_duplicates"](spark, lines, tiny).cache()
     assert {r["doc_id"] for r in single.collect()} == {i for i, c in ref.near_components(want).items() if i == c} and single.columns == columns
     mixed = steps["mixture"](spark, single, tiny).cache()
-    plan = {r["key"]: r["copies"] for r in mixing.mix(single).collect()}
-    assert mixed.columns == columns and mixed.count() == sum(plan.values())
+    plan = ref.mix_copies([(r["doc_id"], r["text"], r["source"]) for r in single.collect()])
+    assert mixed.columns == columns and {r["doc_id"]: r["count"] for r in mixed.groupBy("doc_id").count().collect()} == {i: n for i, n in plan.items() if n}
     out = steps["token_ids"](spark, mixed, tiny).collect()
     c, texts = bpe.codec(bpe.public_vocabulary()), {r["doc_id"]: r["text"] for r in single.collect()}
     for r in out:
@@ -149,11 +185,14 @@ def test_pipeline(spark, tiny):
 def test_pipeline_odd(spark, odd, none, labels, tmp_path):
     corpus_pipeline = pytest.importorskip("corpus_pipeline")
     labels.write.parquet(str(tmp_path / "labels.parquet"))
+    mixed = [r for r in mixing.mix(odd).collect() for _ in range(r["copies"])]
+    assert len(mixed) >= 9
     for docs in (odd, none):
-        for _, step in corpus_pipeline.STAGES:
+        for name, step in corpus_pipeline.STAGES:
             out = step(spark, docs, str(tmp_path))
-            out.collect()
+            rows = out.collect()
             assert out.columns == docs.columns or "ids" in out.columns
+            assert len(rows) == (0 if docs is none else {"quality": 4, "lines": 12, "near_duplicates": 10, "mixture": len(mixed), "token_ids": 12}[name])
 
 
 def test_shingles_of_arrow_slices():

@@ -116,6 +116,36 @@ def test_lm_query(spark, tiny):
     assert sum(r["score"] for r in held) > sum(r["base_score"] for r in held)
 
 
+def test_lm_score_against_a_plain_softmax(spark, tiny, monkeypatch):
+    """Scores from the trained parameters, one context at a time."""
+    seen = {}
+    train = lm.train
+
+    def watched(docs, known, ids, counts):
+        seen.update(known=known, ids=ids, counts=counts, flat=train(docs, known, ids, counts))
+        return seen["flat"]
+
+    monkeypatch.setattr(lm, "train", watched)
+    docs = spark.read.parquet(f"{tiny}/documents.parquet")
+    texts = {r["doc_id"]: r["text"] for r in docs.collect()}
+    got = {r["doc_id"]: r["score"] for r in lm.score_texts(docs).collect()}
+    m = lm.LogBilinear(seen["counts"]).load(seen["flat"])
+    r, c, t, b = (x.astype(np.float64) for x in (m.r, m.c, m.t, m.b))
+    number = dict(zip(seen["known"].tolist(), seen["ids"].tolist(), strict=True))
+    training = Counter(w for i, x in texts.items() if zlib.crc32(str(i).encode()) % 7 != 2 for w in ref.words(x.translate(ref.LOWER)))
+    hash_of = lambda words: dict(zip(words, text_hash.words(pa.array([" ".join(words)]))[0].tolist(), strict=True))
+    model = {w: number.get(h, lm.OTHER) for w, h in hash_of(sorted({w for x in texts.values() for w in ref.words(x.translate(ref.LOWER))})).items()}
+    other = [n for w, n in training.items() if model[w] == lm.OTHER]
+    for i in sorted(texts, key=lambda i: len(texts[i]))[:60]:
+        w = ref.words(texts[i].translate(ref.LOWER))
+        tokens, total = [lm.END, lm.END, *(model[x] for x in w), lm.END], 0.0
+        for at in range(2, len(tokens)):
+            logits = (r[tokens[at - 2]] @ c[0] + r[tokens[at - 1]] @ c[1]) @ t.T + b
+            total += logits[tokens[at]] - logits.max() - math.log(np.exp(logits - logits.max()).sum())
+        total = total / math.log(10) + sum(math.log10((training[x] + 1) / (sum(other) + len(other) + 1)) for x in w if model[x] == lm.OTHER)
+        assert got[i] == pytest.approx(total, rel=1e-4, abs=1e-3)
+
+
 def test_lm_probabilities_are_normalised():
     m = lm.LogBilinear(np.array([50, 9, 8, 3, 1]), dim=4)
     rng = np.random.default_rng(0)
@@ -164,6 +194,74 @@ def test_toxicity(spark, odd, none, labels):
     assert toxicity.learned(none, labels).weights == {}
 
 
+def _plain_lexicon(rows):
+    """Weights and exceptions from [(text, toxic)], by counting in dictionaries."""
+    texts = {y: [t or "" for t, z in rows if z == y] for y in (0, 1)}
+    chars = {y: sum(map(len, texts[y])) for y in texts}
+    n, times = {y: Counter() for y in (0, 1)}, {y: Counter() for y in (0, 1)}
+    for y in texts:
+        for t in texts[y]:
+            found = [w[:k] for w in toxicity.fold(t).split() for k in range(4, min(len(w), 12) + 1)]
+            times[y].update(found)
+            n[y].update(set(found))
+    supported = [p for p in n[1] if n[1][p] >= 4]
+    share, weights, above = len(texts[1]) / len(rows), {}, set()
+    odds = {p: math.log((times[1][p] + 0.5) / (chars[1] + 1) / ((times[0][p] + 0.5) / (chars[0] + 1))) for p in supported}
+
+    def ratio(p):
+        t, c = n[1][p], n[0][p]
+        return 2 * (t * math.log(t / ((t + c) * share)) + (c * math.log(c / ((t + c) * (1 - share))) if c else 0))
+
+    good = [p for p in supported if n[1][p] >= 0.01 * len(texts[1]) and odds[p] >= 1.8 and ratio(p) >= 2 * math.log(len(supported)) + 6]
+    for p in sorted(good, key=lambda p: (-times[1][p] * odds[p], -len(p), p)):
+        if p not in above and not any(p[:k] in weights for k in range(4, len(p))):
+            weights[p] = odds[p]
+            above |= {p[:k] for k in range(4, len(p) + 1)}
+    pairs = {y: Counter(x for t in texts[y] for x in {(a, b) for _, a, b in _plain_hits(t, weights) if b}) for y in texts}
+    return weights, {x for x, c in pairs[0].items() if c >= 4 and x not in pairs[1]}
+
+
+def _plain_hits(text, weights):
+    """(weight, word, next word) of each word that an entry begins."""
+    w = toxicity.fold(text or "").split()
+    for i, word in enumerate(w):
+        entries = [word[:k] for k in range(len(word), 3, -1) if word[:k] in weights]
+        if entries:
+            yield weights[entries[0]], word, w[i + 1] if i + 1 < len(w) else ""
+
+
+def test_toxicity_against_plain_counts(spark):
+    """The lexicon, its exceptions and every score against dictionaries and word-by-word matching."""
+    sf = "/root/testdata/sf0.01"
+    docs, known = (spark.read.parquet(f"{sf}/{t}.parquet") for t in ("documents", "labels"))
+    texts = {r["doc_id"]: r["text"] for r in docs.collect()}
+    label = {}
+    for r in known.collect():
+        if r["toxic"] is not None and zlib.crc32(str(r["doc_id"]).encode()) % 4 != 2:
+            label[r["doc_id"]] = max(r["toxic"], label.get(r["doc_id"], 0))
+    lex = toxicity.learned(docs, known)
+    weights, exceptions = _plain_lexicon([(texts[i], y) for i, y in label.items()])
+    assert lex.weights == pytest.approx(weights) and weights and lex.exceptions == exceptions
+    features = {}
+    for i, t in texts.items():
+        total = sum(w for w, a, b in _plain_hits(t, weights) if (a, b) not in exceptions)
+        features[i] = (1.0, math.log1p(total), math.log1p(total / (len(t or "") + 200) * 1000))
+    logit = {i: sum(a * b for a, b in zip(lex.fit, x, strict=True)) for i, x in features.items()}
+    for r in toxicity.score_texts(docs, lex).collect():
+        assert r["score"] == pytest.approx(1 / (1 + math.exp(-max(-30, min(30, logit[r["doc_id"]])))), rel=1e-9) and r["predicted"] == (r["score"] >= 0.3)
+    # the fit is where the gradient of the penalised likelihood vanishes
+    rows = np.array([features[i] for i in label])
+    p = 1 / (1 + np.exp(-rows @ np.array(lex.fit)))
+    assert np.abs(rows.T @ (p - np.array(list(label.values()))) / len(label) + 1e-3 * np.array(lex.fit)).max() < 1e-6
+
+
+def test_toxicity_exceptions_are_in_no_toxic_text(spark, monkeypatch):
+    monkeypatch.setattr(toxicity, "LEAST_ODDS", 0.5)
+    rows = [("awful person here", 1)] * 40 + [("awful weather today", 0)] * 6 + [("awful weather again", 1)] * 3 + [("awful traffic today", 0)] * 5 + [("plain words", 0)] * 200
+    lex = toxicity.fit_lexicon(spark.createDataFrame(rows, "text string, toxic int"))
+    assert any("awfui".startswith(p) for p in lex.weights) and lex.exceptions == {("awfui", "traffic")}
+
+
 def test_toxicity_prior_does_not_depend_on_the_sample(spark, monkeypatch):
     """Nine harmless rows to a toxic one; a class that is capped still counts in full."""
     docs = spark.createDataFrame([(i, f"you are a stupid person number {i}" if i % 10 == 0 else f"plain stupid words {i}" if i % 10 == 1 else f"a harmless text number {i}") for i in range(2000)], "doc_id long, text string")
