@@ -13,6 +13,7 @@ from star_itemsets.functions import binning, itemsets, tidlists
 from star_itemsets.operators import binding
 from star_itemsets.operators import fact as facts
 from star_itemsets.plans import baselines, measures, rules, workloads
+from star_itemsets.plans import mine as mine_module
 from star_itemsets.plans.mine import in_declared_order, mine_star, prepare
 from star_itemsets.schema import Attribute, Dimension, StarSchema
 
@@ -52,7 +53,7 @@ def random_star(spark, seed, dims=2, rows=60):
     return StarSchema(df, {f"d{d}": f"k{d}" for d in range(dims)}, frames), fact, maps
 
 
-OPTIONS = [{}, {"strategy": "levelwise"}, {"engine": "tidlist"}, {"engine": "bitmap"}, {"collapse": "tid"}, {"local": "vertical", "strategy": "levelwise", "prune_subsets": False}, {"local": "levelwise"}]
+OPTIONS = [{}, {"strategy": "levelwise"}, {"engine": "tidlist"}, {"engine": "bitmap"}, {"collapse": "tid"}, {"local": "vertical", "strategy": "levelwise", "prune_subsets": False}, {"local": "levelwise"}, {"strategy": "one_shot", "order": "given"}]
 
 
 @pytest.mark.parametrize("seed", range(len(OPTIONS)))
@@ -104,6 +105,73 @@ def test_boundaries(spark):
     assert star.dimensions[0].with_role("s_").attributes[0].name == "s_a0"
 
 
+def test_depth_first_on_several_tasks_and_large_dictionaries(spark, monkeypatch):
+    """Any dealing of subtrees gives all sets; items found by a join are those found by a literal."""
+    from star_itemsets.operators import items
+    from star_itemsets.operators.depth_first import mine_depth_first
+
+    star, fact, maps = random_star(spark, 11, 3)
+    want = brute(fact, maps, 4)
+    p = prepare(star, 4)
+    for parts in (1, 5):
+        sets = mine_depth_first(p.compact, 3, 4, None, parts)
+        assert {tuple(sorted(r[0].split("&"))): r[1] for r in sets.select(p.dictionary.text(F.col("itemset")), "support").collect()} == want
+    flags = StarSchema(star.fact.withColumn("f", F.when(F.col("k0") < 3, F.array(F.lit("p"), F.lit("q")))), star.links, star.dimensions, [Attribute("flags", "f")])
+    plain = found(mine_star(flags, 4))
+    for module in (items, mine_module, baselines):
+        monkeypatch.setattr(module, "LITERAL_ITEMS", 0)
+    for options in ({}, {"strategy": "levelwise"}, {"collapse": "tid"}):
+        assert found(mine_star(flags, 4, **options)) == plain
+    assert found(baselines.join_then_fpgrowth(flags, 4)) == plain and {s: n for s, n in plain.items() if not any(i.startswith("flags") for i in s)} == want
+
+
+def test_wide_rows(spark):
+    """Forty items in a row: no way lists all their subsets where sizes are bounded."""
+    wide = [f"i{j:02}" for j in range(40)]
+    dim = spark.createDataFrame([(1, wide), (2, wide[:30])], "tid int, items array<string>")
+    star = StarSchema(spark.createDataFrame([(1,), (1,), (2,)], "k int"), {"d": "k"}, [Dimension("d", dim, "tid", [Attribute("w", "items")])])
+    want = 30 + 10 + 40 * 39 // 2
+    for options in ({}, {"local": "levelwise"}, {"local": "vertical"}, {"local": "cube"}):
+        sets = mine_star(star, 2, max_len=2, **options).sets
+        assert sets.count() == want and sets.where("support = 3").count() == 30 + 30 * 29 // 2
+    assert found(baselines.join_then_levelwise(StarSchema(star.fact, star.links, [Dimension("d", dim.withColumn("items", F.slice("items", 1, 12)), "tid", star.dimensions[0].attributes)]), 3)).keys() == found(baselines.join_then_fpgrowth(StarSchema(star.fact, star.links, [Dimension("d", dim.withColumn("items", F.slice("items", 1, 12)), "tid", star.dimensions[0].attributes)]), 3)).keys()
+    with pytest.raises(Exception, match="more than 20 items"):
+        dim.select(itemsets.subsets(F.transform("items", lambda x: F.lit(1)))).collect()
+
+
+def test_values_of_one_attribute_make_no_candidate(spark):
+    level = spark.createDataFrame([([1],), ([2],), ([3],)], "itemset array<int>")
+    pairs = lambda **o: sorted(r[0] for r in binding.generate_candidates(level, **o).collect())
+    assert pairs() == [[1, 2], [1, 3], [2, 3]] and pairs(alike=[0, 7, 7, 8]) == [[1, 3], [2, 3]]
+    star, _, _ = random_star(spark, 3)
+    p = prepare(star, 1)
+    same = [[p.dictionary.attrs[j] for j, b in enumerate(p.alike) if a == b] for a in p.alike]
+    assert all(len(set(x)) == 1 for x in same) and all(len(x) == 1 for i, x in enumerate(same) if p.dictionary.attrs[i].startswith("t"))
+
+
+def test_stars_without_dimensions_and_dangling_errors(spark):
+    star, fact, maps = random_star(spark, 2)
+    own = StarSchema(star.fact, {}, [], [Attribute("x", "k0"), Attribute("y", "k1")])
+    for options in ({}, {"strategy": "levelwise"}):
+        assert found(mine_star(own, 5, **options)) == brute([(i,) for i in range(len(fact))], [{i: {f"x={a}", f"y={b}"} for i, (a, b) in enumerate(fact)}], 5)
+    with pytest.raises(ValueError, match="point nowhere"):
+        mine_star(StarSchema(star.fact, star.links, star.dimensions, dangling="error"), 5)
+
+
+def test_snowflake_from_leaves_and_flat(spark, tiny):
+    """Two arms, one of them with attributes of its inner fact, by each way."""
+    leaf = spark.createDataFrame([(i, "uvw"[i % 3], i % 2) for i in range(9)], "lid long, p string, o int")
+    inner = spark.createDataFrame([(i, i % 9, "mn"[i % 2], i % 4) for i in range(20)], "iid long, lid long, s string, z int")
+    side = spark.createDataFrame([(i, "xy"[i % 2]) for i in range(6)], "sid long, c string")
+    fact = spark.createDataFrame([(i * 7 % 23, i * 5 % 6, i % 3) for i in range(200)], "iid long, sid long, f int")
+    arm = StarSchema(inner, {"leaf": "lid"}, [Dimension("leaf", leaf, "lid", [Attribute("p"), Attribute("o")])], [Attribute("z")])
+    star = StarSchema(fact, {"inner": "iid", "side": "sid"}, [Dimension("inner", inner, "iid", [Attribute("s")], arm), Dimension("side", side, "sid", [Attribute("c")])], [Attribute("f")])
+    want = found(baselines.join_then_fpgrowth(star, 10))
+    for options in ({}, {"strategy": "levelwise"}, {"strategy": "one_shot", "snowflake": "flat"}, {"collapse": "tid"}, {"engine": "tidlist"}, {"strategy": "one_shot", "order": ["side", "fact", "inner"]}):
+        assert found(mine_star(star, 10, **options)) == want and len(want) > 50
+    assert [r["itemset"] for r in mine_star(star, 60).itemsets().where("k = 2").collect()] and mine_star(star, 60).names == ["inner", "side", "fact"]
+
+
 def test_snowflake_weights(spark):
     """Supports inside the inner fact count rows of the outer one; an inner row without any weighs nothing."""
     leaf = spark.createDataFrame([(1, "u"), (2, "v")], "lid long, p string")
@@ -169,6 +237,28 @@ def test_generator(spark):
     assert found(mine_star(star, 60)) == found(baselines.join_then_fpgrowth(star, 60))
 
 
+def test_generated_mixture_holds_its_truth(spark):
+    """Every planted set reaches the target; shares of tied dimensions are those of the mixture."""
+    sizes, t, s, sup, patterns = [300, 300, 300], 5, 3, 30, 85
+    seeds = [4, 5, 6]
+    dims = [workloads.generate_dimension(spark, n, 4, 8, s, t, seed=x) for n, x in zip(sizes, seeds, strict=True)]
+    fact = workloads.generate_fact(spark, sizes, t, sup, patterns, 15 * 30, mode="mixture", seed=3)
+    assert fact.count() == 100 * 30
+    truth = workloads.planted_truth(spark, dims, sizes, s, t, patterns, seeds, mode="mixture", seed=3).collect()
+    tied = Counter(tuple(sorted({i["dimension"] for i in r["items"]})) for r in truth)
+    assert tied == {(0,): 10, (1,): 10, (2,): 10, (0, 1): 15, (1, 2): 15, (0, 2): 15, (0, 1, 2): 10}
+    star = StarSchema(fact, {f"d{i}": f"tid_{i + 1}" for i in range(3)}, [Dimension(f"d{i}", d, "tid", [Attribute(f"d{i}v{j}", f"v{j}") for j in range(1, 5)]) for i, d in enumerate(dims)])
+    r = mine_star(star, sup)
+    planted = spark.createDataFrame([("&".join(f"d{i['dimension']}{i['attribute']}={i['value']}" for i in x["items"]),) for x in truth], "itemset string").distinct()
+    assert measures.planted_recall(planted, r.itemsets()) == 1.0
+    for mode in ("pair", "all"):
+        fact = workloads.generate_fact(spark, sizes, t, sup, 6, 20, mode=mode, seed=3)
+        truth = workloads.planted_truth(spark, dims, sizes, s, t, 6, seeds, mode=mode, seed=3)
+        r = mine_star(StarSchema(fact, star.links, star.dimensions), sup)
+        planted = spark.createDataFrame([("&".join(f"d{i['dimension']}{i['attribute']}={i['value']}" for i in x["items"]),) for x in truth.collect()], "itemset string").distinct()
+        assert measures.planted_recall(planted, r.itemsets()) == 1.0
+
+
 def test_tid_lists(spark):
     df = spark.sql("SELECT map(1L, 5L, 2L, 1L) AS a, map(2L, 4L, 3L, 2L) AS b")
     row = df.select(tidlists.tl_union(F.col("a"), F.col("b")).alias("u"), tidlists.tl_intersect(F.col("a"), F.col("b")).alias("i"), tidlists.tl_total(F.col("a")).alias("t")).first()
@@ -197,6 +287,39 @@ def test_measures(spark, tiny):
     assert measures.planted_recall(spark.range(2).withColumnRenamed("id", "itemset"), spark.range(1).withColumnRenamed("id", "itemset")) == 0.5
 
 
+def test_costs_by_phase(spark, tiny):
+    star = workloads.SMALL.star(spark, tiny)
+    before = measures.cpu_seconds()
+    r = mine_star(star, 60, strategy="levelwise")
+    base = baselines.join_then_fpgrowth(star, 60)
+    assert measures.cpu_seconds() > before > 0
+    assert set(r.cost.phases) == {"prepare", "local", "global"} and 0 < r.cost.share("local") < 1 and set(base.cost.phases) == {"join", "mine"}
+    assert measures.speedup(r.cost, base.cost) == pytest.approx(base.cost.wall_s / r.cost.wall_s)
+    row = baselines.joined_bytes(star).first()
+    joined = baselines.joined(star)
+    size = sum((F.octet_length(F.col(c).cast("string")) for c in joined.columns), F.lit(0))
+    assert (row["joined_bytes"], row["joined_rows"]) == joined.agg(F.sum(size), F.count("*")).first()
+    assert [x["value"] for x in measures.sweep({1: lambda: spark.range(1), 2: lambda: spark.range(2)})] == [1, 2]
+
+
+def test_fact_is_scanned_twice(spark, tiny):
+    """Once for all counts, once to condense it."""
+    star = workloads.REAL.star(spark, tiny)
+    scans = []
+    stage = mine_module.stage
+
+    def watched(df, name):
+        scans.append((name, df._jdf.queryExecution().optimizedPlan().toString().count("l_linenumber#")))  # a column that only scans name
+        return stage(df, name)
+
+    mine_module.stage = watched
+    try:
+        prepare(star, 60)
+    finally:
+        mine_module.stage = stage
+    assert [x for x in scans if x[1]] == [("counts", 1), ("compact", 1)]
+
+
 def test_no_nested_loops(spark, tiny):
     star = workloads.SMALL.star(spark, tiny)
     p = prepare(star, 60)
@@ -223,7 +346,7 @@ def test_stream_windows(spark, tiny, tmp_path):
     assert got == {k: n for k, n in batch.items() if k[0] < last} and got
 
 
-FAST = ["item_dictionary", "items_binned", "tid_counts_part", "vertical_part", "tidlist_union", "tidlist_intersect", "tidlist_total", "own_list_pair", "pair_keys", "reach_of_item", "cross_support_pairs", "rekeyed_list", "tree_profile", "children_of_supplier", "snowflake", "star_labels", "dangling_drop", "toy_example", "rules_ab", "maximal_ab", "events_window_counts", "itemsets_about_reserved_parts", "support_share", "estimated_sizes"]
+FAST = ["item_dictionary", "items_binned", "tid_counts_part", "vertical_part", "tidlist_union", "tidlist_intersect", "tidlist_total", "own_list_pair", "pair_keys", "reach_of_item", "cross_support_pairs", "rekeyed_list", "tree_profile", "children_of_supplier", "snowflake", "star_labels", "dangling_drop", "toy_example", "rules_ab", "rules_lift", "fact_only", "part_names", "joined_bytes", "mixed_by_level", "mixed_list_bytes", "snowflake_from_leaves", "snowflake_flat", "maximal_ab", "events_window_counts", "itemsets_about_reserved_parts", "support_share", "estimated_sizes"]
 
 
 @pytest.mark.parametrize("name", FAST)
