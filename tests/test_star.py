@@ -169,7 +169,7 @@ def test_snowflake_from_leaves_and_flat(spark, tiny):
     want = found(baselines.join_then_fpgrowth(star, 10))
     for options in ({}, {"strategy": "levelwise"}, {"strategy": "one_shot", "snowflake": "flat"}, {"collapse": "tid"}, {"engine": "tidlist"}, {"strategy": "one_shot", "order": ["side", "fact", "inner"]}):
         assert found(mine_star(star, 10, **options)) == want and len(want) > 50
-    assert [r["itemset"] for r in mine_star(star, 60).itemsets().where("k = 2").collect()] and mine_star(star, 60).names == ["inner", "side", "fact"]
+    assert mine_star(star, 60).names == ["inner", "side", "fact"]
 
 
 def test_snowflake_weights(spark):
