@@ -56,7 +56,7 @@ def lower_ascii(col: Column) -> Column:
 
 
 def sized(staged: DataFrame, row_bytes: int, limit: int = 16 << 20) -> DataFrame:
-    """A staged side of a join: to be broadcast if its counted rows are few, else left to a shuffle. A hash table takes two or three
+    """A staged side of a join: to be broadcast if its counted rows are few, else left to a shuffle. A hash table takes two to four
     times the bytes."""
     return F.broadcast(staged) if staged.count() * row_bytes <= limit else staged
 

@@ -41,6 +41,7 @@ NGRAM = 5
 LEAST = (4, 5)  # 0.8 as a fraction
 SUBPARTS = 3
 LOCAL, LARGE, BLOCK, BITS = 8, 16, 1024, 1024
+FEW_BYTES = 4 << 20  # of signatures to be broadcast
 PACKED, PART_CHARS = 400_000, 32_000_000  # signatures that a buffer holds; characters of text to a part of the hash space
 _U = np.uint64
 
@@ -416,7 +417,7 @@ def _rarest(held: DataFrame, sets: DataFrame, component: DataFrame) -> DataFrame
     across = _with_component(held, component).groupBy("sig").agg(F.min("component").alias("lo"), F.max("component").alias("hi"), F.count("*").alias("holders")).where("lo <> hi")
     across = stage(across.select("sig", "holders"), "across")
     order = Window.partitionBy("own").orderBy(F.desc("holders"), "sig")
-    ranked = held.join(sized(across, 16), "sig").withColumn("place", F.row_number().over(order))
+    ranked = held.join(sized(across, 16, FEW_BYTES), "sig").withColumn("place", F.row_number().over(order))
     may = sets.select(F.col("id").alias("set_id"), F.posexplode("outs").alias("guest", "out")).select((2 * F.col("set_id") + F.col("guest")).alias("own"), "out")
     return ranked.join(may, "own").where("place > out").select("sig", "own")
 
@@ -430,7 +431,7 @@ def _open_groups(members: DataFrame) -> DataFrame:
     """Rows of the groups with more than one component and a host, with the group's size."""
     members = stage(members, "members")
     mixed = members.groupBy("sig").agg(F.min("component").alias("lo"), F.max("component").alias("hi"), F.count("*").alias("size"), F.min(F.col("own").bitwiseAND(1)).alias("guests")).where("lo <> hi and guests = 0")
-    return members.join(sized(stage(mixed.select("sig", "size"), "mixed"), 16), "sig")
+    return members.join(sized(stage(mixed.select("sig", "size"), "mixed"), 16, FEW_BYTES), "sig")
 
 
 def _distinct_groups(members: DataFrame) -> DataFrame:
