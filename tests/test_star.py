@@ -125,6 +125,29 @@ def test_depth_first_on_several_tasks_and_large_dictionaries(spark, monkeypatch)
     assert found(baselines.join_then_fpgrowth(flags, 4)) == plain and {s: n for s, n in plain.items() if not any(i.startswith("flags") for i in s)} == want
 
 
+def test_large_condensed_facts_are_mined_in_slices(spark, monkeypatch):
+    """Above DEPTH_ROWS no task gets the whole condensed fact; slices, sections of counters and small batches give the same supports."""
+    from star_itemsets.operators import slices
+
+    def whole(*_):
+        raise AssertionError("a task would get the whole condensed fact")
+
+    monkeypatch.setattr(mine_module, "DEPTH_ROWS", 0)
+    monkeypatch.setattr(mine_module, "mine_depth_first", whole)
+    monkeypatch.setattr(slices, "SLICE_ROWS", 64)
+    monkeypatch.setattr(slices, "BATCH", 40)
+    star, fact, maps = random_star(spark, 11, 3, 200)
+    want = brute(fact, maps, 25)
+    assert max(map(len, want)) > 2
+    assert found(mine_star(star, 25)) == want
+    assert found(mine_star(star, 25, strategy="depth_first", max_len=2)) == {s: n for s, n in want.items() if len(s) <= 2}
+    assert found(mine_star(star, 1000)) == {}
+    rows = spark.range(1000, numPartitions=3).select(F.when(F.col("id") % 3 == 0, F.array(F.lit(0), F.lit(1))).otherwise(F.array(F.lit(1))).alias("items"), (F.col("id") * 1000 + 1).alias("cnt"))
+    made = slices.sliced(rows, 2)
+    assert made.count() > 10
+    assert {tuple(r[0]): r[1] for r in slices.mine_in_slices(rows, 2, 5, None, [0, 1]).collect()} == {(0,): 166_833_334, (1,): 499_501_000, (0, 1): 166_833_334}
+
+
 def test_wide_rows(spark):
     """Forty items in a row: no way lists all their subsets where sizes are bounded."""
     wide = [f"i{j:02}" for j in range(40)]
