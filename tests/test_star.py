@@ -125,6 +125,13 @@ def test_depth_first_on_several_tasks_and_large_dictionaries(spark, monkeypatch)
     assert found(baselines.join_then_fpgrowth(flags, 4)) == plain and {s: n for s, n in plain.items() if not any(i.startswith("flags") for i in s)} == want
 
 
+def test_toy_example_reads_the_given_tables(spark, tmp_path):
+    from pyspark.errors import AnalysisException
+
+    with pytest.raises(AnalysisException, match="parquet"):
+        q.queries()["toy_example"](spark, str(tmp_path))
+
+
 def test_large_condensed_facts_are_mined_in_slices(spark, monkeypatch):
     """Above DEPTH_ROWS no task gets the whole condensed fact; slices, sections of counters and small batches give the same supports."""
     from star_itemsets.operators import slices
