@@ -155,6 +155,23 @@ def test_large_condensed_facts_are_mined_in_slices(spark, monkeypatch):
     assert {tuple(r[0]): r[1] for r in slices.mine_in_slices(rows, 2, 5, None, [0, 1]).collect()} == {(0,): 166_833_334, (1,): 499_501_000, (0, 1): 166_833_334}
 
 
+def test_keys_in_slices_and_shared_preparation(spark, monkeypatch):
+    """Above DEPTH_ROWS ``tid`` mode binds no lists; both modes share counts and dictionary, with rows that point nowhere or without."""
+
+    def bound(*_, **__):
+        raise AssertionError("lists of keys would be bound")
+
+    monkeypatch.setattr(mine_module, "DEPTH_ROWS", 0)
+    monkeypatch.setattr(mine_module, "bind", bound)
+    star, fact, maps = random_star(spark, 5, 2)
+    known = StarSchema(star.fact.where("k0 <= 5 and k1 <= 5"), star.links, star.dimensions, star.fact_attributes)
+    for s, rows, whole in ((star, fact, False), (known, [r for r in fact if max(r) <= 5], True)):
+        classes = prepare(s, 8, order="size")
+        assert classes.whole == whole
+        made = prepare(s, 8, "tid", "size", known=classes)
+        assert found(mine_star(s, 8, collapse="tid", prepared=made)) == brute(rows, maps, 8)
+
+
 def test_wide_rows(spark):
     """Forty items in a row: no way lists all their subsets where sizes are bounded."""
     wide = [f"i{j:02}" for j in range(40)]
