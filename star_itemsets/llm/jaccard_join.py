@@ -19,9 +19,10 @@ What comes back are the holders of shared signatures as rows, few beside all sig
 one that it meets, and the one that it meets most often. Verified, these pairs make most of the components.
 
 Signatures inside one component need no look. In large groups of the others that are not left out, each set is first compared with
-the one that is most like it; all other pairs across the components that are left then follow. So a group of m near copies costs a few times m
-comparisons, not m^2. Sizes and bitmaps of hashed elements rule out most pairs before sets are compared, in blocks of at most
-``BLOCK`` sets a side.
+the one that is most like it. Of the pairs across the components that are left no rows are made: groups tell which sets are in such a
+pair that sizes and bitmaps of hashed elements don't rule out, in blocks of about ``BLOCK`` sets a side. The sets that groups of one
+largest component tell are then compared in tasks, exactly, which give links between components only. So rows grow with the
+sets of a group; the m sets near a component of c are still held against its c sets inside tasks.
 """
 
 from __future__ import annotations
@@ -41,6 +42,7 @@ NGRAM = 5
 LEAST = (4, 5)  # 0.8 as a fraction
 SUBPARTS = 3
 LOCAL, LARGE, BLOCK, BITS = 8, 16, 1024, 1024
+ELEMENTS = 1 << 20  # of a block of sets whose common elements are counted
 FEW_BYTES = 4 << 20  # of signatures to be broadcast
 PACKED, PART_CHARS = 400_000, 32_000_000  # signatures that a buffer holds; characters of text to a part of the hash space
 _U = np.uint64
@@ -329,18 +331,16 @@ def _words(bits: pa.ChunkedArray | pa.Array) -> np.ndarray:
     return np.frombuffer(b"".join(bits.to_pylist()), np.uint64).reshape(-1, BITS // 64)
 
 
-def _possible(members: DataFrame, sets: DataFrame, best_only: bool = False) -> DataFrame:
-    """(u, v): pairs of different components in each group (sig) of ``size`` rows that sizes and bitmaps don't rule out.
+def _possible(members: DataFrame, sets: DataFrame, best_only: bool) -> DataFrame:
+    """Of pairs of different components in each group (sig) of ``size`` rows that sizes and bitmaps don't rule out: with ``best_only`` for each
+    set outside the group's largest component the pair (u, v) of highest bound; else no pairs but their sets, as (tag, id), where all
+    that such a pair takes from a group get its largest component as tag.
 
     A group is cut into blocks, and two blocks at a time are compared; every set outside the larger component is held against the
-    others, a row of bitmaps at a time. Two guests of a band need no look there. With ``best_only`` each of these sets gives the pair of
-    highest bound only.
+    others, a row of bitmaps at a time. Two guests of a band need no look there.
     """
     num, den = LEAST
-    blocks = F.ceil(F.col("size") / BLOCK).cast("int")
-    x = members.withColumn("blocks", blocks).withColumn("block", F.pmod(F.xxhash64("own"), F.col("blocks")).cast("int"))
-    x = x.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
-    x = x.select("sig", F.least("block", "other").alias("lo"), F.greatest("block", "other").alias("hi"), "block", "own", "component")
+    x = _block_pairs(members.withColumn("blocks", F.ceil(F.col("size") / BLOCK).cast("int")), "sig", "own")
     x = x.join(sets.select(F.col("id").alias("set_id"), "n", "bits"), F.shiftright("own", 1) == F.col("set_id"))
 
     def compare(group: pa.Table) -> pa.Table:
@@ -350,7 +350,7 @@ def _possible(members: DataFrame, sets: DataFrame, best_only: bool = False) -> D
         spare = n - np.bitwise_count(bits).sum(1, dtype=np.int64)
         kinds, count = np.unique(comp, return_counts=True)
         main = comp == kinds[count.argmax()]
-        us, vs = [], []
+        us, vs, may_link = [], [], np.zeros(len(own), bool)
         for i in np.flatnonzero(~main):
             look = (main | (own > own[i])) & (comp != comp[i]) & ((own & 1) + (own[i] & 1) < 2) & (num * np.maximum(n, n[i]) <= den * np.minimum(n, n[i]))
             j = np.flatnonzero(look & (block != block[i]) if across else look)
@@ -358,13 +358,71 @@ def _possible(members: DataFrame, sets: DataFrame, best_only: bool = False) -> D
             may = (num + den) * most >= num * (n[j] + n[i])
             j, most = j[may], most[may]
             if best_only and len(j):
-                j = j[[np.argmax(most / (n[j] + n[i] - most + 1))]]
-            us.append(np.full(len(j), own[i] >> 1))
-            vs.append(own[j] >> 1)
-        u, v = (np.concatenate(x) if x else np.empty(0, np.int64) for x in (us, vs))
+                us.append(own[i] >> 1)
+                vs.append(own[j[np.argmax(most / (n[j] + n[i] - most + 1))]] >> 1)
+            elif len(j):
+                may_link[i] = may_link[j] = True
+        if not best_only:
+            ids = np.unique(own[may_link] >> 1)
+            return pa.table({"tag": np.full(len(ids), kinds[count.argmax()], np.int64), "id": ids})
+        u, v = np.array(us, np.int64), np.array(vs, np.int64)
+        return pa.table({"u": np.minimum(u, v), "v": np.maximum(u, v)})
+
+    found = x.drop("set_id").groupBy("sig", "lo", "hi").applyInArrow(compare, "u long, v long" if best_only else "tag long, id long")
+    return (found.where("u <> v") if best_only else found).distinct()
+
+
+def _block_pairs(rows: DataFrame, group: str, key: str) -> DataFrame:
+    """The rows of each group dealt over its ``blocks`` by ``key``, a block beside each other one and itself as (lo, hi)."""
+    x = rows.withColumn("block", F.pmod(F.xxhash64(key), F.col("blocks")).cast("int"))
+    x = x.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+    return x.select(group, F.least("block", "other").alias("lo"), F.greatest("block", "other").alias("hi"), "block", key, "component")
+
+
+def _links_inside(tagged: DataFrame, sets: DataFrame, component: DataFrame, docs: DataFrame) -> DataFrame:
+    """(u, v): links that join all components which links between the (staged) sets of a tag join.
+
+    Common elements are counted in tasks, where components are merged as links are found, so there are fewer rows than components. The
+    sets of a tag are cut into blocks of about ELEMENTS elements, and two blocks at a time are compared. Only the texts of these sets are read.
+    """
+    num, den = LEAST
+    ids = stage(tagged.select("id").distinct(), "ids")
+    texts = stage(_elements(_only(docs, ids, "left_semi")), "elements")
+    x = tagged.join(component, F.col("id") == F.col("vertex"), "left").select("tag", "id", F.coalesce("component", "id").alias("component"))
+    n_of = sets.select(F.col("id").alias("set_id"), "n")
+    cut = x.join(n_of, F.col("id") == F.col("set_id")).groupBy(F.col("tag").alias("of")).agg(F.ceil(F.sum("n") / ELEMENTS).cast("int").alias("blocks"))
+    x = _block_pairs(x.join(cut, F.col("tag") == F.col("of")), "tag", "id")
+    x = x.join(texts.withColumnRenamed("id", "text_id"), F.col("id") == F.col("text_id")).join(sets.select(F.col("id").alias("set_id"), "bits"), F.col("id") == F.col("set_id"))
+
+    def compare(group: pa.Table) -> pa.Table:
+        ids, comp, block = (group[c].to_numpy() for c in ("id", "component", "block"))
+        across = group["lo"][0].as_py() != group["hi"][0].as_py()
+        blobs = group["elements"].to_pylist()
+        n, bits = np.array([len(b) // 8 for b in blobs], np.int64), _words(group["bits"])
+        values, codes = np.unique(np.frombuffer(b"".join(blobs), _U), return_inverse=True)
+        ends, held = np.cumsum(n), np.zeros(len(values), bool)
+        comp, us, vs = comp.copy(), [], []
+        kinds, count = np.unique(comp, return_counts=True)
+        main = comp == kinds[count.argmax()]
+        for i in np.flatnonzero(~main):
+            look = (main | (ids > ids[i])) & (comp != comp[i]) & (num * np.maximum(n, n[i]) <= den * np.minimum(n, n[i]))
+            j = np.flatnonzero(look & (block != block[i]) if across else look)
+            j = j[(num + den) * _at_most(bits[j], bits[i], n[j], n[i]) >= num * (n[j] + n[i])]
+            if not len(j):
+                continue
+            mine = codes[ends[i] - n[i] : ends[i]]
+            held[mine] = True
+            for at in j:
+                if comp[at] != comp[i] and (num + den) * np.count_nonzero(held[codes[ends[at] - n[at] : ends[at]]]) >= num * (n[at] + n[i]):
+                    us.append(ids[i])
+                    vs.append(ids[at])
+                    comp[comp == comp[i]] = comp[at]
+            held[mine] = False
+        u, v = np.array(us, np.int64), np.array(vs, np.int64)
         return pa.table({"u": np.minimum(u, v), "v": np.maximum(u, v)})
 
-    return x.drop("set_id").groupBy("sig", "lo", "hi").applyInArrow(compare, "u long, v long").where("u <> v").distinct()
+    x = x.select("tag", "lo", "hi", "block", "id", "component", "elements", "bits")
+    return x.groupBy("tag", "lo", "hi").applyInArrow(compare, "u long, v long").distinct()
 
 
 def _not_ruled_out(pairs: DataFrame, sets: DataFrame) -> DataFrame:
@@ -494,11 +552,11 @@ def near_texts(docs: DataFrame, key: str = "doc_id", text: str = "text", n: int
     held = _unpacked(grouped, HELD, sig="sigs", own="ids")
     signed = stage(_open_groups(_with_component(_rarest(held, sets, known), known)), "signed")
     best = stage(_possible(signed.where(F.col("size") > LARGE), sets, best_only=True).join(tried, ["u", "v"], "left_anti"), "best")
-    links, tried = stage(links.unionByName(_linked(best, keyed)), "links"), tried.unionByName(best)
+    links = stage(links.unionByName(_linked(best, keyed)), "links")
     known = components(links)
     left = stage(_open_groups(_with_component(_distinct_groups(signed), known)), "left")
-    more = stage(_possible(left, sets).join(tried, ["u", "v"], "left_anti"), "more")
-    group = components(links.unionByName(_linked(more, keyed)))
+    tagged = stage(_possible(left, sets, best_only=False), "tagged")
+    group = components(links.unionByName(_links_inside(tagged, sets, known, keyed)))
     n_of = _unpacked(grouped, SIZES, n="sigs", id="ids").groupBy("id").agg(F.max("n").alias("n"))
     told = classes.join(n_of, F.col("rep") == F.col("id")).join(group, F.col("rep") == F.col("vertex"), "left").select("a", "b", "n", F.coalesce("component", "rep").alias("component"))
     out = texts.where("id is not null").join(told, ["a", "b"])

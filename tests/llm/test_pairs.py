@@ -80,6 +80,29 @@ def test_near_texts_hot_passage(spark, monkeypatch):
     assert got == ref.near_components(texts)
 
 
+def test_near_texts_beside_a_large_component(spark, monkeypatch):
+    """Texts a little too far from many near copies cost rows by their number, not one for each copy."""
+    rng = np.random.default_rng(4)
+    word = lambda: f"w{rng.integers(0, 10**9)}"
+    base = [word() for _ in range(300)]
+    texts = {}
+    for i in range(90):
+        w = list(base)
+        for at in rng.choice(60, 2, replace=False) * 5 if i < 60 else np.arange(7) * 7 + int(rng.integers(0, 250)):
+            w[at] = word()
+        texts[i] = " ".join(w)
+    rows, stage = {}, jaccard_join.stage
+    monkeypatch.setattr(jaccard_join, "stage", lambda df, name: rows.setdefault(name, []).append(out := stage(df, name)) or out)
+    df = spark.createDataFrame(list(texts.items()), "doc_id long, text string")
+    want = ref.near_components(texts)
+    for elements in (1 << 20, 4000):
+        monkeypatch.setattr(jaccard_join, "ELEMENTS", elements, raising=False)
+        rows.clear()
+        assert {r["doc_id"]: r["component_id"] for r in jaccard_join.near_texts(df).collect()} == want
+        assert len(set(want.values())) > 20
+        assert all(sum(x.count() for x in rows.get(name, [])) <= 2 * len(texts) for name in ("more", "tagged"))
+
+
 def test_near_texts_odd(odd, none):
     rows = jaccard_join.near_texts(odd).collect()
     assert len(rows) == odd.count()
