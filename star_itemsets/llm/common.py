@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from star_itemsets.sources.staging import stage, stage_root
+from star_itemsets.sources.staging import bound_batches, stage, stage_root
 
 __all__ = ["HAS_WORD", "bound_batches", "fresh", "let", "lower_ascii", "sized", "stage", "stage_root", "table", "word_count", "words_of"]
 
@@ -15,8 +15,6 @@ __all__ = ["HAS_WORD", "bound_batches", "fresh", "let", "lower_ascii", "sized",
 SPACE = r"\x20\x09-\x0D"
 WORD_GAP = f"[{SPACE}]+"
 HAS_WORD = f"[^{SPACE}]"
-BATCH_BYTES = 4 << 20
-_BATCH_SETTING = "spark.sql.execution.arrow.maxBytesPerBatch"
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 
 
@@ -24,15 +22,6 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def bound_batches(spark: SparkSession) -> None:
-    """Let no Arrow batch to a Python worker exceed BATCH_BYTES by more than a row, however long texts are.
-
-    A setting of the running session; where the user has set it, it stays.
-    """
-    if spark.conf.get(_BATCH_SETTING, None) is None:
-        spark.conf.set(_BATCH_SETTING, str(BATCH_BYTES))
-
-
 def let(value: Column, body: Callable[[Column], Column]) -> Column:
     """Evaluate ``value`` once per row and use it in ``body``.
 
